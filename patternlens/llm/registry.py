@@ -6,11 +6,18 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from patternlens.llm import exact_dedup, mixing
+from patternlens.llm import bpe, exact_dedup, language_id, minhash_dedup, mixing, token_files
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_source_mix": mixing.op3_source_mix, "op9_exact_dedup": exact_dedup.op9_exact_dedup}
+    return {
+        "op1_minhash_dedup": minhash_dedup.op1_minhash_dedup,
+        "op2_bpe_automaton": bpe.op2_bpe_automaton,
+        "op3_source_mix": mixing.op3_source_mix,
+        "op4_language_id": language_id.op4_language_id,
+        "op9_exact_dedup": exact_dedup.op9_exact_dedup,
+        "op10_token_files": token_files.op10_token_files,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
