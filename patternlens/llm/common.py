@@ -51,7 +51,9 @@ def join_spread(left: DataFrame, right: DataFrame, keys: list[str], weight: str,
     cold = right.where(F.col(weight) < limit).select(*[F.col(k).alias(f"_c_{k}") for k in keys], *[F.col(v).alias(f"_c_{v}") for v in values], F.lit(0).cast("long").alias("_c_spread"))
     out = left.join(F.broadcast(hot), [F.col(k) == F.col(f"_h_{k}") for k in keys], "left")
     out = out.withColumn("_spread", F.when(F.col("_hot"), F.greatest(F.lit(1).cast("long"), F.abs(F.xxhash64(spread)) % 1_000_003)).otherwise(F.lit(0).cast("long")))
-    on = [F.col("_spread") == F.col("_c_spread")] + [F.col(k) == F.col(f"_c_{k}") for k in keys]
+    # every key of a hot row is replaced, so that no choice of partitioning by a part of the keys brings its rows together
+    own = {k: F.when(F.col("_hot"), F.col("_spread").cast(left.schema[k].dataType)).otherwise(F.col(k)) for k in keys}
+    on = [F.col("_spread") == F.col("_c_spread")] + [own[k] == F.col(f"_c_{k}") for k in keys]
     out = out.join(cold, on, "left")
     out = out.where(F.col("_hot").isNotNull() | F.col("_c_spread").isNotNull())
     return out.select(*left.columns, *[F.when(F.col("_hot"), F.col(f"_h_{v}")).otherwise(F.col(f"_c_{v}")).alias(v) for v in values])
