@@ -242,5 +242,26 @@ def bpe_digest(docs: DataFrame, path: str | None = None) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
 
 
+def encoded_checked(docs: DataFrame, path: str | None = None) -> DataFrame:
+    """doc_id, source, ids (array of int), n_tokens, whole: whether the ids decode to the text."""
+    path = path or default_tokenizer()
+    kinds = {c: docs.schema[c].dataType.simpleString() for c in ("doc_id", "source")}
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c = codec(path)
+        for b in batches:
+            for i in range(0, b.num_rows, 256):
+                part = b.slice(i, 256)
+                texts = [t or "" for t in part.column("text").to_pylist()]
+                ids = [c.encode(t) for t in texts]
+                n = np.array([len(x) // 4 for x in ids], np.int64)
+                ends = np.concatenate(([0], np.cumsum(n)))
+                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.frombuffer(b"".join(ids), "<i4"), pa.int32()))
+                whole = [c.decode(x) == t.encode() for x, t in zip(ids, texts, strict=True)]
+                yield pa.record_batch({"doc_id": part.column("doc_id"), "source": part.column("source"), "ids": lists, "n_tokens": pa.array(n), "whole": pa.array(whole, pa.bool_())})
+
+    return docs.select("doc_id", "source", "text").mapInArrow(run, f"doc_id {kinds['doc_id']}, source {kinds['source']}, ids array<int>, n_tokens bigint, whole boolean")
+
+
 def op2_bpe_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_digest(documents(spark, sf_dir))
