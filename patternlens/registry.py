@@ -6,10 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from patternlens.plans import methods
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events to states: share of time of each state of the planted trace."""
+    return methods.m_share(spark, sf_dir)
+
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return dict(methods.QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(methods.SQL)
