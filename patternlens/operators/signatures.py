@@ -14,14 +14,25 @@ from functools import lru_cache
 # --- syntax --------------------------------------------------------------------------------------------------------------------
 
 
-@dataclass(frozen=True)
 class Node:
-    kind: str  # empty, none, sym, any, cat, or, and, not, star
-    parts: tuple = ()
-    name: str = ""
+    """An expression: empty, none, sym, any, cat, or, and, not, star. Equal expressions are one object, so comparing them costs nothing."""
+
+    __slots__ = ("kind", "parts", "name", "number")
+    _all: dict[tuple, Node] = {}
+
+    def __new__(cls, kind: str, parts: tuple = (), name: str = "") -> Node:
+        key = (kind, tuple(p.number for p in parts), name)
+        self = cls._all.get(key)
+        if self is None:
+            self = cls._all[key] = super().__new__(cls)
+            self.kind, self.parts, self.name, self.number = kind, parts, name, len(cls._all)
+        return self
+
+    def __reduce__(self) -> tuple:
+        return Node, (self.kind, self.parts, self.name)
 
     def __lt__(self, other: Node) -> bool:
-        return repr(self) < repr(other)
+        return self.number < other.number
 
 
 EMPTY, NONE, ANY = Node("empty"), Node("none"), Node("any")

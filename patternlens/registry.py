@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from patternlens.plans import methods
+from patternlens.plans import methods, relational, workloads
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -15,8 +15,8 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(methods.QUERIES)
+    return methods.QUERIES | workloads.QUERIES | relational.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(methods.SQL)
+    return methods.SQL | workloads.SQL | relational.SQL
