@@ -37,8 +37,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from patternlens.llm.bpe import WORDS, WordMemory
 from patternlens.llm.common import default_tokenizer, documents, written
+from patternlens.llm.word_table import WordTable
 
 BLOCK, SEGMENT_IDS, FITS, MAGIC = 256, 1 << 16, 90, b"PFR1"
 END_ID = 2
@@ -46,7 +46,7 @@ END_ID = 2
 
 def _widths(x: np.ndarray) -> np.ndarray:
     """Bits that each of the integers takes (0 for 0)."""
-    return np.ceil(np.log2(x.astype(np.float64) + 1)).astype(np.int64)
+    return np.frexp(x.astype(np.float64))[1].astype(np.int64)
 
 
 def pack(ids: np.ndarray) -> bytes:
@@ -56,7 +56,7 @@ def pack(ids: np.ndarray) -> bytes:
     lengths = np.full(blocks, BLOCK)
     if blocks:
         lengths[-1] = n - BLOCK * (blocks - 1)
-    padded = np.zeros(blocks * BLOCK, np.int64)
+    padded = np.zeros(blocks * BLOCK, np.int32 if not n or ids.max() < 1 << 31 else np.int64)
     padded[:n] = ids
     if n < len(padded):
         padded[n:] = ids[-1]
@@ -65,7 +65,7 @@ def pack(ids: np.ndarray) -> bytes:
     x = x - low[:, None]
     full = _widths(x.max(axis=1))
     width = _widths(np.partition(x, BLOCK * FITS // 100, axis=1)[:, BLOCK * FITS // 100]) if blocks else full
-    over = x >= (1 << width)[:, None]
+    over = x >= (1 << width)[:, None].astype(x.dtype) if width.max(initial=0) < 31 else x >= (1 << width)[:, None]
     over &= np.arange(BLOCK) < lengths[:, None]
     dearer = 5 * over.sum(axis=1) > (full - width) * lengths // 8  # then no exceptions
     width = np.where(dearer, full, width)
@@ -76,7 +76,8 @@ def pack(ids: np.ndarray) -> bytes:
         which = np.flatnonzero(width == w)
         if w == 0:
             continue
-        bits = (x[which][:, :, None] >> np.arange(w) & 1).astype(np.uint8)
+        some = x[which].astype(np.uint16) if w <= 16 else x[which]
+        bits = (some[:, :, None] >> np.arange(w, dtype=some.dtype) & some.dtype.type(1)).astype(np.uint8)
         packed = np.packbits(bits.reshape(len(which), -1), axis=1, bitorder="little")
         for row, k in zip(packed, which, strict=True):
             bodies[k] = row[: -(-int(lengths[k]) * int(w) // 8)].tobytes()
@@ -142,20 +143,24 @@ class LibraryEncoder:
     """Texts to ids by the tokenizers library, each distinct word of the worker once."""
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        library = Tokenizer.from_file(path)
-        library.no_truncation()
-        library.no_padding()
-        self._whole = lambda text: np.array(library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-        self._special = [t.content for t in library.get_added_tokens_decoder().values()]
-        self._known = WordMemory(lambda words: [np.array(e.ids, "<u4").tobytes() for e in library.encode_batch_fast(words, add_special_tokens=False)])
-
-    def __call__(self, texts: list[str]) -> list[bytes]:
-        split = [None if any(s in t for s in self._special) else WORDS.findall(t) for t in texts]
-        self._known.learn(set().union(*(s for s in split if s)))
-        known = self._known.__getitem__
-        return [self._whole(t) if s is None else b"".join(map(known, s)) for t, s in zip(texts, split, strict=True)]
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        whole, words = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        for library in (whole, words):
+            library.no_truncation()
+            library.no_padding()
+        words.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)  # they are split already
+        self._whole = lambda text: np.array(whole.encode(text, add_special_tokens=False).ids, np.uint32)
+        self._special = [t.content for t in whole.get_added_tokens_decoder().values()]
+        self._known = WordTable(lambda new: [e.ids for e in words.encode_batch_fast(new, add_special_tokens=False)])
+
+    def __call__(self, texts: list[str]) -> list[np.ndarray]:
+        odd = [i for i, t in enumerate(texts) if any(s in t for s in self._special)]
+        ids, at = self._known.encode(["" if i in odd else t for i, t in enumerate(texts)] if odd else texts)
+        out = [ids[i:j] for i, j in zip(at[:-1], at[1:], strict=True)]
+        for i in odd:
+            out[i] = self._whole(texts[i])
+        return out
 
 
 @lru_cache(maxsize=2)
@@ -176,15 +181,15 @@ def token_segments(docs: DataFrame, path: str | None = None, end_id: int = END_I
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, file, segment, before = library_encoder(path), TaskContext.get().partitionId(), 0, 0
-        end = np.uint32(end_id).tobytes()
-        held: list[bytes] = []
+        end = np.array([end_id], np.uint32)
+        held: list[np.ndarray] = []
         names: list = []
         size = 0
 
         def flush() -> pa.RecordBatch:
             nonlocal segment, before, size
-            ids = np.frombuffer(b"".join(held), "<u4")
-            lengths = [len(x) // 4 for x in held]
+            ids = np.concatenate(held)
+            lengths = [len(x) for x in held]
             row = {"file": pa.array([file], pa.int32()), "segment": pa.array([segment], pa.int32()), "before": pa.array([before], pa.int64()), "n_ids": pa.array([len(ids)], pa.int64()), "doc_ids": pa.array([names], pa.list_(id_type)), "lengths": pa.array([lengths], pa.list_(pa.int64())), "payload": pa.array([pack(ids)], pa.binary())}
             segment, before, size = segment + 1, before + len(ids), 0
             held.clear()
@@ -196,9 +201,9 @@ def token_segments(docs: DataFrame, path: str | None = None, end_id: int = END_I
             for i in range(0, b.num_rows, 128):
                 part = b.slice(i, 128)
                 for name, ids in zip(part.column("doc_id").to_pylist(), encode([t or "" for t in part.column("text").to_pylist()]), strict=True):
-                    held.append(ids + end)
+                    held.append(np.concatenate((ids, end)))
                     names.append(name)
-                    size += len(ids) // 4 + 1
+                    size += len(ids) + 1
                     if size >= SEGMENT_IDS:
                         yield flush()
         if held:
