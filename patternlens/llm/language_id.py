@@ -6,7 +6,7 @@ languages at once. For a text, the n-grams that each language claims are counted
 positives to be expected - (hits - n f) / (n (1 - f)) with f the language's chance of a false claim, from the share of its bits that
 are set - and the language with most claims wins; ties go to the first one by code point.
 
-N-grams are 1 to 5 letters in lower case with the word's edges marked. A language's filter holds those that at least LEAST_SHARE of its
+N-grams are 1 to 4 letters in lower case with the word's edges marked. A language's filter holds those that at least LEAST_SHARE of its
 training documents contain (and two of them, if there are two or more).
 
 Training reads at most TRAIN_DOCS documents by hash, the same ones whatever the partitions; they are counted on the executors and only
@@ -28,8 +28,9 @@ from pyspark.sql import functions as F
 
 from patternlens.llm.common import bounded_sample, documents, mix64, written
 
-SIZES, LEAST_SHARE, TRAIN_DOCS = (1, 2, 3, 4, 5), 0.02, 6000
-POSITIONS, HASHES = 1 << 18, 3
+SIZES, LEAST_SHARE, TRAIN_DOCS = (1, 2, 3, 4), 0.02, 4000
+POSITION_BITS, HASHES = 18, 3  # all positions of an n-gram come from one 64-bit hash
+POSITIONS = 1 << POSITION_BITS
 UNKNOWN = "und"
 _MULT = np.uint64(0x9FB21C651E98DF25)
 
@@ -53,20 +54,20 @@ def code_points(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), "<u4"), at
 
 
-def ngrams(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Hashes of the n-grams of letters of all texts, the text of each, and which texts have a letter."""
+def ngrams(texts: list[str]) -> tuple[list[tuple[np.ndarray, np.ndarray]], np.ndarray]:
+    """For each size the hashes of the n-grams of letters of all texts and their texts (ascending); and which texts have a letter."""
     letters, lowered = _tables()
     cp, at = code_points(texts)
     is_letter = letters[cp]
     row = np.repeat(np.arange(len(texts), dtype=np.int32), np.diff(at))
     has = np.zeros(len(texts), bool)
     has[row[is_letter]] = True
-    # words of letters, one blank between two of them: blanks are kept only after a letter
+    # words of letters, one blank after each: other characters are kept only after a letter
     keep = is_letter.copy()
     keep[1:] |= is_letter[:-1] & (row[1:] == row[:-1])
-    x = np.where(is_letter, lowered[cp], 0)[keep].astype(np.uint64)
+    x = np.where(is_letter[keep], lowered[cp[keep]], np.uint32(0)).astype(np.uint64)
     r = row[keep]
-    found, owner = [], []
+    out = []
     rolled = np.zeros(len(x), np.uint64)
     inside = np.zeros(len(x), bool)  # a blank stands inside the n-gram, not at one of its ends
     for k in range(max(SIZES)):
@@ -74,14 +75,12 @@ def ngrams(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         if n <= 0:
             break
         rolled = rolled[:n] * _MULT + x[k:] + np.uint64(1)
-        inside = inside[:n] | (x[k - 1 : k - 1 + n] == 0) if k > 1 else inside[:n]
-        ok = ~inside & (r[:n] == r[k:]) if k else x != 0
+        if k > 1:
+            inside = inside[:n] | (x[k - 1 : k - 1 + n] == 0)
         if k + 1 in SIZES:
-            found.append(mix64(rolled[ok] + np.uint64(k)))
-            owner.append(r[:n][ok])
-    if not found:
-        return np.zeros(0, np.uint64), np.zeros(0, np.int32), has
-    return np.concatenate(found), np.concatenate(owner), has
+            ok = ~inside[:n] & (r[:n] == r[k:]) if k else x != 0
+            out.append((mix64(rolled[ok] + np.uint64(k)), r[:n][ok]))
+    return out, has
 
 
 def _texts(column: pa.Array, most: int = 600_000) -> Iterator[tuple[int, list[str]]]:
@@ -98,40 +97,50 @@ def _texts(column: pa.Array, most: int = 600_000) -> Iterator[tuple[int, list[st
 
 
 class Filters:
-    """The learned filters; numpy only, so they are broadcast as they are."""
+    """The learned filters; numpy only, so they are broadcast as they are. A table of masks for every 64 languages, or a narrower one for fewer."""
 
-    def __init__(self, languages: list[str], positions: int = POSITIONS, hashes: int = HASHES):
-        self.languages, self.hashes = languages, hashes
-        self.table = np.zeros((max(1, -(-len(languages) // 64)), positions), np.uint64)
+    def __init__(self, languages: list[str]):
+        self.languages = languages
+        kind = next((k for n, k in ((8, np.uint8), (16, np.uint16), (32, np.uint32)) if len(languages) <= n), np.uint64)
+        self.table = np.zeros((max(1, -(-len(languages) // 64)), POSITIONS), kind)
 
-    def _places(self, grams: np.ndarray, k: int) -> np.ndarray:
-        return (mix64(grams + np.uint64(0x632BE59BD9B4E019 * (k + 1) & (1 << 64) - 1)) % np.uint64(self.table.shape[1])).astype(np.int64)
+    @staticmethod
+    def _places(grams: np.ndarray, k: int) -> np.ndarray:
+        return (grams >> np.uint64(k * POSITION_BITS) & np.uint64(POSITIONS - 1)).view(np.int64)
+
+    def _bit(self, language: int) -> np.ndarray:
+        return self.table.dtype.type(1) << self.table.dtype.type(language % 64)
 
     def add(self, language: int, grams: np.ndarray) -> None:
-        bit = np.uint64(1) << np.uint64(language % 64)
-        for k in range(self.hashes):
-            self.table[language // 64, self._places(grams, k)] |= bit
+        for k in range(HASHES):
+            self.table[language // 64, self._places(grams, k)] |= self._bit(language)
 
     def finish(self) -> None:
-        self.false = np.array([float((self.table[i // 64] >> np.uint64(i % 64) & np.uint64(1)).mean()) ** self.hashes for i in range(len(self.languages))])
+        self.false = np.array([float(((self.table[i // 64] & self._bit(i)) != 0).mean()) ** HASHES for i in range(len(self.languages))])
 
-    def claims(self, grams: np.ndarray, owner: np.ndarray, rows: int) -> tuple[np.ndarray, np.ndarray]:
+    def claims(self, sized: list[tuple[np.ndarray, np.ndarray]], rows: int) -> tuple[np.ndarray, np.ndarray]:
         """For each text and language the n-grams that the language claims; and all n-grams of the text."""
-        places = [self._places(grams, k) for k in range(self.hashes)]
-        out = np.zeros((rows, len(self.languages)))
-        for w, table in enumerate(self.table):
-            masks = table[places[0]]
-            for p in places[1:]:
-                masks &= table[p]
-            for i in range(64 * w, min(64 * w + 64, len(self.languages))):
-                out[:, i] = np.bincount(owner[(masks >> np.uint64(i % 64) & np.uint64(1)).astype(bool)], minlength=rows)
-        return out, np.bincount(owner, minlength=rows)
+        out, total = np.zeros((rows, len(self.languages))), np.zeros(rows)
+        for grams, owner in sized:
+            if not len(grams):
+                continue
+            starts = np.flatnonzero(np.append(True, owner[1:] != owner[:-1]))
+            there = owner[starts]
+            total[there] += np.diff(np.append(starts, len(owner)))
+            places = [self._places(grams, k) for k in range(HASHES)]
+            for w, table in enumerate(self.table):
+                masks = table[places[0]]
+                for p in places[1:]:
+                    masks &= table[p]
+                for i in range(64 * w, min(64 * w + 64, len(self.languages))):
+                    out[there, i] += np.add.reduceat((masks & self._bit(i)) != 0, starts, dtype=np.int64)
+        return out, total
 
     def decide(self, texts: list[str]) -> tuple[list[str], np.ndarray]:
-        grams, owner, has = ngrams(texts)
+        sized, has = ngrams(texts)
         if not self.languages:
             return [UNKNOWN] * len(texts), np.zeros(len(texts))
-        hits, n = self.claims(grams, owner, len(texts))
+        hits, n = self.claims(sized, len(texts))
         n = np.maximum(n, 1)[:, None]
         share = np.clip((hits - n * self.false) / (n * np.maximum(1 - self.false, 1e-9)), 0, 1)
         best = share.argmax(axis=1)
@@ -147,14 +156,15 @@ def learn(labelled: DataFrame, least_share: float = LEAST_SHARE) -> Filters:
         for b in batches:
             langs = b.column("lang").to_pylist()
             for first, texts in _texts(b.column("text")):
-                grams, owner, _ = ngrams(texts)
-                ranks: dict[str, int] = {}
-                codes = np.array([ranks.setdefault(x, len(ranks)) for x in langs[first : first + len(texts)]])
-                pair = np.unique(np.stack([owner.astype(np.uint64), grams]), axis=1) if len(grams) else np.zeros((2, 0), np.uint64)
-                both = np.stack([codes[pair[0].astype(np.int64)].astype(np.uint64), pair[1]])
-                kept, n = np.unique(both, axis=1, return_counts=True) if both.shape[1] else (both, np.zeros(0, np.int64))
-                names = np.array(list(ranks), object)
-                yield pa.record_batch({"lang": pa.array(names[kept[0].astype(np.int64)].tolist(), pa.string()), "gram": pa.array(kept[1].view(np.int64), pa.int64()), "n": pa.array(n, pa.int64())})
+                sized, _ = ngrams(texts)
+                held: dict[str, list[np.ndarray]] = {}
+                for grams, owner in sized:
+                    ends = np.searchsorted(owner, np.arange(len(texts) + 1))
+                    for i in range(len(texts)):
+                        held.setdefault(langs[first + i], []).append(np.unique(grams[ends[i] : ends[i + 1]]))
+                for lang, parts in held.items():
+                    kept, n = np.unique(np.concatenate(parts), return_counts=True)
+                    yield pa.record_batch({"lang": pa.array([lang] * len(kept), pa.string()), "gram": pa.array(kept.view(np.int64), pa.int64()), "n": pa.array(n, pa.int64())})
 
     sizes = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().collect()}
     languages = sorted(sizes)
