@@ -12,6 +12,21 @@ from pyspark.sql import functions as F
 CHUNK = 1 << 16
 
 
+def overlapping(df: DataFrame, behind: int, chunk: int, order: str = "sample_id") -> DataFrame:
+    """df with `_c`, its chunk, and `_own`: each row again (`_own` false) in the chunks before it that begin up to `behind` places earlier."""
+    here = F.floor(F.col(order) / chunk)
+    first = F.floor((F.col(order) - behind) / chunk)
+    d = df.withColumn("_c", F.explode(F.sequence(first, here)))
+    return d.withColumn("_own", F.col("_c") == here)
+
+
+def reaching(df: DataFrame, ahead: int, chunk: int, order: str = "sample_id") -> DataFrame:
+    """The same with the chunks after it that begin up to `ahead` places later."""
+    here = F.floor(F.col(order) / chunk)
+    d = df.withColumn("_c", F.explode(F.sequence(here, F.floor((F.col(order) + ahead) / chunk))))
+    return d.withColumn("_own", F.col("_c") == here)
+
+
 def with_chunk(df: DataFrame, chunk: int = CHUNK) -> DataFrame:
     return df.withColumn("_chunk", F.floor(F.col("sample_id") / chunk))
 

@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from patternlens.operators.ordered import previous, running
+from patternlens.operators.ordered import previous, reaching, running
 from patternlens.operators.signatures import Signature
 
 BUF, CHUNK = 1000, 50_000
@@ -114,10 +114,7 @@ def find_matches(symbols: DataFrame, sigs: Sequence[Signature], buf: int = BUF,
     """(keys, sig, begin_id, end_id, score, distance): all matches of all signatures; score is the mean similarity of the stretch, distance the sum of 1 - similarity.
     symbols: (keys, sample_id, sig, symbol, similarity) with consecutive sample ids. A task searches one chunk for one signature."""
     ms = {s.name: Matcher(s, buf) for s in sigs}
-    own = symbols.withColumn("_c", F.floor(F.col("sample_id") / chunk))
-    ahead = symbols.withColumn("_c", F.floor((F.col("sample_id") + buf - 1) / chunk)).where(F.floor(F.col("sample_id") / chunk) != F.col("_c"))
-    if buf > chunk:
-        raise ValueError("buf must not exceed chunk")
+    chunked = reaching(symbols, buf - 1, chunk).drop("_own")
     kinds = "".join(f"{k} {symbols.schema[k].dataType.simpleString()}, " for k in keys)
 
     def one(key, frame: pd.DataFrame) -> pd.DataFrame:
@@ -130,7 +127,7 @@ def find_matches(symbols: DataFrame, sigs: Sequence[Signature], buf: int = BUF,
         rows = [(*key[:-1], int(ids[b]), int(ids[e]), float((total[e + 1] - total[b]) / (e - b + 1)), float(e - b + 1 - total[e + 1] + total[b])) for b, e in found]
         return pd.DataFrame(rows, columns=[*keys, "sig", "begin_id", "end_id", "score", "distance"])
 
-    return own.unionByName(ahead).groupBy(*keys, "sig", "_c").applyInPandas(one, f"{kinds}sig string, begin_id bigint, end_id bigint, score double, distance double")
+    return chunked.groupBy(*keys, "sig", "_c").applyInPandas(one, f"{kinds}sig string, begin_id bigint, end_id bigint, score double, distance double")
 
 
 def score_all(vectors: DataFrame, sigs: Sequence[Signature], devices: Sequence[int], buf: int = BUF, how: str = "l1", chunk: int = CHUNK) -> DataFrame:
@@ -165,10 +162,8 @@ def timeline(ids: DataFrame, matches: DataFrame, how: str = "end", buf: int = BU
 
 def rolling(scores: DataFrame, k: int, value: str = "score", keys: Sequence[str] = ("sig",), chunk: int = CHUNK) -> DataFrame:
     """Mean of the last k samples; chunks overlap by k - 1."""
-    own = scores.withColumn("_c", F.floor(F.col("sample_id") / chunk)).withColumn("_own", F.lit(True))
-    ahead = scores.withColumn("_c", F.floor((F.col("sample_id") + k - 1) / chunk)).where(F.floor(F.col("sample_id") / chunk) != F.col("_c")).withColumn("_own", F.lit(False))
     w = W.partitionBy(*keys, "_c").orderBy("sample_id").rowsBetween(-k + 1, 0)
-    return own.unionByName(ahead).withColumn("avg", F.avg(value).over(w)).where("_own").select(*keys, "sample_id", "avg")
+    return reaching(scores, k - 1, chunk).withColumn("avg", F.avg(value).over(w)).where("_own").select(*keys, "sample_id", "avg")
 
 
 def alerts(scores: DataFrame, threshold: float, cool: int = 0, keys: Sequence[str] = ("sig",)) -> DataFrame:

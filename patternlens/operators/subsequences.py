@@ -15,7 +15,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from patternlens.functions.columns import power_bucket
-from patternlens.operators.ordered import CHUNK, previous, running
+from patternlens.operators.ordered import CHUNK, overlapping, previous, running
 from patternlens.sources.tables import stored
 
 # --- runs --------------------------------------------------------------------------------------------------------------------------
@@ -37,9 +37,7 @@ def encode_runs(seq: DataFrame, keys: Sequence[str] = (), chunk: int = CHUNK, mo
 
 def all_windows(seq: DataFrame, max_len: int, keys: Sequence[str] = ("trace_id",), chunk: int = CHUNK) -> DataFrame:
     """(key, n): every contiguous window up to max_len and how often it is there. Chunks overlap by max_len - 1 samples."""
-    d = seq.withColumn("_c", F.floor(F.col("sample_id") / chunk))
-    behind = d.withColumn("_c", F.floor((F.col("sample_id") - (max_len - 1)) / chunk)).where(F.floor(F.col("sample_id") / chunk) != F.col("_c"))
-    d = d.withColumn("_own", F.lit(True)).unionByName(behind.withColumn("_own", F.lit(False)))
+    d = overlapping(seq, max_len - 1, chunk)
     w = W.partitionBy(*keys, "_c").orderBy("sample_id").rowsBetween(0, max_len - 1)
     d = d.withColumn("_ahead", F.collect_list(F.col("state").cast("string")).over(w)).where("_own")
     each = d.select(F.explode(F.sequence(F.lit(1), F.size("_ahead"))).alias("_k"), "_ahead")
@@ -270,9 +268,7 @@ def extract_subsequences(seq: DataFrame, support: int | Sequence[int], keys: Seq
 def candidates(runs: DataFrame, max_runs: int, keys: Sequence[str] = (), chunk: int = 4096) -> DataFrame:
     """(keys, begin, finish, key) of the windows that can be occurrences (see windows_by_bucket), up to max_runs runs long. Chunks of runs overlap by
     max_runs - 1."""
-    r = runs.withColumn("_c", F.floor(F.col("run_no") / chunk)).withColumn("_own", F.lit(True))
-    extra = r.withColumn("_c", F.floor((F.col("run_no") - (max_runs - 1)) / chunk)).where(F.floor(F.col("run_no") / chunk) != F.col("_c")).withColumn("_own", F.lit(False))
-    r = r.unionByName(extra)
+    r = overlapping(runs, max_runs - 1, chunk, "run_no")
     w = W.partitionBy(*keys, "_c").orderBy("run_no").rowsBetween(0, max_runs - 1)
     r = r.withColumn("_ahead", F.collect_list(F.struct(F.col("state").cast("string").alias("state"), "start", "len", "bucket")).over(w)).where("_own")
     ends = lambda n: F.transform(F.sequence(F.lit(0), F.length(n.cast("string")) - 1), lambda e: F.struct(F.pow(F.lit(10.0), e).cast("long").alias("b"), F.least(n, F.pow(F.lit(10.0), e + 1).cast("long") - 1).alias("size")))

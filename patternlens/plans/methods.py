@@ -685,9 +685,9 @@ def m_timeline_cover(spark, d):
     return C.timeline(ids, matches(spark, d), "cover", _BUF, [s.name for s in sigs()]).select("sig", "sample_id", r6("score"))
 
 
-@query("m_rolling", f"{_TIMELINE} SELECT sig, sample_id, round(avg(score) OVER (PARTITION BY sig ORDER BY sample_id ROWS 4 PRECEDING), 5) AS avg FROM tl")
+@query("m_rolling", f"{_TIMELINE} SELECT sig, sample_id, round(avg(score) OVER (PARTITION BY sig ORDER BY sample_id ROWS 4 PRECEDING), 6) AS avg FROM tl")
 def m_rolling(spark, d):
-    return C.rolling(ends(spark, d), 5, chunk=100).select("sig", "sample_id", F.round("avg", 5).alias("avg"))
+    return C.rolling(ends(spark, d), 5, chunk=100).select("sig", "sample_id", r6("avg"))
 
 
 _ALERT = 0.8

@@ -286,7 +286,7 @@ def st_scores(spark, d):
     base = f"{shared_dir(spark)}/stream-{next(tempfile._get_candidate_names())}"
     sym = symbols(spark, d).where("sig = 'lopsided'").select(F.lit("t").alias("trace_id"), "sig", "sample_id", "symbol", "similarity")
     sym.repartitionByRange(5, "sample_id").write.parquet(f"{base}/in")
-    s = spark.readStream.schema(sym.schema).option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
+    s = spark.readStream.schema(sym.schema).parquet(f"{base}/in")
     q = score_stream(s, sigs(), 50, hold=720).writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").outputMode("append").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.read.schema("trace_id string, sig string, begin_id bigint, end_id bigint, score double").parquet(f"{base}/out").select("begin_id", "end_id")
