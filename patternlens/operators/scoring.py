@@ -130,18 +130,49 @@ def find_matches(symbols: DataFrame, sigs: Sequence[Signature], buf: int = BUF,
     return chunked.groupBy(*keys, "sig", "_c").applyInPandas(one, f"{kinds}sig string, begin_id bigint, end_id bigint, score double, distance double")
 
 
-def score_all(vectors: DataFrame, sigs: Sequence[Signature], devices: Sequence[int], buf: int = BUF, how: str = "l1", chunk: int = CHUNK) -> DataFrame:
-    """Matches of many signatures in one pass over the vectors."""
-    per = F.array(*[_pair(s, devices, how) for s in sigs])
-    parts = vectors.select("sample_id", F.explode(per).alias("p")).select("sample_id", "p.*")
-    return find_matches(parts, sigs, buf, chunk=chunk)
+def _targets(sig: Signature, devices: Sequence[int]) -> np.ndarray:
+    """A row of values for each target state; NaN where a device doesn't matter."""
+    return np.array([[t.get(d, np.nan) for d in devices] for t in sig.states.values()])
 
 
-def _pair(sig: Signature, devices: Sequence[int], how: str) -> Column:
-    options = F.array(*[F.struct(F.round(_distance(t, devices, how), 12).alias("d"), F.lit(i).alias("i")) for i, t in enumerate(sig.states.values())])
-    best = F.array_min(F.filter(options, lambda o: o["d"].isNotNull()))
-    near = F.array(*[F.lit(s) for s in sig.states])
-    return F.struct(F.lit(sig.name).alias("sig"), F.when(best.isNull(), F.lit("?")).otherwise(F.element_at(near, best["i"] + 1)).alias("symbol"), (1 - best["d"]).alias("similarity"))
+def nearest(x: np.ndarray, targets: np.ndarray, how: str = "l1") -> tuple[np.ndarray, np.ndarray]:
+    """For each row of x (NaN: device down) its nearest target, -1 if no device of any target is up, and the distance."""
+    best, least = np.full(len(x), -1), np.full(len(x), np.inf)
+    for i, t in enumerate(targets):
+        diff = x - t
+        known = ~np.isnan(diff)
+        n = known.sum(axis=1)
+        diff = np.where(known, diff * diff if how == "l2" else np.abs(diff), 0.0).sum(axis=1) / np.maximum(n, 1)
+        d = np.where(n > 0, np.round(np.sqrt(diff) if how == "l2" else diff, 12), np.inf)
+        better = d < least
+        best[better], least[better] = i, d[better]
+    return best, np.where(best < 0, 0.0, least)
+
+
+def score_all(vectors: DataFrame, sigs: Sequence[Signature], devices: Sequence[int], buf: int = BUF, how: str = "l1", chunk: int = CHUNK) -> DataFrame:
+    """Matches of many signatures in one pass over the vectors (sample_id, vec): a task takes a chunk of samples, and the buf - 1 before it, once for
+    all signatures. The same rows as map_to_targets and find_matches give."""
+    ms = [(s.name, _targets(s, devices), np.array(s.symbols, object), Matcher(s, buf)) for s in sigs]
+
+    def one(key, frame: pd.DataFrame) -> pd.DataFrame:
+        frame = frame.sort_values("sample_id", kind="stable")
+        ids = frame["sample_id"].to_numpy()
+        first = int(np.searchsorted(ids, key[0] * chunk))
+        x = np.array(frame["vec"].to_list(), float)
+        parts = []
+        for name, targets, names, matcher in ms:
+            best, d = nearest(x, targets, how)
+            found = matcher(np.where(best < 0, "?", names[best]).tolist(), first)
+            if found:
+                b, e = np.array(found).T
+                total = np.concatenate(([0.0], np.cumsum(1 - d)))
+                strength, n = total[e + 1] - total[b], e - b + 1
+                parts.append((np.full(len(b), name, object), ids[b], ids[e], strength / n, n - strength))
+        columns = ["sig", "begin_id", "end_id", "score", "distance"]
+        return pd.DataFrame({c: np.concatenate([p[i] for p in parts]) if parts else [] for i, c in enumerate(columns)})
+
+    rows = reaching(vectors.select("sample_id", "vec"), buf - 1, chunk).drop("_own")
+    return rows.groupBy("_c").applyInPandas(one, "sig string, begin_id bigint, end_id bigint, score double, distance double")
 
 
 # --- timelines and alerts ------------------------------------------------------------------------------------------------------------

@@ -323,10 +323,10 @@ def w14_signatures(spark, d):
     samples = v.count()
     devices = list(range(48))
     out = []
-    for n in (1, 10, 50):
+    for n in (1, 10, 50, 100):
         sigs = [G.Signature(f"s{i}", {"I": G.assign(devices, 0.0), "B": G.assign(devices, 0.1 + i / 1000)}, "I* B{1,10} I") for i in range(n)]
         t = time.perf_counter()
-        C.score_all(v, sigs, devices, 50).agg(F.count("*")).collect()
+        C.score_all(v, sigs, devices, 50, chunk=320).agg(F.count("*")).collect()
         s = time.perf_counter() - t
         out.append((n, samples, s, n * samples / s))
     return inline(spark, out, "signatures int, samples bigint, seconds double, per_second double")
