@@ -5,6 +5,7 @@ from __future__ import annotations
 import os
 import uuid
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -15,7 +16,19 @@ from pyspark.sql import functions as F
 HOT_SHARE = 1 / 2000
 
 
+#: Rows of text in an Arrow batch, at most: a batch is held in memory several times over on its way to Python and back.
+BATCH_ROWS = 1000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Hand rows to Python in batches of BATCH_ROWS at most (a setting that a session may change at any time)."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
@@ -59,6 +72,30 @@ def join_spread(left: DataFrame, right: DataFrame, keys: list[str], weight: str,
     return out.select(*left.columns, *[F.when(F.col("_hot"), F.col(f"_h_{v}")).otherwise(F.col(f"_c_{v}")).alias(v) for v in values])
 
 
+def join_split(left: DataFrame, right: DataFrame, keys: list[str], weight: str, total: int) -> DataFrame:
+    """The same join in two parts: the hot keys' rows by broadcast, the others by shuffle. For a left side that is cheap to read twice.
+
+    Which keys are hot comes to the driver as hashes, 1 / HOT_SHARE of them at most; a key that shares a hash with one goes with it."""
+    right = written(right, "weighted")
+    hashed = F.xxhash64(*keys)
+    hot = [r[0] for r in right.where(F.col(weight) >= max(2.0, total * HOT_SHARE)).select(hashed).collect()]
+    right = right.drop(weight)
+    if not hot:
+        return left.join(right, keys).select(*left.columns, *[c for c in right.columns if c not in keys])
+    some = hashed.isin(hot)
+    parts = [left.where(some).join(F.broadcast(right.where(some)), keys), left.where(~some).join(right.where(~some), keys)]
+    return reduce(DataFrame.unionByName, parts).select(*left.columns, *[c for c in right.columns if c not in keys])
+
+
+def without(docs: DataFrame, gone: DataFrame, on: dict[str, Column], small: bool = False) -> DataFrame:
+    """docs less the rows whose values of the expressions in `on` are equal (null to null) to a row's of gone in the columns they are named by.
+    The columns of docs pass whatever their names are."""
+    d = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), *[e.alias(f"_on{i}") for i, e in enumerate(on.values())])
+    g = gone.select(*[F.col(c).alias(f"_gone{i}") for i, c in enumerate(on)])
+    same = reduce(lambda a, b: a & b, [F.col(f"_on{i}").eqNullSafe(F.col(f"_gone{i}")) for i in range(len(on))])
+    return d.join(F.broadcast(g) if small else g, same, "left_anti").select("_row.*")
+
+
 def bounded_sample(df: DataFrame, key: str, bound: int, seed: int = 11) -> DataFrame:
     """About `bound` rows at most, chosen by a hash of the key: the same rows whatever the partitions."""
     n = df.count()
@@ -82,7 +119,7 @@ def utf8_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw, at - at[0]
 
 
-def pieces(column: pa.Array, most: int = 2_000_000) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def pieces(column: pa.Array, most: int = 500_000) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Runs of rows with about `most` bytes each (one row at least): first row, end row, bytes, offsets."""
     raw, at = utf8_of(column)
     first, n = 0, len(at) - 1

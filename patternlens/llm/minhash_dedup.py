@@ -1,18 +1,22 @@
 """Near-duplicate detection: improved consistent weighted sampling over TF-IDF shingles, banded, verified by weighted Jaccard similarity.
 
 Words are runs of non-space bytes, A-Z as a-z; a shingle is five words in a row (a shorter text is one shingle). A shingle's
-weight is tf * idf, with idf = 1 + ln(N / max(df, RARE * N)) / ln(1 / RARE), from 1 (in every text) to 2 (in one of a thousand
-texts or fewer). Document frequencies are counted over all documents in a hashed feature space of fixed size: all features
+weight is tf * idf, with idf = 1 + DAMP * ln(N / max(df, RARE * N)) / ln(1 / RARE), from 1 (in every text) to 1 + DAMP (in one of a
+thousand texts or fewer); the range is small, so that a text's similarity to its copies hardly depends on how many they are. Document frequencies are counted over all documents in a hashed feature space of fixed size: all features
 together hold a constant share of RARE * N whatever N is, so chance collisions stay under the limit below which df does not matter.
 
 Steps, each over all rows: (1) df table; (2) samples and band keys of each text, written; equal word sequences are one node;
-(3) in each bucket every node is linked to the smallest one, and the distinct links are verified; (4) components; (5) the nodes of
-a bucket that are in another component than its smallest are compared with all nodes of the bucket outside their own component, so
-no link between different texts in a common bucket is lost although most pairs are never made; (6) components again.
+(3) in each bucket every node is paired with its head, the node whose shingles are the most common ones, and the distinct pairs are verified;
+(4) components; (5) the nodes of a bucket that are in another component than its head are compared with all nodes of the bucket outside their
+own component, unless a bound rules a link out, so no link between different texts in a common bucket is lost although most pairs are
+never made; (6) components again. The bound: with W the weight of a text's shingles and U that of those no other text in question has,
+similarity is at most (Wx - Ux) / (Wx + Uy), since Ux and Uy are matched by nothing; and with the other shingles dealt into BINS bins by
+hash, what two texts share is at most the sum of the smaller weights of their bins, which is hardly more than what they do share. So of
+a family of copies with many edits each little more than the true links is compared.
 
 Chance of a pair of similarity s to share a bucket: 1 - (1 - s^rows)^bands; with 10 bands of 4 rows 0.995 at 0.8 and 0.9999 at 0.9.
 
-Scale: texts go to Python in Arrow batches, work in pieces of about 2 MB. Broadcast: the df table (8 MB, fixed) and, while under
+Scale: texts go to Python in Arrow batches, work in pieces of about 2 MB. Broadcast: the df table (4 MB, fixed) and, while under
 a checked size, the ids of the nodes to verify; beyond it they are joined by shuffle. Links stay distributed.
 
 Defined cases: null text counts as empty; texts without words are one class; a null doc_id is a document and sorts last when the
@@ -29,17 +33,21 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import documents, gathered, join_spread, mix64, pieces, sum_tables, table_slices, word_hashes, written
+from patternlens.llm.common import documents, gathered, join_split, mix64, pieces, small_batches, sum_tables, table_slices, without, word_hashes, written
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 10, 4, 0.8
 #: Shingles in a smaller share of the documents all weigh the same.
 RARE = 1e-3
-FEATURES, SLICES = 1 << 21, 64
+DAMP = 0.25
+FEATURES, SLICES = 1 << 20, 64
 #: Nodes to verify that are broadcast, at most (8 bytes each); beyond that they are joined by shuffle.
 MOST_BROADCAST = 2_000_000
+#: Bins of the bound on what two texts share.
+BINS = 128
 _BITS = np.uint64(44)
 _MASK = np.uint64((1 << 44) - 1)
-_TABLE = 1 << 16
+_TABLE_BITS = 14
+_TABLE = 1 << _TABLE_BITS
 
 
 def shingles(raw: np.ndarray, at: np.ndarray, width: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -98,7 +106,7 @@ def idf_table(docs: DataFrame) -> np.ndarray:
     """The idf of each hashed feature, float32, FEATURES long whatever the input."""
     n = max(1, docs.count())
     df = gathered(document_frequencies(docs), FEATURES, SLICES)
-    return (1 + np.log(n / np.clip(df, max(1.0, RARE * n), n)) / np.log(1 / RARE)).astype(np.float32)
+    return (1 + DAMP * np.log(n / np.clip(df, max(1.0, RARE * n), n)) / np.log(1 / RARE)).astype(np.float32)
 
 
 class Sampler:
@@ -124,7 +132,7 @@ class Sampler:
         ids = keys & _MASK
         log_w = np.log(weights).astype(np.float32)
         for k in range(self.samples):
-            at = (ids * self.odd[k] >> np.uint64(48)).astype(np.int64)  # the upper 16 of 64 bits
+            at = (ids * self.odd[k] >> np.uint64(64 - _TABLE_BITS)).astype(np.int64)
             r, beta = self.r[k][at], self.beta[k][at]
             step = np.floor(log_w * self.inverse[k][at] + beta)
             cost = self.log_c[k][at] - r * (step - beta + 1)
@@ -157,20 +165,23 @@ def _key_texts(whole: np.ndarray) -> list[str]:
 
 
 def signatures(docs: DataFrame, idf, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """doc_id, key (of the word sequence), bands."""
+    """doc_id, key (of the word sequence), bands, rarity (mean idf of the shingles)."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, sampler = idf.value, _sampler(bands * rows)
         for b in batches:
-            for i, j, raw, at in pieces(b.column("text"), 600_000):
+            for i, j, raw, at in pieces(b.column("text")):
                 keys, whole = shingles(raw, at)
                 found, tf = distinct(keys)
-                got = band_keys(sampler(found, tf * table[features(found)], j - i), bands, rows)
+                idfs = table[features(found)]
+                got = band_keys(sampler(found, tf * idfs, j - i), bands, rows)
+                row = (found >> _BITS).astype(np.int64)
+                rarity = np.bincount(row, tf * idfs, j - i) / np.maximum(np.bincount(row, tf, j - i), 1)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, (j - i) * bands + 1, bands), pa.int32()), pa.array(got.ravel(), pa.int64()))
-                yield pa.record_batch({"doc_id": b.column("doc_id").slice(i, j - i), "key": pa.array(_key_texts(whole), pa.string()), "bands": lists})
+                yield pa.record_batch({"doc_id": b.column("doc_id").slice(i, j - i), "key": pa.array(_key_texts(whole), pa.string()), "bands": lists, "rarity": pa.array(np.round(rarity, 4))})
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(sign, f"doc_id {kind}, key string, bands array<bigint>")
+    return docs.select("doc_id", "text").mapInArrow(sign, f"doc_id {kind}, key string, bands array<bigint>, rarity double")
 
 
 def keyed_texts(docs: DataFrame) -> DataFrame:
@@ -189,7 +200,7 @@ def weighted_jaccard(left: pa.Array, right: pa.Array, idf: np.ndarray) -> np.nda
     done = 0
     while done < len(left):
         end, most = done, 0
-        while end < len(left) and (end == done or most < 1_500_000):
+        while end < len(left) and (end == done or most < 500_000):
             most += len(left[end].as_py()) + len(right[end].as_py())
             end += 1
         both = []
@@ -247,10 +258,10 @@ def components(links: DataFrame) -> DataFrame:
         both = cur.union(cur.select("v", "u"))
         low = both.groupBy("u").agg(F.least(F.col("u"), F.min("v")).alias("m"), F.count("*").alias("_n"))
         total = 2 * now[0]
-        large = join_spread(both, low, ["u"], "_n", total, F.col("v")).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        large = join_split(both, low, ["u"], "_n", total).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         large = written(large, "cc")
         low = large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("_n"))
-        moved = join_spread(large, low, ["u"], "_n", max(1, now[0]), F.col("v"))
+        moved = join_split(large, low, ["u"], "_n", max(1, now[0]))
         small = moved.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).union(moved.select("u", F.col("m").alias("v")))
         cur = written(small.where("u <> v").distinct(), "cc")
 
@@ -258,45 +269,81 @@ def components(links: DataFrame) -> DataFrame:
 def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
     """doc_id, class_id, class_size, kept: one row per row of docs. class_id: the smallest doc_id of the class; that document is kept."""
     spark = docs.sparkSession
+    small_batches(spark)
     idf = spark.sparkContext.broadcast(idf_table(docs))
     signed = written(signatures(docs, idf, bands, rows), "near-signatures")
-    nodes = written(signed.groupBy("key").agg(F.first("bands").alias("bands"), F.count("*").alias("copies")).withColumn("nid", F.monotonically_increasing_id()), "near-nodes")
-    entries = nodes.select("nid", F.posexplode("bands").alias("band", "h"))
-    heads = entries.groupBy("band", "h").agg(F.min("nid").alias("head"), F.count("*").alias("_n")).where("_n > 1")
+    nodes = written(signed.groupBy("key").agg(F.first("bands").alias("bands"), F.first("rarity").alias("rarity"), F.count("*").alias("copies")).withColumn("nid", F.monotonically_increasing_id()), "near-nodes")
+    entries = nodes.select("nid", "rarity", F.posexplode("bands").alias("band", "h"))
+    heads = entries.groupBy("band", "h").agg(F.min(F.struct("rarity", "nid"))["nid"].alias("head"), F.count("*").alias("_n")).where("_n > 1")
+    entries = entries.drop("rarity")
     n_entries = nodes.count() * bands
-    shared = written(join_spread(entries, heads, ["band", "h"], "_n", n_entries, F.col("nid")), "near-buckets")
-    star = shared.where("nid <> head").select(F.col("head").alias("a"), F.col("nid").alias("b")).distinct()
+    shared = written(join_split(entries, heads, ["band", "h"], "_n", n_entries), "near-buckets")
+    star = shared.where("nid <> head").select(F.least("head", "nid").alias("a"), F.greatest("head", "nid").alias("b")).distinct()
     links = verified(star, nodes, docs, idf, threshold).select("a", "b")
     labels = written(components(links), "near-labels")
-    apart = _apart(shared, labels, written(star, "near-star"))
+    apart = _apart(shared, labels, written(star, "near-star"), nodes, docs, idf, threshold)
     more = written(apart, "near-apart")
     if more.limit(1).count():
         links = links.union(verified(more, nodes, docs, idf, threshold).select("a", "b"))
         labels = written(components(links), "near-labels")
     named = nodes.select("key", "nid", "copies").join(labels, F.col("nid") == F.col("node"), "left").select("key", F.coalesce("label", "nid").alias("label"), F.col("copies").alias("_n"))
     total = signed.count()
-    placed = written(join_spread(signed.select("doc_id", "key"), named, ["key"], "_n", total, F.col("doc_id")), "near-placed")
+    placed = written(join_split(signed.select("doc_id", "key"), named, ["key"], "_n", total), "near-placed")
     classes = placed.groupBy("label").agg(F.min("doc_id").alias("class_id"), F.count("*").alias("class_size")).withColumn("_n", F.col("class_size"))
-    out = join_spread(placed, classes, ["label"], "_n", total, F.col("doc_id"))
+    out = join_split(placed, classes, ["label"], "_n", total)
     return out.select("doc_id", "class_id", "class_size", F.col("doc_id").eqNullSafe(F.col("class_id")).alias("kept"))
 
 
-def _apart(shared: DataFrame, labels: DataFrame, star: DataFrame) -> DataFrame:
-    """Pairs that share a bucket and are in different components, but for those already compared. In most buckets all nodes are in the head's component and make none."""
+def _bounds(involved: DataFrame, docs: DataFrame, idf) -> DataFrame:
+    """nid, w (weight of its shingles), u (of those that no other of the nodes has), bins (of the others, by bin)."""
+    involved = written(involved, "near-involved")
+    few = involved.count() <= MOST_BROADCAST
+
+    def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i, j, raw, at in pieces(b.column("text")):
+                found, tf = distinct(shingles(raw, at)[0])
+                weight = (tf * idf.value[features(found)]).astype(np.float64)
+                row = (found >> _BITS).astype(np.int64)
+                ends = pa.array(np.searchsorted(row, np.arange(j - i + 1)), pa.int32())
+                yield pa.record_batch({"nid": b.column("nid").slice(i, j - i), "w": pa.array(np.bincount(row, weight, j - i)), "all": pa.ListArray.from_arrays(pa.array(np.arange(0, (j - i) * BINS + 1, BINS), pa.int32()), pa.array(np.bincount(row * BINS + (found & np.uint64(BINS - 1)).astype(np.int64), weight, (j - i) * BINS))), "s": pa.ListArray.from_arrays(ends, pa.array((found & _MASK).view(np.int64))), "sw": pa.ListArray.from_arrays(ends, pa.array(weight))})
+
+    texts = keyed_texts(docs).join(F.broadcast(involved) if few else involved, "key").groupBy("nid").agg(F.first("text").alias("text"))
+    rows = written(texts.mapInArrow(weigh, "nid bigint, w double, all array<double>, s array<bigint>, sw array<double>"), "near-weights")
+    each = rows.select("nid", F.explode(F.arrays_zip("s", "sw")).alias("x"))
+    alone = each.groupBy("x.s").agg(F.count("*").alias("n"), F.first("nid").alias("nid"), F.first("x.sw").alias("sw")).where("n = 1")
+    alone = alone.groupBy("nid", F.pmod("s", F.lit(BINS)).cast("int").alias("bin")).agg(F.sum("sw").alias("sw"))
+    alone = alone.groupBy("nid").agg(F.sum("sw").alias("u"), F.map_from_entries(F.collect_list(F.struct("bin", "sw"))).alias("own"))
+    less = F.transform("all", lambda x, i: x - F.coalesce(F.try_element_at("own", i), F.lit(0.0)))
+    return written(rows.select("nid", "w", "all").join(alone, "nid", "left").select("nid", "w", F.coalesce("u", F.lit(0.0)).alias("u"), F.when(F.col("own").isNull(), F.col("all")).otherwise(less).alias("bins")), "near-bounds")
+
+
+def _apart(shared: DataFrame, labels: DataFrame, star: DataFrame, nodes: DataFrame, docs: DataFrame, idf, threshold: float) -> DataFrame:
+    """Pairs that share a bucket, are in different components and may be as similar as the threshold, but for those already compared. In most buckets all nodes are in the head's component and make none."""
     own = labels.select(F.col("node").alias("nid"), "label")
     heads = labels.select(F.col("node").alias("head"), F.col("label").alias("head_label"))
     m = shared.join(own, "nid", "left").join(heads, "head", "left")
-    m = written(m.select("band", "h", "nid", F.coalesce("label", "nid").alias("label"), F.coalesce("head_label", "head").alias("head_label")), "near-members")
-    strays = m.where("label <> head_label").select("band", "h", F.col("nid").alias("x"), F.col("label").alias("xl"))
-    pairs = strays.join(m.select("band", "h", F.col("nid").alias("y"), F.col("label").alias("yl")), ["band", "h"]).where("xl <> yl")
+    m = m.select("band", "h", "nid", F.coalesce("label", "nid").alias("label"), F.coalesce("head_label", "head").alias("head_label"))
+    m = written(m.withColumn("stray", F.col("label") != F.col("head_label")), "near-members")
+    split = m.groupBy("band", "h").agg(F.max("stray").alias("split"), F.count("*").alias("_n")).where("split")
+    m = written(join_split(m, split.drop("split"), ["band", "h"], "_n", max(1, m.count())), "near-split")
+    bounds = _bounds(m.select("nid").distinct().join(nodes.select("nid", "key"), "nid"), docs, idf)
+    # a text without enough that others have is linked to none of them
+    m = m.join(bounds.where(F.col("w") - F.col("u") >= threshold * F.col("w") - 1e-6), "nid")
+    x = m.where("stray").select("band", "h", F.col("nid").alias("x"), F.col("label").alias("xl"), F.col("w").alias("xw"), F.col("u").alias("xu"), F.col("bins").alias("xb"))
+    y = m.select("band", "h", F.col("nid").alias("y"), F.col("label").alias("yl"), F.col("w").alias("yw"), F.col("u").alias("yu"), F.col("bins").alias("yb"))
+    may = (F.col("xw") - F.col("xu") >= threshold * (F.col("xw") + F.col("yu")) - 1e-6) & (F.col("yw") - F.col("yu") >= threshold * (F.col("yw") + F.col("xu")) - 1e-6)
+    common = F.aggregate(F.zip_with("xb", "yb", lambda p, q: F.least(p, q)), F.lit(0.0), lambda t, v: t + v)
+    may &= common >= threshold * (F.col("xw") + F.col("yw") - common) - 1e-6
+    pairs = x.join(y, (x["band"] == y["band"]) & (x["h"] == y["h"]) & (F.col("xl") != F.col("yl")) & may)
     pairs = pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     return pairs.join(star, ["a", "b"], "left_anti")
 
 
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """docs with one document of each class, all columns as they are; of rows that repeat its doc_id one stays."""
-    gone = near_classes(docs, threshold).where("not kept").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col("doc_id").eqNullSafe(F.col("_gone")), "left_anti")
+    gone = near_classes(docs, threshold).where("not kept").select("doc_id").distinct()
+    return without(docs, gone, {"doc_id": F.col("doc_id")})
 
 
 def op1_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
