@@ -125,7 +125,7 @@ def find_matches(symbols: DataFrame, sigs: Sequence[Signature], buf: int = BUF,
         total = np.concatenate(([0.0], np.cumsum(sim)))
         found = ms[key[-2]](frame["symbol"].tolist(), first)
         rows = [(*key[:-1], int(ids[b]), int(ids[e]), float((total[e + 1] - total[b]) / (e - b + 1)), float(e - b + 1 - total[e + 1] + total[b])) for b, e in found]
-        return pd.DataFrame(rows, columns=[*keys, "sig", "begin_id", "end_id", "score", "distance"])
+        return pd.DataFrame(rows, columns=[*keys, "sig", "begin_id", "end_id", "score", "distance"]).astype({"sig": object})
 
     return chunked.groupBy(*keys, "sig", "_c").applyInPandas(one, f"{kinds}sig string, begin_id bigint, end_id bigint, score double, distance double")
 
@@ -169,7 +169,7 @@ def score_all(vectors: DataFrame, sigs: Sequence[Signature], devices: Sequence[i
                 strength, n = total[e + 1] - total[b], e - b + 1
                 parts.append((np.full(len(b), name, object), ids[b], ids[e], strength / n, n - strength))
         columns = ["sig", "begin_id", "end_id", "score", "distance"]
-        return pd.DataFrame({c: np.concatenate([p[i] for p in parts]) if parts else [] for i, c in enumerate(columns)})
+        return pd.DataFrame({c: pd.Series(np.concatenate([p[i] for p in parts]) if parts else [], dtype=object if c == "sig" else None) for i, c in enumerate(columns)})
 
     rows = reaching(vectors.select("sample_id", "vec"), buf - 1, chunk).drop("_own")
     return rows.groupBy("_c").applyInPandas(one, "sig string, begin_id bigint, end_id bigint, score double, distance double")
