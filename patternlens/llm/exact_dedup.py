@@ -21,7 +21,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import documents, join_spread, written
+from patternlens.llm.common import documents, join_spread, without, written
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -79,10 +79,8 @@ def exact_groups(docs: DataFrame, block_chars: int = 2048) -> DataFrame:
 
 def keep_last(docs: DataFrame, block_chars: int = 2048) -> DataFrame:
     """docs without the rows whose text a row with a larger doc_id has; all columns as they are."""
-    gone = exact_groups(docs, block_chars).where("not kept").select(F.col("doc_id").alias("_gone"), F.col("text_sha256").alias("_sha"))
-    digest = F.sha2(normalised(F.col("text")), 256)
-    out = docs.join(gone.distinct(), F.col("doc_id").eqNullSafe(F.col("_gone")) & (digest == F.col("_sha")), "left_anti")
-    return out
+    gone = exact_groups(docs, block_chars).where("not kept").select("doc_id", "text_sha256").distinct()
+    return without(docs, gone, {"doc_id": F.col("doc_id"), "text_sha256": F.sha2(normalised(F.col("text")), 256)})
 
 
 def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -156,16 +156,17 @@ class Mix:
 def mixed(docs: DataFrame, seed: int = 7, shards_log2: int | None = None) -> DataFrame:
     """docs as the mix takes them: a row as often as it is taken (three times at most), in shards, each in a hashed order of its own.
 
-    The columns are those of docs, and `mix_shard`. Rows of a shard are together; within it they are shuffled."""
+    The columns are those of docs, and `mix_shard` (which replaces one of that name). Rows of a shard are together; within it they are shuffled."""
     mix = Mix(docs, seed)
     where = mix.placed_copies(shards_log2).select(F.col("source").alias("_ps"), F.col("block").alias("_pb"), F.col("copy").alias("_copy"), F.col("shard").alias("mix_shard"))
     where = written(where, "mix-places")
-    own = docs.columns
-    rows = mix.counted(docs.where(word_count(F.col("text")) > 0)).where("times > 0")
+    own = [F.col(f"`{c}`") for c in docs.columns if c != "mix_shard"]
+    rows = docs.select(F.struct(*own).alias("_row"), "doc_id", "source", word_count(F.col("text")).alias("_size"))
+    rows = mix.counted(rows.where("_size > 0")).where("times > 0")
     rows = rows.join(F.broadcast(where), F.col("source").eqNullSafe(F.col("_ps")) & (F.col("block") == F.col("_pb")) & (F.col("_copy") <= F.col("times")))
     rows = rows.withColumn("_at", F.xxhash64(F.lit(seed), F.lit("shuffle"), "doc_id", "_copy"))
     rows = rows.repartition(F.col("mix_shard"), F.pmod(F.col("_at"), F.lit(4))).sortWithinPartitions("mix_shard", "_at")
-    return rows.select(*own, "mix_shard")
+    return rows.select("_row.*", "mix_shard")
 
 
 def mix_report(docs: DataFrame, seed: int = 7) -> DataFrame:
