@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from patternlens.llm.common import documents, join_spread, mix64, written
 
 SAMPLES, PERIOD_BITS, CLASSES = 256, 12, 64
-BANDS, BAND_SAMPLES = 16, 8
+BANDS, BAND_SAMPLES = 32, 6
 _PERIOD = 1 << PERIOD_BITS
 _FEW = 40  # with fewer texts left, a walk one by one is faster
 _HEX = np.frombuffer(b"0123456789abcdef", np.uint8)
