@@ -165,23 +165,23 @@ def m_resets(spark, d):
     return S.mark_resets(P.broken_counters(counters(spark, d)))
 
 
-_RATES = f"""WITH {X.broken()}, r AS (SELECT device, app_id, prev_id, sample_id, bytes_total >= prev_bytes AND sample_id - prev_id <= 5 AS up, CAST(bytes_total - prev_bytes AS DOUBLE) / (sample_id - prev_id) AS rate FROM steps WHERE prev_id IS NOT NULL),
+_RATES = f"""WITH {X.broken()}, r AS (SELECT device, app_id, prev_id, sample_id, bytes_total >= prev_bytes AND sample_id - prev_id <= 20 AS up, CAST(bytes_total - prev_bytes AS DOUBLE) / (sample_id - prev_id) AS rate FROM steps WHERE prev_id IS NOT NULL),
     rates AS (SELECT device, app_id, unnest(range(prev_id + 1, sample_id + 1)) AS sample_id, CASE WHEN up THEN round(rate, 6) END AS rate, up FROM r)"""
 
 
 @query("m_repair", f"{_RATES} SELECT * FROM rates")
 def m_repair(spark, d):
-    return S.to_rates(P.broken_counters(counters(spark, d))).select("device", "app_id", "sample_id", r6("rate"), "up")
+    return S.to_rates(P.broken_counters(counters(spark, d)), 20).select("device", "app_id", "sample_id", r6("rate"), "up")
 
 
 @query("m_exclude_failed", f"{_RATES} SELECT device, count(*) AS samples FROM rates WHERE device NOT IN (SELECT device FROM rates WHERE NOT up) GROUP BY device")
 def m_exclude_failed(spark, d):
-    return S.exclude_failed(S.to_rates(P.broken_counters(counters(spark, d)))).groupBy("device").agg(F.count("*").alias("samples"))
+    return S.exclude_failed(S.to_rates(P.broken_counters(counters(spark, d)), 20)).groupBy("device").agg(F.count("*").alias("samples"))
 
 
 @query("m_exclude_failed_samples", f"{_RATES} SELECT device, count(*) AS samples FROM rates WHERE up GROUP BY device")
 def m_exclude_failed_samples(spark, d):
-    return S.exclude_failed(S.to_rates(P.broken_counters(counters(spark, d))), "drop_sample").groupBy("device").agg(F.count("*").alias("samples"))
+    return S.exclude_failed(S.to_rates(P.broken_counters(counters(spark, d)), 20), "drop_sample").groupBy("device").agg(F.count("*").alias("samples"))
 
 
 @query("m_util", f"WITH {X.planted('baseline')} SELECT sample_id, device, round(util, 6) AS util FROM tr")
