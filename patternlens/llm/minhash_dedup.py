@@ -38,7 +38,7 @@ from patternlens.llm.common import documents, gathered, join_split, mix64, piece
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 10, 4, 0.8
 #: Shingles in a smaller share of the documents all weigh the same.
 RARE = 1e-3
-DAMP = 0.25
+DAMP = 0.1
 FEATURES, SLICES = 1 << 20, 64
 #: Nodes to verify that are broadcast, at most (8 bytes each); beyond that they are joined by shuffle.
 MOST_BROADCAST = 2_000_000
