@@ -21,7 +21,7 @@ from __future__ import annotations
 
 import hashlib
 import json
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -30,11 +30,11 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 
 from patternlens.llm.common import default_tokenizer, documents
+from patternlens.llm.word_table import WordTable
 
 # Fixed value: the word pattern of byte-level BPE vocabularies.
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-WORDS = regex.compile(WORD_PATTERN)
-MOST_WORDS = 250_000
+WORDS = regex.compile(WORD_PATTERN)  # word_table works the same split out with numpy
 
 
 def byte_symbols() -> dict[str, int]:
@@ -102,7 +102,7 @@ class MergeAutomaton:
         to = self._arcs.get(key)
         if to is None:
             to = self._arcs[key] = self.end[label] if self.made[label] > -2 and self._has(state, label) else -1
-            if len(self._arcs) > 4_000_000:
+            if len(self._arcs) > 200_000:
                 self._arcs = {}
         return to
 
@@ -136,33 +136,8 @@ class MergeAutomaton:
         return b"".join([labels[i] for i in ids.tolist()])
 
 
-class WordMemory(dict):
-    """What words map to; at `most` entries the older half of what was seen goes, unless it is seen again."""
-
-    def __init__(self, of: Callable[[list[str]], list[bytes]], most: int = MOST_WORDS):
-        super().__init__()
-        self._of, self._most, self._older = of, most, {}
-
-    def __missing__(self, word: str) -> bytes:
-        got = self._older.get(word)
-        self._keep(word, got := self._of([word])[0] if got is None else got)
-        return got
-
-    def _keep(self, word: str, value: bytes) -> None:
-        if len(self) >= self._most:
-            self._older = dict(self)
-            self.clear()
-        self[word] = value
-
-    def learn(self, words: set[str]) -> None:
-        """Words not known yet, all in one call."""
-        new = [w for w in words if w not in self and w not in self._older]
-        for word, value in zip(new, self._of(new) if new else [], strict=True):
-            self._keep(word, value)
-
-
 class Codec:
-    """Text to token ids (bytes of little-endian unsigned 32-bit integers) and back, with the memory of words seen."""
+    """Texts to token ids and back, with a bounded memory of the words seen."""
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
@@ -175,15 +150,20 @@ class Codec:
             self.automaton.labels.extend([b""] * (i + 1 - len(self.automaton.labels)))
             self.automaton.labels[i] = text.encode()
         self._cut = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
-        self._known = WordMemory(lambda words: [np.array(self.automaton.encode(w.encode()), "<u4").tobytes() for w in words])
-
-    def _plain(self, text: str) -> bytes:
-        return b"".join(map(self._known.__getitem__, WORDS.findall(text)))
+        self._known = WordTable(lambda words: [self.automaton.encode(w.encode()) for w in words])
+
+    def encode_all(self, texts: list[str]) -> list[np.ndarray]:
+        """The ids of each text; all words that are new are encoded together."""
+        cut = {i: [p for p in self._cut.split(t) if p] for i, t in enumerate(texts) if any(s in t for s in self.special)} if self.special else {}
+        ids, at = self._known.encode(["" if i in cut else t for i, t in enumerate(texts)] if cut else texts)
+        out = [ids[i:j] for i, j in zip(at[:-1], at[1:], strict=True)]
+        for i, parts in cut.items():
+            own, begin = self._known.encode(["" if p in self.special else p for p in parts])
+            out[i] = np.concatenate([np.array([self.special[p]], np.uint32) if p in self.special else own[begin[k] : begin[k + 1]] for k, p in enumerate(parts)])
+        return out
 
     def encode(self, text: str) -> bytes:
-        if self._cut is None or not any(s in text for s in self.special):
-            return self._plain(text)
-        return b"".join(np.uint32(self.special[part]).tobytes() if part in self.special else self._plain(part) for part in self._cut.split(text))
+        return self.encode_all([text])[0].astype("<u4").tobytes()
 
     def decode(self, ids: bytes) -> bytes:
         """The text in UTF-8; bytes that are no UTF-8 are replaced, as the library does."""
@@ -203,9 +183,9 @@ def encoded(docs: DataFrame, path: str | None = None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(path)
         for b in batches:
-            for i in range(0, b.num_rows, 512):
-                part = b.slice(i, 512)
-                yield pa.record_batch({"doc_id": part.column("doc_id"), "ids": pa.array([c.encode(t or "") for t in part.column("text").to_pylist()], pa.binary())})
+            for i in range(0, b.num_rows, 128):
+                part = b.slice(i, 128)
+                yield pa.record_batch({"doc_id": part.column("doc_id"), "ids": pa.array([x.astype("<u4").tobytes() for x in c.encode_all([t or "" for t in part.column("text").to_pylist()])], pa.binary())})
 
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, ids binary")
 
@@ -229,12 +209,12 @@ def bpe_digest(docs: DataFrame, path: str | None = None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(path)
         for b in batches:
-            for i in range(0, b.num_rows, 512):
-                part = b.slice(i, 512)
+            for i in range(0, b.num_rows, 128):
+                part = b.slice(i, 128)
                 n, digest, back = [], [], []
-                for t in part.column("text").to_pylist():
-                    ids = c.encode(t or "")
-                    n.append(len(ids) // 4)
+                for x in c.encode_all([t or "" for t in part.column("text").to_pylist()]):
+                    ids = x.astype("<u4").tobytes()
+                    n.append(len(x))
                     digest.append(hashlib.sha256(ids).hexdigest())
                     back.append(hashlib.sha256(c.decode(ids)).hexdigest())
                 yield pa.record_batch({"doc_id": part.column("doc_id"), "n_tokens": pa.array(n, pa.int64()), "ids_sha256": pa.array(digest, pa.string()), "decoded_sha256": pa.array(back, pa.string())})
@@ -250,14 +230,14 @@ def encoded_checked(docs: DataFrame, path: str | None = None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(path)
         for b in batches:
-            for i in range(0, b.num_rows, 256):
-                part = b.slice(i, 256)
+            for i in range(0, b.num_rows, 128):
+                part = b.slice(i, 128)
                 texts = [t or "" for t in part.column("text").to_pylist()]
-                ids = [c.encode(t) for t in texts]
-                n = np.array([len(x) // 4 for x in ids], np.int64)
+                ids = c.encode_all(texts)
+                n = np.array([len(x) for x in ids], np.int64)
                 ends = np.concatenate(([0], np.cumsum(n)))
-                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.frombuffer(b"".join(ids), "<i4"), pa.int32()))
-                whole = [c.decode(x) == t.encode() for x, t in zip(ids, texts, strict=True)]
+                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(ids).astype(np.int32) if ids else [], pa.int32()))
+                whole = [c.decode(x.astype("<u4").tobytes()) == t.encode() for x, t in zip(ids, texts, strict=True)]
                 yield pa.record_batch({"doc_id": part.column("doc_id"), "source": part.column("source"), "ids": lists, "n_tokens": pa.array(n), "whole": pa.array(whole, pa.bool_())})
 
     return docs.select("doc_id", "source", "text").mapInArrow(run, f"doc_id {kinds['doc_id']}, source {kinds['source']}, ids array<int>, n_tokens bigint, whole boolean")
