@@ -29,7 +29,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from patternlens.llm.common import default_tokenizer, documents
+from patternlens.llm.common import default_tokenizer, documents, lean
 from patternlens.llm.word_table import WordTable
 
 # Fixed value: the word pattern of byte-level BPE vocabularies.
@@ -187,7 +187,7 @@ def encoded(docs: DataFrame, path: str | None = None) -> DataFrame:
                 part = b.slice(i, 128)
                 yield pa.record_batch({"doc_id": part.column("doc_id"), "ids": pa.array([x.astype("<u4").tobytes() for x in c.encode_all([t or "" for t in part.column("text").to_pylist()])], pa.binary())})
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, ids binary")
+    return docs.select("doc_id", "text").mapInArrow(lean(run), f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, ids binary")
 
 
 def decoded(rows: DataFrame, path: str | None = None) -> DataFrame:
@@ -199,7 +199,7 @@ def decoded(rows: DataFrame, path: str | None = None) -> DataFrame:
         for b in batches:
             yield pa.record_batch({"doc_id": b.column("doc_id"), "text": pa.array([c.decode(x or b"").decode() for x in b.column("ids").to_pylist()], pa.string())})
 
-    return rows.select("doc_id", "ids").mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, text string")
+    return rows.select("doc_id", "ids").mapInArrow(lean(run), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, text string")
 
 
 def bpe_digest(docs: DataFrame, path: str | None = None) -> DataFrame:
@@ -219,7 +219,7 @@ def bpe_digest(docs: DataFrame, path: str | None = None) -> DataFrame:
                     back.append(hashlib.sha256(c.decode(ids)).hexdigest())
                 yield pa.record_batch({"doc_id": part.column("doc_id"), "n_tokens": pa.array(n, pa.int64()), "ids_sha256": pa.array(digest, pa.string()), "decoded_sha256": pa.array(back, pa.string())})
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
+    return docs.select("doc_id", "text").mapInArrow(lean(run), f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
 
 
 def encoded_checked(docs: DataFrame, path: str | None = None) -> DataFrame:
@@ -240,7 +240,7 @@ def encoded_checked(docs: DataFrame, path: str | None = None) -> DataFrame:
                 whole = [c.decode(x.astype("<u4").tobytes()) == t.encode() for x, t in zip(ids, texts, strict=True)]
                 yield pa.record_batch({"doc_id": part.column("doc_id"), "source": part.column("source"), "ids": lists, "n_tokens": pa.array(n), "whole": pa.array(whole, pa.bool_())})
 
-    return docs.select("doc_id", "source", "text").mapInArrow(run, f"doc_id {kinds['doc_id']}, source {kinds['source']}, ids array<int>, n_tokens bigint, whole boolean")
+    return docs.select("doc_id", "source", "text").mapInArrow(lean(run), f"doc_id {kinds['doc_id']}, source {kinds['source']}, ids array<int>, n_tokens bigint, whole boolean")
 
 
 def op2_bpe_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:

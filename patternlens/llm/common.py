@@ -27,6 +27,29 @@ def small_batches(spark: SparkSession) -> None:
         spark.conf.set(key, str(BATCH_ROWS))
 
 
+def lean(run):
+    """A function for mapInArrow that gives the memory its task no longer needs back to the system, since the worker lives on."""
+
+    def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for i, out in enumerate(run(batches)):
+            yield out
+            if i % 64 == 63:
+                _give_back()
+        _give_back()
+
+    return wrapped
+
+
+def _give_back() -> None:
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not every C library has it
+        pass
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
@@ -204,7 +227,7 @@ def sum_tables(parts: DataFrame, slices: int) -> DataFrame:
         if sums:
             yield pa.record_batch({"slice": pa.array(list(sums), pa.int32()), "data": pa.array([zlib.compress(x.tobytes(), 1) for x in sums.values()], pa.binary())})
 
-    return parts.repartition(min(slices, 64), "slice").mapInArrow(add, "slice int, data binary")
+    return parts.repartition(min(slices, 64), "slice").mapInArrow(lean(add), "slice int, data binary")
 
 
 def table_slices(table: np.ndarray, slices: int) -> pa.RecordBatch:

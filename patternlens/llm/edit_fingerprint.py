@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import documents, join_spread, mix64, written
+from patternlens.llm.common import documents, join_spread, lean, mix64, written
 
 SAMPLES, PERIOD_BITS, CLASSES = 256, 12, 64
 BANDS, BAND_SAMPLES = 32, 6
@@ -257,14 +257,14 @@ def edit_report(docs: DataFrame) -> DataFrame:
                 yield _rows(one.column("doc_id").to_pylist(), one.column("text").to_pylist(), one.column("following").to_pylist(), one.column("doc_id").type, {})
 
     rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).repartitionByRange(F.col("doc_id")).sortWithinPartitions("doc_id", "text")
-    made = written(rows.mapInArrow(run, f"doc_id {kind}, {FIELDS}, what string, part int, text string"), "fingerprints")
+    made = written(rows.mapInArrow(lean(run), f"doc_id {kind}, {FIELDS}, what string, part int, text string"), "fingerprints")
     heads = made.where("what = 'head'").select(F.col("part").alias("p"), F.col("text").alias("head"))
     by = W.orderBy("p")
     following = F.coalesce(F.lead("head").over(by), F.first("head").over(by.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)))
     heads = heads.select("p", following.alias("following"))
     last = made.where("what = 'last'").join(heads, F.col("part") == F.col("p")).select("doc_id", "text", "following")
     out = ["doc_id", *[f.split()[0] for f in FIELDS.split(", ")]]
-    return made.where("what = 'row'").select(*out).unionByName(last.mapInArrow(meet, f"doc_id {kind}, {FIELDS}"))
+    return made.where("what = 'row'").select(*out).unionByName(last.mapInArrow(lean(meet), f"doc_id {kind}, {FIELDS}"))
 
 
 # --- near-duplicate search ---------------------------------------------------------------------------------------------------
@@ -292,7 +292,7 @@ def near_links(docs: DataFrame, least: float = 0.8) -> DataFrame:
                 prints = fingerprints([t or "" for t in b.column("text").slice(i, 500).to_pylist()])
                 yield pa.record_batch({"fingerprint": pa.array([str(p) for p in prints], pa.string()), "bands": pa.array([band_keys(p) for p in prints], pa.list_(pa.int64()))})
 
-    prints = written(docs.select("text").mapInArrow(sign, "fingerprint string, bands array<bigint>").groupBy("fingerprint").agg(F.first("bands").alias("bands")).withColumn("nid", F.monotonically_increasing_id()), "prints")
+    prints = written(docs.select("text").mapInArrow(lean(sign), "fingerprint string, bands array<bigint>").groupBy("fingerprint").agg(F.first("bands").alias("bands")).withColumn("nid", F.monotonically_increasing_id()), "prints")
     entries = prints.select("nid", F.explode("bands").alias("h"))
     heads = entries.groupBy("h").agg(F.min("nid").alias("head"), F.count("*").alias("_n")).where("_n > 1")
     pairs = join_spread(entries, heads, ["h"], "_n", prints.count() * 2 * BANDS, F.col("nid")).where("nid <> head").select("head", "nid").distinct()
@@ -305,7 +305,7 @@ def near_links(docs: DataFrame, least: float = 0.8) -> DataFrame:
             ok = pa.array(near >= least)
             yield pa.record_batch({"a": b.column("a").filter(ok), "b": b.column("b").filter(ok), "likeness": pa.array(near[near >= least])})
 
-    return pairs.join(one, "head").join(two, "nid").select("a", "b").mapInArrow(compare, "a string, b string, likeness double")
+    return pairs.join(one, "head").join(two, "nid").select("a", "b").mapInArrow(lean(compare), "a string, b string, likeness double")
 
 
 def op7_edit_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import bounded_sample, documents, mix64, written
+from patternlens.llm.common import bounded_sample, documents, lean, mix64, written
 
 SIZES, LEAST_SHARE, TRAIN_DOCS = (1, 2, 3, 4), 0.02, 4000
 POSITION_BITS, HASHES = 18, 3  # all positions of an n-gram come from one 64-bit hash
@@ -171,7 +171,7 @@ def learn(labelled: DataFrame, least_share: float = LEAST_SHARE) -> Filters:
     filters = Filters(languages)
     if languages:
         totals = rows.sparkSession.createDataFrame(list(sizes.items()), "lang string, docs bigint")
-        grams = rows.mapInArrow(count, "lang string, gram bigint, n bigint").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+        grams = rows.mapInArrow(lean(count), "lang string, gram bigint, n bigint").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
         grams = grams.join(F.broadcast(totals), "lang").where((F.col("n") >= F.col("docs") * least_share) & ((F.col("n") >= 2) | (F.col("docs") < 2)))
         got = grams.select("lang", "gram").toPandas()
         for i, lang in enumerate(languages):
@@ -195,7 +195,7 @@ def identified(docs: DataFrame, filters: Filters, keep: list[str]) -> DataFrame:
                 names, score = shared.value.decide(texts)
                 yield pa.record_batch({**{c: b.column(c).slice(first, len(texts)) for c in keep}, "lang_pred": pa.array(names, pa.string()), "score": pa.array(score, pa.float64())})
 
-    return docs.select(*keep, F.col("text").alias("_text")).mapInArrow(run, f"{fields}, lang_pred string, score double")
+    return docs.select(*keep, F.col("text").alias("_text")).mapInArrow(lean(run), f"{fields}, lang_pred string, score double")
 
 
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import documents, gathered, join_split, mix64, pieces, small_batches, sum_tables, table_slices, without, word_hashes, written
+from patternlens.llm.common import documents, gathered, join_split, lean, mix64, pieces, small_batches, sum_tables, table_slices, without, word_hashes, written
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 10, 4, 0.8
 #: Shingles in a smaller share of the documents all weigh the same.
@@ -99,7 +99,7 @@ def document_frequencies(docs: DataFrame) -> DataFrame:
                 table += np.bincount(features(found), minlength=FEATURES)
         yield table_slices(table, SLICES)
 
-    return sum_tables(docs.select("text").mapInArrow(count, "slice int, data binary"), SLICES)
+    return sum_tables(docs.select("text").mapInArrow(lean(count), "slice int, data binary"), SLICES)
 
 
 def idf_table(docs: DataFrame) -> np.ndarray:
@@ -181,7 +181,7 @@ def signatures(docs: DataFrame, idf, bands: int = BANDS, rows: int = ROWS) -> Da
                 yield pa.record_batch({"doc_id": b.column("doc_id").slice(i, j - i), "key": pa.array(_key_texts(whole), pa.string()), "bands": lists, "rarity": pa.array(np.round(rarity, 4))})
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(sign, f"doc_id {kind}, key string, bands array<bigint>, rarity double")
+    return docs.select("doc_id", "text").mapInArrow(lean(sign), f"doc_id {kind}, key string, bands array<bigint>, rarity double")
 
 
 def keyed_texts(docs: DataFrame) -> DataFrame:
@@ -191,7 +191,7 @@ def keyed_texts(docs: DataFrame) -> DataFrame:
             for i, j, raw, at in pieces(texts):
                 yield pa.record_batch({"key": pa.array(_key_texts(shingles(raw, at)[1]), pa.string()), "text": texts.slice(i, j - i)})
 
-    return docs.select("text").mapInArrow(name, "key string, text string")
+    return docs.select("text").mapInArrow(lean(name), "key string, text string")
 
 
 def weighted_jaccard(left: pa.Array, right: pa.Array, idf: np.ndarray) -> np.ndarray:
@@ -240,7 +240,7 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, idf, threshold
                 ok = s >= threshold - 1e-9
                 yield pa.record_batch({"a": part.column("a").filter(pa.array(ok)), "b": part.column("b").filter(pa.array(ok)), "similarity": pa.array(s[ok])})
 
-    return written(both.select("a", "b", "ta", "tb").mapInArrow(compare, "a bigint, b bigint, similarity double"), "near-links")
+    return written(both.select("a", "b", "ta", "tb").mapInArrow(lean(compare), "a bigint, b bigint, similarity double"), "near-links")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -309,7 +309,7 @@ def _bounds(involved: DataFrame, docs: DataFrame, idf) -> DataFrame:
                 yield pa.record_batch({"nid": b.column("nid").slice(i, j - i), "w": pa.array(np.bincount(row, weight, j - i)), "all": pa.ListArray.from_arrays(pa.array(np.arange(0, (j - i) * BINS + 1, BINS), pa.int32()), pa.array(np.bincount(row * BINS + (found & np.uint64(BINS - 1)).astype(np.int64), weight, (j - i) * BINS))), "s": pa.ListArray.from_arrays(ends, pa.array((found & _MASK).view(np.int64))), "sw": pa.ListArray.from_arrays(ends, pa.array(weight))})
 
     texts = keyed_texts(docs).join(F.broadcast(involved) if few else involved, "key").groupBy("nid").agg(F.first("text").alias("text"))
-    rows = written(texts.mapInArrow(weigh, "nid bigint, w double, all array<double>, s array<bigint>, sw array<double>"), "near-weights")
+    rows = written(texts.mapInArrow(lean(weigh), "nid bigint, w double, all array<double>, s array<bigint>, sw array<double>"), "near-weights")
     each = rows.select("nid", F.explode(F.arrays_zip("s", "sw")).alias("x"))
     alone = each.groupBy("x.s").agg(F.count("*").alias("n"), F.first("nid").alias("nid"), F.first("x.sw").alias("sw")).where("n = 1")
     alone = alone.groupBy("nid", F.pmod("s", F.lit(BINS)).cast("int").alias("bin")).agg(F.sum("sw").alias("sw"))

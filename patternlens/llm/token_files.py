@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import default_tokenizer, documents, written
+from patternlens.llm.common import default_tokenizer, documents, lean, written
 from patternlens.llm.word_table import WordTable
 
 BLOCK, SEGMENT_IDS, FITS, MAGIC = 256, 1 << 16, 90, b"PFR1"
@@ -210,7 +210,7 @@ def token_segments(docs: DataFrame, path: str | None = None, end_id: int = END_I
             yield flush()
 
     rows = docs.select("doc_id", "text").repartitionByRange(F.col("doc_id")).sortWithinPartitions("doc_id", "text")
-    return rows.mapInArrow(run, SCHEMA.format(kind.simpleString()))
+    return rows.mapInArrow(lean(run), SCHEMA.format(kind.simpleString()))
 
 
 def write_files(docs: DataFrame, folder: str, path: str | None = None) -> None:
@@ -238,7 +238,7 @@ def _from_segments(segments: DataFrame, column: str, of, kind: pa.DataType) -> D
                 n = len(lengths)
                 yield pa.record_batch({"doc_id": names, "file": pa.array(np.full(n, one.column("file")[0].as_py()), pa.int32()), "before": pa.array(starts + one.column("before")[0].as_py(), pa.int64()), "n_tokens": pa.array(lengths, pa.int64()), name: pa.array([of(ids[i:j]) for i, j in zip(starts, ends, strict=True)], kind)})
 
-    return segments.mapInArrow(run, f"doc_id {id_type}, file int, before bigint, n_tokens bigint, {column}")
+    return segments.mapInArrow(lean(run), f"doc_id {id_type}, file int, before bigint, n_tokens bigint, {column}")
 
 
 def file_digest(segments: DataFrame) -> DataFrame:
