@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import bounded_sample, documents
+from patternlens.llm.common import bounded_sample, documents, lean, written
 
 # The patterns of the known kinds, in the order of KINDS, and the least length of what they find.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
@@ -232,12 +232,12 @@ def examples(docs: DataFrame, bound: int = TRAIN_DOCS) -> DataFrame:
             rows = [(k, x) for k, xs in found.items() for x in xs]
             yield pa.record_batch({"kind": pa.array([k for k, _ in rows], pa.string()), "example": pa.array([x for _, x in rows], pa.string())})
 
-    return bounded_sample(docs.select("doc_id", "text"), "doc_id", bound).select("text").mapInArrow(find, "kind string, example string").distinct()
+    return bounded_sample(docs.select("doc_id", "text"), "doc_id", bound).select("text").mapInArrow(lean(find), "kind string, example string").distinct()
 
 
 def learn(docs: DataFrame, bound: int = TRAIN_DOCS) -> Grammar:
     found: dict[str, list[str]] = defaultdict(list)
-    rows = examples(docs, bound)
+    rows = written(examples(docs, bound), "secret-examples")
     for kind in ("ordinary", *KINDS[:3]):
         part = rows.where(F.col("kind") == kind).orderBy(F.xxhash64("example"), "example").limit(EXAMPLES)
         found[kind] = [r["example"] for r in part.collect()]
@@ -262,7 +262,7 @@ def secrets(docs: DataFrame, grammar: Grammar) -> DataFrame:
                 spans.append(joined(every))
             yield pa.record_batch({"doc_id": b.column("doc_id"), **{f"n_{k}": pa.array(n, pa.int64()) for k, n in counts.items()}, "base_sha256": pa.array(digest, pa.string()), "spans": pa.array(spans, pa.string())})
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_assign bigint, n_access bigint, n_hex bigint, base_sha256 string, spans string")
+    return docs.select("doc_id", "text").mapInArrow(lean(run), f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_assign bigint, n_access bigint, n_hex bigint, base_sha256 string, spans string")
 
 
 def redacted(text: str, spans: Iterable[Span], mark: str = "[secret]") -> str:
