@@ -6,7 +6,7 @@ are then shared among output shards by a binary tree: at each node the copies of
 hypergeometric draw, so the quotas of a node's children add up exactly to its own. A shard owns a range of each source's
 permuted copies, disjoint from all other ranges, and its rows are put in a hashed order of their own.
 
-All of it is DataFrame code. Scale: documents are read once for their sizes and never shuffled; per-block rows number 65,536
+All of it is DataFrame code. Scale: documents are read once for their sizes; the report shuffles a few numbers a copy and no text; per-block rows number 65,536
 and a few a source at most (block_words grows with the input), so they are broadcast under a fixed bound. The hot source is
 spread over its blocks. The tree's draws cost one step a block copy and level.
 
@@ -29,6 +29,8 @@ WORDS = "[^\\x20\\x09-\\x0D]+"
 MOST_PASSES = 3
 #: Blocks that a mix is cut into, at most (and one more a source).
 MOST_BLOCKS = 1 << 16
+#: Pieces that a shard's rows are shuffled in, so that no task gathers a shard.
+PIECES = 4
 
 
 def word_count(text: Column) -> Column:
@@ -63,7 +65,7 @@ class Mix:
 
     def __init__(self, docs: DataFrame, seed: int = 7, least_block_words: int = 16_384, passes: int = MOST_PASSES):
         self.seed, self.passes = seed, passes
-        self.sizes = written(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "mix-sizes")
+        self.sizes = written(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), F.monotonically_increasing_id().alias("row_no")), "mix-sizes")
         self.sources = written(source_targets(self.sizes, passes), "mix-sources")
         total = self.sources.agg(F.sum("source_size")).first()[0] or 0
         self.block_words = max(least_block_words, total / MOST_BLOCKS)
@@ -152,30 +154,43 @@ class Mix:
         s = shares.select("shard", F.col("source").alias("_s"), "first", "last")
         return copies.join(F.broadcast(s), F.col("source").eqNullSafe(F.col("_s")) & (F.col("_rank") >= F.col("first")) & (F.col("_rank") < F.col("last"))).select("source", "block", "copy", "shard")
 
+    def dealt(self, rows: DataFrame, shards_log2: int | None = None) -> DataFrame:
+        """A row for each copy of the rows (doc_id, source, ..., none with an empty text) on the shard that owns it: with `_copy` and `mix_shard`, and `_piece` and `_at` that order a shard's rows."""
+        where = self.placed_copies(shards_log2).select(F.col("source").alias("_ps"), F.col("block").alias("_pb"), F.col("copy").alias("_copy"), F.col("shard").alias("mix_shard"))
+        where = written(where, "mix-places")
+        out = self.counted(rows).where("times > 0")
+        out = out.join(F.broadcast(where), F.col("source").eqNullSafe(F.col("_ps")) & (F.col("block") == F.col("_pb")) & (F.col("_copy") <= F.col("times"))).drop("_ps", "_pb")
+        out = out.withColumn("_at", F.xxhash64(F.lit(self.seed), F.lit("shuffle"), "doc_id", "_copy"))
+        return out.withColumn("_piece", F.pmod(F.col("_at"), F.lit(PIECES)).cast("int"))
+
 
 def mixed(docs: DataFrame, seed: int = 7, shards_log2: int | None = None) -> DataFrame:
     """docs as the mix takes them: a row as often as it is taken (three times at most), in shards, each in a hashed order of its own.
 
     The columns are those of docs, and `mix_shard` (which replaces one of that name). Rows of a shard are together; within it they are shuffled."""
     mix = Mix(docs, seed)
-    where = mix.placed_copies(shards_log2).select(F.col("source").alias("_ps"), F.col("block").alias("_pb"), F.col("copy").alias("_copy"), F.col("shard").alias("mix_shard"))
-    where = written(where, "mix-places")
     own = [F.col(f"`{c}`") for c in docs.columns if c != "mix_shard"]
     rows = docs.select(F.struct(*own).alias("_row"), "doc_id", "source", word_count(F.col("text")).alias("_size"))
-    rows = mix.counted(rows.where("_size > 0")).where("times > 0")
-    rows = rows.join(F.broadcast(where), F.col("source").eqNullSafe(F.col("_ps")) & (F.col("block") == F.col("_pb")) & (F.col("_copy") <= F.col("times")))
-    rows = rows.withColumn("_at", F.xxhash64(F.lit(seed), F.lit("shuffle"), "doc_id", "_copy"))
-    rows = rows.repartition(F.col("mix_shard"), F.pmod(F.col("_at"), F.lit(4))).sortWithinPartitions("mix_shard", "_at")
+    rows = mix.dealt(rows.where("_size > 0"), shards_log2)
+    rows = rows.repartition(F.col("mix_shard"), F.col("_piece")).sortWithinPartitions("mix_shard", "_at")
     return rows.select("_row.*", "mix_shard")
 
 
-def mix_report(docs: DataFrame, seed: int = 7) -> DataFrame:
-    """doc_id, size, source_size, target, taken, one row per document."""
+def mix_report(docs: DataFrame, seed: int = 7, shards_log2: int | None = None) -> DataFrame:
+    """doc_id, size, source_size, target, taken, shards, pieces, places: one row per document.
+
+    The last three have an element for each copy that the splitting tree deals out: its shard, the piece of the shard and the place in the piece's hashed order. taken is counted from them."""
     mix = Mix(docs, seed)
-    out = mix.counted(mix.sizes)
+    copies = mix.dealt(mix.sizes.where("size > 0"), shards_log2)
+    order = W.partitionBy("mix_shard", "_piece").orderBy("_at", "row_no", "_copy")
+    copies = copies.select("row_no", "_copy", "mix_shard", "_piece", (F.row_number().over(order) - 1).alias("_place"))
+    # a document has as many copies as there are passes at most
+    copies = copies.groupBy("row_no").agg(F.sort_array(F.collect_list(F.struct("_copy", "mix_shard", "_piece", "_place"))).alias("_c"))
     s = mix.sources.select(F.col("source").alias("_s"), "source_size", "target")
-    out = out.join(F.broadcast(s), F.col("source").eqNullSafe(F.col("_s")))
-    return out.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("times")).alias("taken"))
+    out = mix.sizes.join(F.broadcast(s), F.col("source").eqNullSafe(F.col("_s"))).join(copies, "row_no", "left")
+    out = out.withColumn("_c", F.coalesce("_c", F.array().cast(copies.schema["_c"].dataType)))
+    own = [F.col(f"_c.{c}").alias(name) for c, name in (("mix_shard", "shards"), ("_piece", "pieces"), ("_place", "places"))]
+    return out.select("doc_id", "size", "source_size", "target", (F.col("size") * F.size("_c")).alias("taken"), *own)
 
 
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,6 +1,7 @@
 import hashlib
 import random
 import re
+from collections import Counter, defaultdict
 from html.parser import HTMLParser
 
 import numpy as np
@@ -364,3 +365,17 @@ def test_mixed_rows_are_the_reports(spark):
     assert {r["source"]: r["n"] for r in shares.groupBy("source").agg(F.sum(F.col("last") - F.col("first")).alias("n")).collect()} == {k: v for k, v in per.items() if v}
     sums = [r["n"] for r in shares.groupBy("shard").agg(F.sum(F.col("last") - F.col("first")).alias("n")).collect()]
     assert max(sums) - min(sums) <= 4
+
+
+def test_report_deals_every_copy(spark, odd):
+    docs = documents(spark, MEDIUM)
+    rows = mixing.mix_report(docs, shards_log2=3).collect()
+    got = Counter((r["doc_id"], s) for r in rows for s in r["shards"])
+    assert got == Counter((r["doc_id"], r["mix_shard"]) for r in mixing.mixed(docs, shards_log2=3).select("doc_id", "mix_shard").collect())
+    for r in [*rows, *mixing.mix_report(odd).collect()]:
+        assert r["taken"] == r["size"] * len(r["shards"]) and len(r["shards"]) == len(r["pieces"]) == len(r["places"])
+    places = defaultdict(list)
+    for r in rows:
+        for s, p, k in zip(r["shards"], r["pieces"], r["places"], strict=True):
+            places[s, p].append(k)
+    assert len(places) > 8 and all(sorted(v) == list(range(len(v))) for v in places.values())
