@@ -116,6 +116,49 @@ def windows_by_bucket(states: Sequence, max_runs: int | None = None) -> Iterator
             middle.append((t, bucket_of(m)))
 
 
+def frequent_windows(states: Sequence, support: int) -> tuple[list[tuple[int, int, int]], list[tuple[int, tuple]]]:
+    """Those of windows_by_bucket whose key has at least `support` windows, with the number of their key; and for each number the number of the key
+    without its last run (-1 for none) and that run's token. A key that is too rare is not extended: without its last run a key has at least as many
+    windows, so none is lost. Work and memory grow with the windows that are frequent, not with the square of the trace."""
+    runs = runs_of(states)
+    numbers: dict[tuple[int, tuple], int] = {}
+    number = lambda parent, token: numbers.setdefault((parent, token), len(numbers))
+    out: list[tuple[int, int, int]] = []
+    level, heads = [], []
+    for a, (s, start, n) in enumerate(runs):
+        for b, size in _ends(n):
+            key = number(-1, (s, b))
+            if size >= 2:
+                level += [(i, i + size - 1, key) for i in range(start, start + n - size + 1)]
+            heads.append((a, start + n - size, key))  # every window of two runs and more begins so
+    c = 0
+    while True:
+        count: dict[int, int] = defaultdict(int)
+        for _, _, key in level:
+            count[key] += 1
+        out += [w for w in level if count[w[2]] >= support]
+        if c:
+            heads = [(a, i, key) for a, i, key in heads if count[key] >= support]
+        level, longer, c = [], [], c + 1
+        for a, i, key in heads:
+            if a + c < len(runs):
+                t, first, m = runs[a + c]
+                ends = [(number(key, (t, e)), part) for e, part in _ends(m)]
+                level += [(i, first + part - 1, k) for k, part in ends]
+                longer.append((a, i, ends[-1][0]))  # inside a longer window the run is whole
+        if not level:
+            return out, list(numbers)
+        heads = longer
+
+
+def _spelled(number: int, names: list[tuple[int, tuple]]) -> Key:
+    out = []
+    while number >= 0:
+        number, token = names[number]
+        out.append(token)
+    return tuple(reversed(out))
+
+
 def windows_by_run(states: Sequence) -> Iterator[tuple[int, int, Key]]:
     """Windows on run borders alone: an approximation."""
     runs = runs_of(states)
@@ -198,8 +241,14 @@ def mine(states: Sequence, support: int, grid: str = "bucket", occurrence: str =
     """(key, frequency, coverage, spans) in the order of coverage."""
     if occurrence == "all" or mode != "floor":
         grid = "sample"
-    ws = {"bucket": windows_by_bucket, "run": windows_by_run}[grid](states) if grid != "sample" else windows_all(states, mode, max_len)
+    names = None
+    if grid == "bucket" and order == "raw":
+        ws, names = frequent_windows(states, support)
+    else:
+        ws = {"bucket": windows_by_bucket, "run": windows_by_run}[grid](states) if grid != "sample" else windows_all(states, mode, max_len)
     found = extract(ws, support, occurrence, order)
+    if names is not None:
+        found = {_spelled(k, names): v for k, v in found.items()}
     out = [(key_text(k), len(v), union_length(v) / max(1, len(states)), v) for k, v in found.items()]
     return sorted(out, key=lambda r: (-r[2], -r[1], r[0]))
 

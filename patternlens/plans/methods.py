@@ -15,6 +15,7 @@ from patternlens.operators import scoring as C
 from patternlens.operators import signatures as G
 from patternlens.operators import states as ST
 from patternlens.operators import subsequences as Q
+from patternlens.operators.ordered import running
 from patternlens.plans import fragments as X
 from patternlens.plans import scenarios as P
 from patternlens.sources.tables import table
@@ -567,9 +568,9 @@ def m_mine_rounds(spark, d):
 
 @query("m_mine_roles")
 def m_mine_roles(spark, d):
-    joined = role_seq(spark, d).select(F.lit("all").alias("trace_id"), (F.col("trace_id") * 16 + F.col("sample_id")).alias("o"), "state")
-    seq = joined.withColumn("sample_id", (F.row_number().over(W.partitionBy("trace_id").orderBy("o")) - 1).cast("long")).where("sample_id < 400")
-    return Q.extract_subsequences(seq.select("trace_id", "sample_id", "state"), 5).select("key", "freq", r6("coverage"))
+    joined = role_seq(spark, d).select(F.lit("all").alias("trace_id"), (F.col("trace_id") * 16 + F.col("sample_id")).alias("sample_id"), "state")
+    seq = running(joined, ["trace_id"], F.lit(1), "n").select("trace_id", (F.col("n") - 1).alias("sample_id"), "state")
+    return Q.extract_subsequences(seq, 5).select("key", "freq", r6("coverage"))
 
 
 @query("m_tune_support")

@@ -441,7 +441,7 @@ def w20_ablation_reduction(spark, d):
 @query("w20_ablation_support")
 def w20_ablation_support(spark, d):
     """Support against the number and length of what is found."""
-    seq = planted_states(spark, d).select(F.lit("w").alias("trace_id"), "sample_id", F.col("state").cast("string").alias("state")).where("sample_id < 240")
+    seq = planted_states(spark, d).select(F.lit("w").alias("trace_id"), "sample_id", F.col("state").cast("string").alias("state"))
     return Q.tune_support(seq, range(2, 8)).select("support", "found", "avg_len", "total_coverage", "chosen")
 
 

@@ -4,7 +4,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from patternlens.operators import subsequences as Q
-from patternlens.plans.methods import CHALLENGES, challenge_seq
+from patternlens.plans.methods import CHALLENGES, challenge_seq, m_mine_roles, planted_states, role_seq
+from patternlens.plans.workloads import w20_ablation_support
+from tests.conftest import MEDIUM, SMALL
 
 
 def named(found):
@@ -116,3 +118,21 @@ def test_greedy_misses_reuse():
 
 def test_format(spark):
     assert spark.range(1).select(Q.format_tokens(F.lit("1x10 2x1"))).first()[0] == "S1xO(10) -> S2"
+
+
+def test_frequent_windows_are_those_by_bucket():
+    rng = random.Random(3)
+    for _ in range(60):
+        text = "".join(rng.choice("AB" if rng.random() < 0.5 else "ABC") * rng.choice((1, 1, 2, 3, 12, 101)) for _ in range(rng.randint(1, 12)))
+        for support in (1, 2, 3):
+            want = {Q.key_text(k): sorted(v) for k, v in Q.extract(Q.windows_by_bucket(text), support).items()}
+            assert {k: sorted(v) for k, _, _, v in Q.mine(text, support)} == want, text
+
+
+def test_queries_mine_whole_traces(spark):
+    roles = [r["state"] for r in role_seq(spark, MEDIUM).orderBy("trace_id", "sample_id").collect()]
+    assert len(roles) > 400
+    assert {(r["key"], r["freq"]) for r in m_mine_roles(spark, MEDIUM).collect()} == {(k, n) for k, n, _, _ in Q.mine(roles, 5)}
+    states = [str(r["state"]) for r in planted_states(spark, SMALL).orderBy("sample_id").collect()]
+    assert len(states) > 240
+    assert {r["support"]: r["found"] for r in w20_ablation_support(spark, SMALL).collect()} == {s: len(Q.mine(states, s)) for s in range(2, 8)}
