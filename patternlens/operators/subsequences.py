@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from collections import defaultdict
 from collections.abc import Iterable, Iterator, Sequence
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -293,16 +294,42 @@ LOCAL_SAMPLES = 20_000
 
 def extract_subsequences(seq: DataFrame, support: int | Sequence[int], keys: Sequence[str] = ("trace_id",), grid: str = "bucket", occurrence: str = "maximal", mode: str = "floor") -> DataFrame:
     """(keys, support, key, freq, coverage, total_coverage, spans) of every trace; a task mines one trace at one support. Traces of more than
-    LOCAL_SAMPLES samples go through `extract_rounds`."""
+    LOCAL_SAMPLES samples go through `extract_rounds`, which knows maximal occurrences, floors of buckets and the bucket grid alone."""
     grid_of = [support] if isinstance(support, int) else list(support)
+    sizes = seq.groupBy(*keys).agg(F.count("*").alias("_n"), F.min("sample_id").alias("_first"))
+    long = sizes.where(F.col("_n") > LOCAL_SAMPLES)
+    if not long.limit(1).count():
+        return _extract_local(seq, grid_of, keys, grid, occurrence, mode)
+    if (grid, occurrence, mode) != ("bucket", "maximal", "floor"):
+        raise ValueError("a trace is too long to be mined this way")
+    long = stored(long, "long")
+    same = reduce(lambda a, b: a & b, [F.col(k).eqNullSafe(F.col(f"_l_{k}")) for k in keys])
+    named = F.broadcast(long.select(*[F.col(k).alias(f"_l_{k}") for k in keys], "_n", "_first"))
+    found = [_extract_local(seq.join(named, same, "left_anti"), grid_of, keys, grid, occurrence, mode)]
+    rest = seq.join(named, same).select(*keys, "sample_id", "state", "_first")
+    rest = running(rest, list(keys), F.lit(1), "_no").select(*keys, (F.col("_first") + F.col("_no") - 1).alias("sample_id"), "state")
+    runs = stored(encode_runs(rest, keys), "runs")
+    return reduce(DataFrame.unionByName, found + [_extract_long(runs, long, s, list(keys)) for s in grid_of])
+
+
+def _extract_long(runs: DataFrame, sizes: DataFrame, support: int, keys: list[str]) -> DataFrame:
+    spans = extract_rounds(runs, support, keys=keys)
+    own = coverage(spans, 1, [*keys, "key"])
+    total = coverage(spans, 1, keys).withColumnRenamed("coverage", "_total")
+    order = F.struct((F.col("begin") - F.col("finish")).alias("o"), F.col("begin").alias("start"), F.col("finish").alias("end"))
+    out = spans.groupBy(*keys, "key").agg(F.count("*").alias("freq"), F.sort_array(F.collect_list(order)).alias("_s"))
+    out = out.join(own, [*keys, "key"]).join(total, keys).join(sizes, keys)
+    listed = F.transform("_s", lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end")))
+    return out.select(*keys, F.lit(int(support)).alias("support"), "key", "freq", (F.col("coverage") / F.col("_n")).alias("coverage"), (F.col("_total") / F.col("_n")).alias("total_coverage"), listed.alias("spans"))
+
+
+def _extract_local(seq: DataFrame, grid_of: list[int], keys: Sequence[str], grid: str, occurrence: str, mode: str) -> DataFrame:
     each = seq.crossJoin(F.broadcast(seq.sparkSession.createDataFrame([(int(s),) for s in grid_of], "support int")))
     kinds = ", ".join(f"{k} {seq.schema[k].dataType.simpleString()}" for k in keys)
 
     def one(key, frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("sample_id", kind="stable")
         states, first = frame["state"].tolist(), int(frame["sample_id"].iloc[0])
-        if len(states) > LOCAL_SAMPLES:
-            raise ValueError("a trace is too long for one task; use extract_rounds")
         found = mine(states, int(frame["support"].iloc[0]), grid, occurrence, mode)
         total = total_coverage(found, len(states))
         head = dict(zip([*keys, "support"], key, strict=True))
@@ -342,15 +369,22 @@ def _not_inside(ws: DataFrame, ranges: DataFrame, keys: list[str]) -> DataFrame:
     return d.where((F.col("_o") == 1) & (F.col("_reach").isNull() | (F.col("_reach") < F.col("finish")))).select(*keys, F.col("sample_id").alias("begin"), "finish")
 
 
-def extract_rounds(runs: DataFrame, support: int, max_runs: int, keys: Sequence[str] = (), max_rounds: int = 10_000) -> DataFrame:
-    """(keys, key, begin, finish): accepted occurrences, a round a distinct length from long to short. Exact as long as no key of more than max_runs
-    runs reaches the support. Keys that can't reach it are dropped first, which leaves few lengths; a round touches one length's rows."""
+def extract_rounds(runs: DataFrame, support: int, max_runs: int = 16, keys: Sequence[str] = ()) -> DataFrame:
+    """(keys, key, begin, finish): accepted occurrences, a round a distinct length from long to short. Windows are up to max_runs runs long, or longer:
+    the width doubles until no key of full width reaches the support, and then no longer one does. Keys that can't reach it are dropped first, which leaves few lengths; a round touches one length's rows."""
     ks = list(keys) or ["_t"]
     base = runs if keys else runs.withColumn("_t", F.lit(0))
-    ws = candidates(base, max_runs, ks)
-    often = ws.groupBy(*ks, "key").agg(F.count("*").alias("_n")).where(F.col("_n") >= support).drop("_n")
+    while True:
+        ws = candidates(base, max_runs, ks)
+        often = ws.groupBy(*ks, "key").agg(F.count("*").alias("_n")).where(F.col("_n") >= support).drop("_n")
+        often = stored(often, "often")
+        # a state with a space counts as several runs, which can only add a doubling more
+        if often.where(F.size(F.split("key", " ")) >= max_runs).limit(1).count() and base.groupBy(*ks).count().where(F.col("count") > max_runs).limit(1).count():
+            max_runs *= 2
+        else:
+            break
     ws = stored(ws.join(often, [*ks, "key"]).withColumn("length", F.col("finish") - F.col("begin") + 1), "windows")
-    lengths = [r["length"] for r in ws.select("length").distinct().orderBy(F.desc("length")).limit(max_rounds).collect()]
+    lengths = [r["length"] for r in ws.select("length").distinct().orderBy(F.desc("length")).collect()]
     held = taken = None
     for n in lengths:
         now = ws.where(F.col("length") == n).select(*ks, "key", "begin", "finish")

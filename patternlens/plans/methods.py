@@ -563,7 +563,7 @@ def m_mine_challenges(spark, d):
 @query("m_mine_rounds")
 def m_mine_rounds(spark, d):
     runs = Q.encode_runs(challenge_seq(spark), ["trace_id"])
-    return Q.extract_rounds(runs.where("trace_id <> 'alphabet'"), 2, 12, ["trace_id"])
+    return Q.extract_rounds(runs, 2, 12, ["trace_id"])
 
 
 @query("m_mine_roles")

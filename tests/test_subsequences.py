@@ -136,3 +136,18 @@ def test_queries_mine_whole_traces(spark):
     states = [str(r["state"]) for r in planted_states(spark, SMALL).orderBy("sample_id").collect()]
     assert len(states) > 240
     assert {r["support"]: r["found"] for r in w20_ablation_support(spark, SMALL).collect()} == {s: len(Q.mine(states, s)) for s in range(2, 8)}
+
+
+def test_long_traces_are_mined_in_rounds(spark, monkeypatch):
+    texts = {"steps": "AAABBBAAABBB", "cycle": "ABCDEFABCDEF" + "QA" * 2, "short": "ABAB"}
+    seq = spark.createDataFrame([(k, 5 + 2 * i, c) for k, v in texts.items() for i, c in enumerate(v)], "trace_id string, sample_id bigint, state string")
+    rows = lambda: sorted((r["trace_id"], r["support"], r["key"], r["freq"], round(r["coverage"], 9), round(r["total_coverage"], 9), tuple(sorted(map(tuple, r["spans"])))) for r in Q.extract_subsequences(seq, [2, 3]).collect())
+    want = rows()
+    monkeypatch.setattr(Q, "LOCAL_SAMPLES", 8)
+    assert rows() == want and {r[0] for r in want} == set(texts)
+
+
+def test_rounds_widen_until_no_key_is_lost(spark):
+    seq = spark.createDataFrame([("t", i, c) for i, c in enumerate("ABCDEFABCDEF")], "trace_id string, sample_id bigint, state string")
+    got = {(r["key"], r["begin"], r["finish"]) for r in Q.extract_rounds(Q.encode_runs(seq, ["trace_id"]), 2, 3, ["trace_id"]).collect()}
+    assert got == {(key, i, j) for key, _, _, spans in Q.mine("ABCDEFABCDEF", 2) for i, j in spans}
