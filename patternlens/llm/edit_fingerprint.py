@@ -7,8 +7,8 @@ text of n characters, whose string has 3 n places, the steps whose hash ends in
 doubling of n so that 256 to 511 steps are to be expected. Samples of a higher level are a part of those of a lower one, so fingerprints of any two
 lengths are compared on the higher level's steps: likeness is the share of these on which they agree, up to the longer walk's end.
 
-Near-duplicate search puts samples in bands at the text's own level and the next one, links each member of a bucket to its smallest and
-verifies the likeness; bit(t, c) has a period of 4,096 steps.
+Near-duplicate search puts samples in bands at the text's own level and the next one, links each member of a bucket to its smallest,
+verifies the likeness, and compares what a bucket leaves unconnected; bit(t, c) has a period of 4,096 steps.
 
 Scale: the walk is sequential in a text but runs over all texts of a group at once (the few longest are finished one by one), about 2
 million characters at a time. One shuffle by ranges of doc_id brings neighbours together; the last document of a task and the first of
@@ -32,6 +32,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from patternlens.llm.common import documents, join_spread, lean, mix64, written
+from patternlens.llm.minhash_dedup import components
 
 SAMPLES, PERIOD_BITS, CLASSES = 256, 12, 64
 BANDS, BAND_SAMPLES = 32, 6
@@ -284,7 +285,8 @@ def band_keys(p: Print) -> list[int]:
 
 
 def near_links(docs: DataFrame, least: float = 0.8) -> DataFrame:
-    """a, b, likeness of fingerprints (equal ones are one): each one's links to the smallest of its buckets, verified."""
+    """a, b, likeness of fingerprints (equal ones are one): each one's links to the smallest of its buckets, verified; then those of a bucket's members
+    outside its smallest one's component to all members of other components. So the links connect whatever likeness of members of a bucket connects."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -295,7 +297,8 @@ def near_links(docs: DataFrame, least: float = 0.8) -> DataFrame:
     prints = written(docs.select("text").mapInArrow(lean(sign), "fingerprint string, bands array<bigint>").groupBy("fingerprint").agg(F.first("bands").alias("bands")).withColumn("nid", F.monotonically_increasing_id()), "prints")
     entries = prints.select("nid", F.explode("bands").alias("h"))
     heads = entries.groupBy("h").agg(F.min("nid").alias("head"), F.count("*").alias("_n")).where("_n > 1")
-    pairs = join_spread(entries, heads, ["h"], "_n", prints.count() * 2 * BANDS, F.col("nid")).where("nid <> head").select("head", "nid").distinct()
+    shared = written(join_spread(entries, heads, ["h"], "_n", prints.count() * 2 * BANDS, F.col("nid")), "print-buckets")
+    star = written(shared.where("nid <> head").select("head", "nid").distinct(), "print-star")
     one = prints.select(F.col("nid").alias("head"), F.col("fingerprint").alias("a"))
     two = prints.select("nid", F.col("fingerprint").alias("b"))
 
@@ -305,7 +308,18 @@ def near_links(docs: DataFrame, least: float = 0.8) -> DataFrame:
             ok = pa.array(near >= least)
             yield pa.record_batch({"a": b.column("a").filter(ok), "b": b.column("b").filter(ok), "likeness": pa.array(near[near >= least])})
 
-    return pairs.join(one, "head").join(two, "nid").select("a", "b").mapInArrow(lean(compare), "a string, b string, likeness double")
+    def verified(pairs: DataFrame) -> DataFrame:
+        return written(pairs.join(one, "head").join(two, "nid").select("a", "b").mapInArrow(lean(compare), "a string, b string, likeness double"), "print-links")
+
+    links = verified(star)
+    named = links.join(one, "a").join(two, "b").select(F.col("head").alias("a"), F.col("nid").alias("b"))
+    labels = written(components(named), "print-labels")
+    m = shared.join(labels.withColumnRenamed("node", "nid"), "nid", "left").join(labels.select(F.col("node").alias("head"), F.col("label").alias("_head")), "head", "left")
+    m = written(m.select("h", "nid", F.coalesce("label", "nid").alias("label"), F.coalesce("_head", "head").alias("_head")), "print-members")
+    x = m.where("label <> _head").select("h", F.col("nid").alias("x"), F.col("label").alias("xl"))
+    y = m.select("h", F.col("nid").alias("y"), F.col("label").alias("yl"))
+    apart = x.join(y, "h").where("xl <> yl").select(F.least("x", "y").alias("head"), F.greatest("x", "y").alias("nid")).distinct()
+    return links.unionByName(verified(apart.join(star, ["head", "nid"], "left_anti")))
 
 
 def op7_edit_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -300,6 +300,27 @@ def test_near_links(spark):
     assert got == differ and len(differ) >= 3
 
 
+def test_near_links_connect_families(spark):
+    rng = random.Random(4)
+    base = "".join(rng.choice("abcdefghij klmno") for _ in range(1000))
+    change = lambda t, n: t[: (k := rng.randrange(len(t) - n))] + "".join(rng.choice("pqrst") for _ in range(n)) + t[k + n :]
+    texts = [x for t in [change(base, 110) for _ in range(150)] for x in (t, change(t, 30))]  # pairs, whose buckets hold many others
+    prints = {str(p): p for p in P.fingerprints(texts)}
+    bands = {s: set(P.band_keys(p)) for s, p in prints.items()}
+
+    def joined(pairs):
+        root = {s: s for s in prints}
+        for a, b in pairs:
+            old, new = root[a], root[b]
+            root = {s: new if r == old else r for s, r in root.items()}
+        return {frozenset(s for s in root if root[s] == r) for r in root.values()}
+
+    for least in (0.92,):
+        every = [(a, b) for a in prints for b in prints if a < b and bands[a] & bands[b] and P.likeness(prints[a], prints[b]) >= least]
+        got = [(r["a"], r["b"]) for r in P.near_links(spark.createDataFrame([row(i, t) for i, t in enumerate(texts)], SCHEMA), least).collect()]
+        assert {tuple(sorted(p)) for p in got} <= set(every) and joined(got) == joined(every)
+
+
 # --- mixing --------------------------------------------------------------------------------------------------------------------
 
 
