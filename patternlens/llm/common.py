@@ -16,6 +16,10 @@ from pyspark.sql import functions as F
 HOT_SHARE = 1 / 2000
 
 
+#: Keys of repeated rows that are broadcast, at most.
+MOST_REPEATED = 200_000
+
+
 #: Rows of text in an Arrow batch, at most: a batch is held in memory several times over on its way to Python and back.
 BATCH_ROWS = 1000
 
@@ -119,6 +123,22 @@ def without(docs: DataFrame, gone: DataFrame, on: dict[str, Column], small: bool
     return d.join(F.broadcast(g) if small else g, same, "left_anti").select("_row.*")
 
 
+def once(docs: DataFrame, gone: DataFrame, repeated: DataFrame, on: dict[str, Column]) -> DataFrame:
+    """docs without the rows of gone, and with one row for each of repeated (both by the values of `on`, as in `without`; not null but for doc_id), the one whose text is the smallest.
+    Rows are merged in the task that reads them, so no task gathers a key's rows; without repeated rows it is one anti-join."""
+    repeated = written(repeated, "repeated")
+    n = repeated.count()
+    if not n:
+        return without(docs, gone, on)
+    rest = without(docs, gone.unionByName(repeated), on)
+    d = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.coalesce("text", F.lit("")).alias("_text"), *[e.alias(f"_on{i}") for i, e in enumerate(on.values())])
+    g = repeated.select(*[F.col(c).alias(f"_rep{i}") for i, c in enumerate(on)])
+    same = reduce(lambda a, b: a & b, [F.col(f"_on{i}").eqNullSafe(F.col(f"_rep{i}")) for i in range(len(on))])
+    some = d.join(F.broadcast(g) if n <= MOST_REPEATED else g, same, "left_semi")
+    one = some.groupBy(*[f"_on{i}" for i in range(len(on))]).agg(F.min_by("_row", "_text").alias("_row"))
+    return rest.unionByName(one.select("_row.*"))
+
+
 def bounded_sample(df: DataFrame, key: str, bound: int, seed: int = 11) -> DataFrame:
     """About `bound` rows at most, chosen by a hash of the key: the same rows whatever the partitions."""
     n = df.count()

@@ -21,7 +21,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import documents, join_spread, without, written
+from patternlens.llm.common import documents, join_spread, once, written
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -78,9 +78,12 @@ def exact_groups(docs: DataFrame, block_chars: int = 2048) -> DataFrame:
 
 
 def keep_last(docs: DataFrame, block_chars: int = 2048) -> DataFrame:
-    """docs without the rows whose text a row with a larger doc_id has; all columns as they are."""
-    gone = exact_groups(docs, block_chars).where("not kept").select("doc_id", "text_sha256").distinct()
-    return without(docs, gone, {"doc_id": F.col("doc_id"), "text_sha256": F.sha2(normalised(F.col("text")), 256)})
+    """docs without the rows whose text a row with a larger doc_id has, and with one of the rows that repeat doc_id and text; all columns as they are."""
+    groups = written(exact_groups(docs, block_chars).select("doc_id", "text_sha256", "kept"), "exact-kept")
+    key = ["doc_id", "text_sha256"]
+    gone = groups.where("not kept").select(*key).distinct()
+    repeated = groups.where("kept").groupBy(*key).agg(F.count("*").alias("_n")).where("_n > 1").select(*key)
+    return once(docs, gone, repeated, {"doc_id": F.col("doc_id"), "text_sha256": F.sha2(normalised(F.col("text")), 256)})
 
 
 def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import documents, gathered, join_split, lean, mix64, pieces, small_batches, sum_tables, table_slices, without, word_hashes, written
+from patternlens.llm.common import documents, gathered, join_split, lean, mix64, once, pieces, small_batches, sum_tables, table_slices, word_hashes, written
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 10, 4, 0.8
 #: Shingles in a smaller share of the documents all weigh the same.
@@ -165,7 +165,8 @@ def _key_texts(whole: np.ndarray) -> list[str]:
 
 
 def signatures(docs: DataFrame, idf, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """doc_id, key (of the word sequence), bands, rarity (mean idf of the shingles)."""
+    """doc_id, key (of the word sequence), bands, rarity (mean idf of the shingles), and the column tag if docs has one."""
+    tag = [c for c in docs.columns if c == "tag"]
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, sampler = idf.value, _sampler(bands * rows)
@@ -178,10 +179,10 @@ def signatures(docs: DataFrame, idf, bands: int = BANDS, rows: int = ROWS) -> Da
                 row = (found >> _BITS).astype(np.int64)
                 rarity = np.bincount(row, tf * idfs, j - i) / np.maximum(np.bincount(row, tf, j - i), 1)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, (j - i) * bands + 1, bands), pa.int32()), pa.array(got.ravel(), pa.int64()))
-                yield pa.record_batch({"doc_id": b.column("doc_id").slice(i, j - i), "key": pa.array(_key_texts(whole), pa.string()), "bands": lists, "rarity": pa.array(np.round(rarity, 4))})
+                yield pa.record_batch({"doc_id": b.column("doc_id").slice(i, j - i), "key": pa.array(_key_texts(whole), pa.string()), "bands": lists, "rarity": pa.array(np.round(rarity, 4))} | {c: b.column(c).slice(i, j - i) for c in tag})
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(lean(sign), f"doc_id {kind}, key string, bands array<bigint>, rarity double")
+    return docs.select("doc_id", "text", *tag).mapInArrow(lean(sign), f"doc_id {kind}, key string, bands array<bigint>, rarity double" + "".join(f", {c} bigint" for c in tag))
 
 
 def keyed_texts(docs: DataFrame) -> DataFrame:
@@ -268,7 +269,12 @@ def components(links: DataFrame) -> DataFrame:
 
 def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
     """doc_id, class_id, class_size, kept: one row per row of docs. class_id: the smallest doc_id of the class; that document is kept."""
-    spark = docs.sparkSession
+    return _classes(docs.select("doc_id", "text"), threshold, bands, rows).select("doc_id", "class_id", "class_size", "kept")
+
+
+def _classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
+    """The same with the class's label, and with the column tag if docs has one."""
+    spark, tag = docs.sparkSession, [c for c in docs.columns if c == "tag"]
     small_batches(spark)
     idf = spark.sparkContext.broadcast(idf_table(docs))
     signed = written(signatures(docs, idf, bands, rows), "near-signatures")
@@ -288,10 +294,10 @@ def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BAN
         labels = written(components(links), "near-labels")
     named = nodes.select("key", "nid", "copies").join(labels, F.col("nid") == F.col("node"), "left").select("key", F.coalesce("label", "nid").alias("label"), F.col("copies").alias("_n"))
     total = signed.count()
-    placed = written(join_split(signed.select("doc_id", "key"), named, ["key"], "_n", total), "near-placed")
+    placed = written(join_split(signed.select("doc_id", "key", *tag), named, ["key"], "_n", total), "near-placed")
     classes = placed.groupBy("label").agg(F.min("doc_id").alias("class_id"), F.count("*").alias("class_size")).withColumn("_n", F.col("class_size"))
     out = join_split(placed, classes, ["label"], "_n", total)
-    return out.select("doc_id", "class_id", "class_size", F.col("doc_id").eqNullSafe(F.col("class_id")).alias("kept"))
+    return out.select("doc_id", "label", *tag, "class_id", "class_size", F.col("doc_id").eqNullSafe(F.col("class_id")).alias("kept"))
 
 
 def _bounds(involved: DataFrame, docs: DataFrame, idf) -> DataFrame:
@@ -341,9 +347,15 @@ def _apart(shared: DataFrame, labels: DataFrame, star: DataFrame, nodes: DataFra
 
 
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """docs with one document of each class, all columns as they are; of rows that repeat its doc_id one stays."""
-    gone = near_classes(docs, threshold).where("not kept").select("doc_id").distinct()
-    return without(docs, gone, {"doc_id": F.col("doc_id")})
+    """docs with one row of each class, all columns as they are. Rows are told apart by doc_id and text, so other texts of a dropped row's doc_id stay."""
+    tag = F.xxhash64(F.coalesce("text", F.lit("")))
+    rows = written(_classes(docs.select("doc_id", "text", tag.alias("tag")), threshold).select("doc_id", "tag", "label", "kept"), "near-kept")
+    several = rows.where("kept").groupBy("label").agg(F.count("*").alias("_n"), F.min("tag").alias("_tag")).where("_n > 1").select("label", "_tag")
+    several = written(several, "near-several")
+    gone = rows.where("not kept").select("doc_id", "tag")
+    again = rows.where("kept").join(several, "label")
+    gone = gone.unionByName(again.where("tag <> _tag").select("doc_id", "tag")).distinct()
+    return once(docs, gone, again.where("tag = _tag").select("doc_id", "tag").distinct(), {"doc_id": F.col("doc_id"), "tag": tag})
 
 
 def op1_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -173,3 +173,21 @@ def test_queries_on_small_tables(spark, duck):
     want = duck.sql(E.OP9_SQL)
     assert sorted(map(tuple, got.select(*sorted(got.columns)).collect()), key=str) == sorted(want.select(*sorted(want.columns)).fetchall(), key=str)
     assert M.op1_minhash_dedup(spark, SMALL).count() == 200
+
+
+def test_repeated_doc_ids(spark):
+    words = lambda k: " ".join(f"w{k}x{i}" for i in range(60))
+    rows = [row(1, words(1))] * 5 + [row(2, words(1) + " end"), row(2, words(2))] + [row(3, words(3)), row(3, words(3) + " end")] + [row(None, None), row(None, "")] + [row(4, words(4).upper()), row(4, words(4))]
+    docs = spark.createDataFrame(rows, SCHEMA)
+    exact = E.keep_last(docs)
+    assert exact.columns == docs.columns
+    assert Counter((r["doc_id"], lower(r["text"])) for r in exact.collect()) == Counter({(r[0], lower(r[1])) for r in rows})
+    for source in (docs, exact):
+        near = M.keep_one(source)
+        got = Counter((r["doc_id"], (lower(r["text"]).split() or [""])[0]) for r in near.collect())
+        assert near.columns == docs.columns and got == Counter({(1, "w1x0"), (2, "w2x0"), (3, "w3x0"), (4, "w4x0"), (None, "")})
+
+
+def test_rows_kept_of_odd_rows(odd, odd_rows):
+    assert E.keep_last(odd).count() == len({lower(r[1]) for r in odd_rows})
+    assert Counter(r["doc_id"] for r in M.keep_one(odd).collect()) == Counter({1, 3, 6, 7, 8, 11, 12, 14, None})
