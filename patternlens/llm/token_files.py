@@ -129,7 +129,8 @@ def unpack(payload: bytes) -> np.ndarray:
             which = np.flatnonzero(width[:whole] == w)
             packed = raw[starts[which][:, None] + 7 + np.arange(BLOCK * w // 8)]
             bits = np.unpackbits(packed, axis=1, bitorder="little").reshape(len(which), BLOCK, w)
-            out[which] += (bits.astype(np.float32) @ (1 << np.arange(w)).astype(np.float32)).astype(np.int64)
+            exact = np.float32 if w <= 24 else np.float64  # holds any integer of w bits
+            out[which] += (bits.astype(exact) @ (1 << np.arange(w)).astype(exact)).astype(np.int64)
     flat = out.ravel()
     for k in np.flatnonzero(extra[:whole]):
         at, e = starts[k] + 7 + BLOCK * width[k] // 8, extra[k]

@@ -1,7 +1,8 @@
 """Byte-level words of many texts at once, and a compact memory of what each word maps to.
 
 The split is the same as `bpe.WORD_PATTERN`'s, worked out from the classes of neighbouring code points with numpy. Words are known by
-64-bit hashes of their code points at their places; two of the some million words of a worker share one with a chance of about 10^-7.
+64-bit hashes of their code points at their places, and each word found is compared with the one that is kept: of two words with one
+hash the second is worked out anew each time.
 """
 
 from __future__ import annotations
@@ -99,6 +100,7 @@ class WordTable:
         self._keys, self._slot = np.zeros(size, np.uint64), np.zeros(size, np.int32)
         self._n, self._used = 0, 0
         self._from, self._size, self._ids = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int32), np.zeros(1 << 18, np.uint32)
+        self._at, self._length, self._points, self._filled = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int32), np.zeros(1 << 20, np.uint32), 0
 
     def _find(self, keys: np.ndarray) -> np.ndarray:
         """The words' numbers, -1 for those not there."""
@@ -117,18 +119,35 @@ class WordTable:
 
     def _add(self, keys: np.ndarray, words: list[str]) -> None:
         mask = len(self._keys) - 1
-        for key, ids in zip(keys.tolist(), self._of(words), strict=True):
+        points = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), "<u4")
+        while self._filled + len(points) > len(self._points):
+            self._points = np.append(self._points, np.zeros_like(self._points))
+        self._points[self._filled : self._filled + len(points)] = points
+        for key, word, ids in zip(keys.tolist(), words, self._of(words), strict=True):
             at = key >> 64 - self._bits
             while self._keys[at]:
                 at = at + 1 & mask
             self._keys[at], self._slot[at] = key, self._n
             while self._n >= len(self._from):
-                self._from, self._size = np.append(self._from, np.zeros_like(self._from)), np.append(self._size, np.zeros_like(self._size))
+                self._from, self._size, self._at, self._length = (np.append(x, np.zeros_like(x)) for x in (self._from, self._size, self._at, self._length))
             while self._used + len(ids) > len(self._ids):
                 self._ids = np.append(self._ids, np.zeros_like(self._ids))
             self._from[self._n], self._size[self._n] = self._used, len(ids)
             self._ids[self._used : self._used + len(ids)] = ids
-            self._n, self._used = self._n + 1, self._used + len(ids)
+            self._at[self._n], self._length[self._n] = self._filled, len(word)
+            self._n, self._used, self._filled = self._n + 1, self._used + len(ids), self._filled + len(word)
+
+    def _others(self, cp: np.ndarray, starts: np.ndarray, found: np.ndarray) -> np.ndarray:
+        """Which of the words are not the kept words of their numbers, though their hashes are equal."""
+        lengths = np.diff(np.append(starts, len(cp)))
+        differ = self._length[found] != lengths
+        at = np.repeat(self._at[found] - starts, lengths) + np.arange(len(cp))
+        if differ.any():
+            at = np.minimum(at, self._filled - 1)
+        wrong = self._points[at] != cp
+        if wrong.any():
+            differ |= np.logical_or.reduceat(wrong, starts)
+        return np.flatnonzero(differ)
 
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all texts, joined, and where each text's begin (and the end)."""
@@ -155,8 +174,15 @@ class WordTable:
             place = new[where]
             self._add(fresh, [whole[i:j] for i, j in zip(starts[place].tolist(), ends[place].tolist(), strict=True)])
             found[new] = self._find(keys[new])
-        size, begin = self._size[found].astype(np.int64), self._from[found]
+        size, begin, known = self._size[found].astype(np.int64), self._from[found], self._ids
+        others = self._others(cp, starts, found)
+        if len(others):
+            ends = np.append(starts[1:], len(cp))
+            made = self._of([whole[i:j] for i, j in zip(starts[others].tolist(), ends[others].tolist(), strict=True)])
+            size[others] = [len(x) for x in made]
+            begin[others] = self._used + np.cumsum(size[others]) - size[others]
+            known = np.concatenate([known[: self._used], *(np.array(x, np.uint32) for x in made)])
         ends = np.cumsum(size)
-        ids = self._ids[np.repeat(begin - ends + size, size) + np.arange(ends[-1])]
+        ids = known[np.repeat(begin - ends + size, size) + np.arange(ends[-1])]
         first = np.searchsorted(starts, at)
         return ids, np.concatenate(([0], ends))[first]

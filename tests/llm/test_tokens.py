@@ -29,13 +29,21 @@ def test_words_are_the_patterns(texts):
     for t in texts:
         cp = np.frombuffer(t.encode("utf-32-le"), "<u4")
         starts = word_table.word_starts(cp, np.array([0, len(t)])).tolist()
-        assert [t[i:j] for i, j in zip(starts, [*starts[1:], len(t)], strict=True)] == bpe.WORDS.findall(t)
+        assert [t[i:j] for i, j in zip(starts, [*starts[1:], len(t)][: len(starts)], strict=True)] == bpe.WORDS.findall(t)
     whole = "".join(texts)
     at = np.cumsum([0] + [len(t) for t in texts])
     starts = word_table.word_starts(np.frombuffer(whole.encode("utf-32-le"), "<u4"), at).tolist()
     assert [whole[i:j] for i, j in zip(starts, [*starts[1:], len(whole)], strict=True)] == [w for t in texts for w in bpe.WORDS.findall(t)]
 
 
+def test_words_of_one_hash_are_told_apart(monkeypatch):
+    monkeypatch.setattr(word_table, "word_keys", lambda cp, starts: np.full(len(starts), 12345, np.uint64))
+    table = word_table.WordTable(lambda words: [[sum(map(ord, w)), len(w)] for w in words])
+    for texts in (["one two", "three"], ["two", "", "one one two ab ba"]):
+        ids, at = table.encode(texts)
+        assert [ids[i:j].tolist() for i, j in zip(at[:-1], at[1:], strict=True)] == [[n for w in bpe.WORDS.findall(t) for n in (sum(map(ord, w)), len(w))] for t in texts]
+
+
 def test_automaton_is_the_library(texts, library):
     c = bpe.codec(default_tokenizer())
     for t, ids in zip(texts, c.encode_all(texts), strict=True):
@@ -99,6 +107,7 @@ def test_blocks_round_trip(n, kind):
     x = {"small": rng.integers(0, 30, n), "wide": rng.integers(0, 1 << 32, n), "outliers": np.where(rng.random(n) < 0.05, rng.integers(0, 50_000, n), rng.integers(0, 40, n)), "same": np.full(n, 7)}[kind].astype(np.uint32)
     p = token_files.pack(x)
     assert (token_files.unpack(p) == x).all()
+    assert all((token_files.unpack_block(p, k) == x[256 * k : 256 * k + 256]).all() for k in range(-(-n // 256)))
     for k in range(-(-n // 256)):
         assert (token_files.unpack_block(p, k) == x[k * 256 : k * 256 + 256]).all()
     if kind in ("small", "outliers") and n == 5000:
