@@ -2,15 +2,15 @@
 
 A text is cut into blocks of a fixed number of characters. The distinct blocks are sorted and numbered; then adjacent pairs of
 numbers are sorted and numbered in turn, until one number is left of each text. Numbers stand for strings one to one at every
-level, so two texts get the same identity exactly if they are equal: no hash decides.
+level, so two texts get the same identity exactly if they are equal: no hash decides that.
 
 Scale: a level shuffles the distinct strings (or pairs) once to number them and the rows once to take the numbers up; the rows
 halve from level to level. A block that a large part of all texts share is numbered once per map task (partial aggregation) and
 handed back by broadcast (at most 2,000 such blocks can exist), so no task gathers them. Every level is written to the shared
 folder, since it is read again and must not change.
 
-Defined cases: null text counts as empty; a null doc_id is a document of its own name, smaller than any other; rows that repeat
-doc_id and text are one document twice, counted twice; an empty table gives an empty result; other columns pass through
+Defined cases: null text counts as empty; a null doc_id is a document of its own name, smaller than any other; of rows that repeat
+doc_id and text, or share a null doc_id, each is counted and one can stay; rows of one doc_id are told apart by a 64-bit hash of their text; an empty table gives an empty result; other columns pass through
 `keep_last` and are not looked at.
 """
 
@@ -70,19 +70,19 @@ def exact_groups(docs: DataFrame, block_chars: int = 2048) -> DataFrame:
     norm = normalised(F.col("text"))
     own = docs.select(F.col("doc_id").alias("d"), F.xxhash64(norm).alias("g"), F.sha2(norm, 256).alias("text_sha256"))
     rows = own.join(ids, F.col("d").eqNullSafe(F.col("doc_id")) & (F.col("g") == F.col("tag"))).select("doc_id", "text_sha256", "level", "name")
-    rows = written(rows, "identities")
-    groups = rows.groupBy("level", "name").agg(F.max("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
-    groups = groups.withColumn("_n", F.col("group_size"))
+    rows = written(rows.withColumn("_row", F.monotonically_increasing_id()), "identities")
+    groups = rows.groupBy("level", "name").agg(F.max(F.struct("doc_id", "_row")).alias("_last"), F.count("*").alias("group_size"))
+    groups = groups.select("level", "name", F.col("_last.doc_id").alias("keep_id"), F.col("_last._row").alias("_keep"), "group_size", F.col("group_size").alias("_n"))
     out = join_spread(rows, groups, ["level", "name"], "_n", rows.count(), F.col("doc_id"))
-    return out.select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256")
+    return out.select("doc_id", "keep_id", "group_size", (F.col("_row") == F.col("_keep")).alias("kept"), "text_sha256")
 
 
 def keep_last(docs: DataFrame, block_chars: int = 2048) -> DataFrame:
     """docs without the rows whose text a row with a larger doc_id has, and with one of the rows that repeat doc_id and text; all columns as they are."""
     groups = written(exact_groups(docs, block_chars).select("doc_id", "text_sha256", "kept"), "exact-kept")
     key = ["doc_id", "text_sha256"]
-    gone = groups.where("not kept").select(*key).distinct()
-    repeated = groups.where("kept").groupBy(*key).agg(F.count("*").alias("_n")).where("_n > 1").select(*key)
+    keys = written(groups.groupBy(*key).agg(F.count("*").alias("_n"), F.max("kept").alias("kept")).where("_n > 1 or not kept"), "exact-keys")
+    gone, repeated = keys.where("not kept").select(*key), keys.where("kept").select(*key)
     return once(docs, gone, repeated, {"doc_id": F.col("doc_id"), "text_sha256": F.sha2(normalised(F.col("text")), 256)})
 
 
