@@ -1,26 +1,29 @@
 """Near-duplicate detection: improved consistent weighted sampling over TF-IDF shingles, banded, verified by weighted Jaccard similarity.
 
 Words are runs of non-space bytes, A-Z as a-z; a shingle is five words in a row (a shorter text is one shingle). A shingle's
-weight is tf * idf, with idf = 1 + DAMP * ln(N / max(df, RARE * N)) / ln(1 / RARE), from 1 (in every text) to 1 + DAMP (in one of a
-thousand texts or fewer); the range is small, so that a text's similarity to its copies hardly depends on how many they are. Document frequencies are counted over all documents in a hashed feature space of fixed size: all features
-together hold a constant share of RARE * N whatever N is, so chance collisions stay under the limit below which df does not matter.
-
-Steps, each over all rows: (1) df table; (2) samples and band keys of each text, written; equal word sequences are one node;
+weight is tf * idf, with idf = 1 + ln(N / max(df, RARE * N)) / ln(1 / RARE), from 1 (in every text) to 2 (in one of a thousand texts or
+fewer). All documents are counted in df and N, but those of a crowd of copies by a share each, so that a crowd counts about once:
+otherwise what copies have in common would weigh little and their few differences much, the less alike the more there are. A document's share is
+1 / c, where c is the largest count of its CROWD_BANDS buckets of plain min-hashes (CROWD_ROWS each) in a table of fixed size. Document frequencies are
+counted in a hashed feature space of fixed size: all features together hold a constant share of RARE * N whatever N is, so chance
+collisions stay under the limit below which df does not matter; so do those of the table of crowds.
+
+Steps, each over all rows: (1) table of crowds, df table; (2) samples and band keys of each text, written; equal word sequences are one node;
 (3) in each bucket every node is paired with its head, the node whose shingles are the most common ones, and the distinct pairs are verified;
 (4) components; (5) the nodes of a bucket that are in another component than its head are compared with all nodes of the bucket outside their
 own component, unless a bound rules a link out, so no link between different texts in a common bucket is lost although most pairs are
-never made; (6) components again. The bound: with W the weight of a text's shingles and U that of those no other text in question has,
+never made (a large bucket's comparisons are dealt over a square of tasks); (6) components again. The bound: with W the weight of a text's shingles and U that of those no other text in question has,
 similarity is at most (Wx - Ux) / (Wx + Uy), since Ux and Uy are matched by nothing; and with the other shingles dealt into BINS bins by
 hash, what two texts share is at most the sum of the smaller weights of their bins, which is hardly more than what they do share. So of
 a family of copies with many edits each little more than the true links is compared.
 
 Chance of a pair of similarity s to share a bucket: 1 - (1 - s^rows)^bands; with 10 bands of 4 rows 0.995 at 0.8 and 0.9999 at 0.9.
 
-Scale: texts go to Python in Arrow batches, work in pieces of about 2 MB. Broadcast: the df table (4 MB, fixed) and, while under
+Scale: texts go to Python in Arrow batches, work in pieces of about 2 MB. Broadcast: the tables of crowds and df (8 and 4 MB, fixed) and, while under
 a checked size, the ids of the nodes to verify; beyond it they are joined by shuffle. Links stay distributed.
 
 Defined cases: null text counts as empty; texts without words are one class; a null doc_id is a document and sorts last when the
-class id, the smallest doc_id, is chosen; repeated rows are in one class; an empty table gives an empty result; other columns are
+class id, the smallest doc_id, is chosen; repeated rows are in one class and one of them can stay; an empty table gives an empty result; other columns are
 not looked at and pass through `keep_one`.
 """
 
@@ -38,8 +41,12 @@ from patternlens.llm.common import documents, gathered, join_split, lean, mix64,
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 10, 4, 0.8
 #: Shingles in a smaller share of the documents all weigh the same.
 RARE = 1e-3
-DAMP = 0.1
 FEATURES, SLICES = 1 << 20, 64
+CROWD_BANDS, CROWD_ROWS = 8, 3
+#: A document alone counts so many times, one of a crowd less: whole numbers, so that sums don't depend on their order.
+SHARE = 1 << 16
+#: Pairs of a bucket that a task may compare in the second pass; larger buckets are dealt over more tasks.
+MOST_TESTS = 500_000
 #: Nodes to verify that are broadcast, at most (8 bytes each); beyond that they are joined by shuffle.
 MOST_BROADCAST = 2_000_000
 #: Bins of the bound on what two texts share.
@@ -90,23 +97,61 @@ def features(keys: np.ndarray) -> np.ndarray:
     return ((keys & _MASK) >> np.uint64(23)).astype(np.int64) & (FEATURES - 1)
 
 
-def document_frequencies(docs: DataFrame) -> DataFrame:
+_ODD = np.random.default_rng(41).integers(1 << 62, size=CROWD_BANDS * CROWD_ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+
+
+def crowd_places(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The rows that have shingles, and for each the places of its buckets in the table of crowds. keys: sorted."""
+    row = (keys >> _BITS).astype(np.int64)
+    starts = np.flatnonzero(np.append(True, row[1:] != row[:-1])) if len(row) else np.zeros(0, np.int64)
+    ids, out = keys & _MASK, np.zeros((len(starts), CROWD_BANDS), np.int64)
+    for b in range(CROWD_BANDS if len(starts) else 0):
+        h = np.full(len(starts), b, np.uint64)
+        for k in range(CROWD_ROWS):
+            h = mix64(h + np.minimum.reduceat(ids * _ODD[b * CROWD_ROWS + k], starts))
+        out[:, b] = (h & np.uint64(FEATURES - 1)).astype(np.int64)
+    return row[starts], out
+
+
+def crowd_table(docs: DataFrame) -> np.ndarray:
+    """How many documents are in each hashed bucket, FEATURES long whatever the input."""
+
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = np.zeros(FEATURES, np.int64)
         for b in batches:
             for _, _, raw, at in pieces(b.column("text")):
-                found, _ = distinct(shingles(raw, at)[0])
-                table += np.bincount(features(found), minlength=FEATURES)
+                table += np.bincount(crowd_places(shingles(raw, at)[0])[1].ravel(), minlength=FEATURES)
         yield table_slices(table, SLICES)
 
-    return sum_tables(docs.select("text").mapInArrow(lean(count), "slice int, data binary"), SLICES)
+    return gathered(sum_tables(docs.select("text").mapInArrow(lean(count), "slice int, data binary"), SLICES), FEATURES, SLICES)
+
+
+def document_frequencies(docs: DataFrame, crowds) -> tuple[np.ndarray, float]:
+    """Shares of documents by hashed feature and in all."""
+    width = FEATURES // SLICES
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = np.zeros(FEATURES + width)
+        for b in batches:
+            for i, j, raw, at in pieces(b.column("text")):
+                found, _ = distinct(shingles(raw, at)[0])
+                rows, places = crowd_places(found)
+                share = np.zeros(j - i)
+                share[rows] = np.maximum(1, np.round(SHARE / np.maximum(1, crowds.value[places].max(axis=1)))) if len(rows) else 0
+                table[:FEATURES] += np.bincount(features(found), share[(found >> _BITS).astype(np.int64)], FEATURES)
+                table[FEATURES] += share.sum()
+        yield table_slices(table, SLICES + 1)
+
+    sums = gathered(sum_tables(docs.select("text").mapInArrow(lean(count), "slice int, data binary"), SLICES + 1), FEATURES + width, SLICES + 1)
+    return sums[:FEATURES], float(sums[FEATURES])
 
 
 def idf_table(docs: DataFrame) -> np.ndarray:
     """The idf of each hashed feature, float32, FEATURES long whatever the input."""
-    n = max(1, docs.count())
-    df = gathered(document_frequencies(docs), FEATURES, SLICES)
-    return (1 + DAMP * np.log(n / np.clip(df, max(1.0, RARE * n), n)) / np.log(1 / RARE)).astype(np.float32)
+    crowds = docs.sparkSession.sparkContext.broadcast(crowd_table(docs))
+    df, n = document_frequencies(docs, crowds)
+    n = max(float(SHARE), n)
+    return (1 + np.log(n / np.clip(df, max(float(SHARE), RARE * n), n)) / np.log(1 / RARE)).astype(np.float32)
 
 
 class Sampler:
@@ -268,8 +313,9 @@ def components(links: DataFrame) -> DataFrame:
 
 
 def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """doc_id, class_id, class_size, kept: one row per row of docs. class_id: the smallest doc_id of the class; that document is kept."""
-    return _classes(docs.select("doc_id", "text"), threshold, bands, rows).select("doc_id", "class_id", "class_size", "kept")
+    """doc_id, class_id, class_size, kept, n_links, likeness: one row per row of docs. class_id: the smallest doc_id of the class; one row with it is kept.
+    n_links: verified links of the row's text to other texts; likeness: the largest similarity among them (null without any)."""
+    return _classes(docs.select("doc_id", "text"), threshold, bands, rows).select("doc_id", "class_id", "class_size", "kept", "n_links", "likeness")
 
 
 def _classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
@@ -285,19 +331,24 @@ def _classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS,
     n_entries = nodes.count() * bands
     shared = written(join_split(entries, heads, ["band", "h"], "_n", n_entries), "near-buckets")
     star = shared.where("nid <> head").select(F.least("head", "nid").alias("a"), F.greatest("head", "nid").alias("b")).distinct()
-    links = verified(star, nodes, docs, idf, threshold).select("a", "b")
+    links = verified(star, nodes, docs, idf, threshold)
     labels = written(components(links), "near-labels")
     apart = _apart(shared, labels, written(star, "near-star"), nodes, docs, idf, threshold)
     more = written(apart, "near-apart")
     if more.limit(1).count():
-        links = links.union(verified(more, nodes, docs, idf, threshold).select("a", "b"))
+        links = links.union(verified(more, nodes, docs, idf, threshold))
         labels = written(components(links), "near-labels")
-    named = nodes.select("key", "nid", "copies").join(labels, F.col("nid") == F.col("node"), "left").select("key", F.coalesce("label", "nid").alias("label"), F.col("copies").alias("_n"))
+    ends = links.select(F.explode(F.array("a", "b")).alias("node"), "similarity").groupBy("node").agg(F.count("*").alias("n_links"), F.max("similarity").alias("likeness"))
+    labels = labels.join(ends, "node")
+    named = nodes.select("key", "nid", "copies").join(labels, F.col("nid") == F.col("node"), "left").select("key", F.coalesce("label", "nid").alias("label"), F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"), "likeness", F.col("copies").alias("_n"))
     total = signed.count()
-    placed = written(join_split(signed.select("doc_id", "key", *tag), named, ["key"], "_n", total), "near-placed")
-    classes = placed.groupBy("label").agg(F.min("doc_id").alias("class_id"), F.count("*").alias("class_size")).withColumn("_n", F.col("class_size"))
+    placed = join_split(signed.select("doc_id", "key", *tag), named, ["key"], "_n", total)
+    placed = written(placed.withColumn("_row", F.monotonically_increasing_id()), "near-placed")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "_row"))
+    classes = placed.groupBy("label").agg(first.alias("_first"), F.count("*").alias("class_size"))
+    classes = classes.select("label", F.col("_first.doc_id").alias("class_id"), F.col("_first._row").alias("_keep"), "class_size", F.col("class_size").alias("_n"))
     out = join_split(placed, classes, ["label"], "_n", total)
-    return out.select("doc_id", "label", *tag, "class_id", "class_size", F.col("doc_id").eqNullSafe(F.col("class_id")).alias("kept"))
+    return out.select("doc_id", "label", *tag, "class_id", "class_size", (F.col("_row") == F.col("_keep")).alias("kept"), "n_links", "likeness")
 
 
 def _bounds(involved: DataFrame, docs: DataFrame, idf) -> DataFrame:
@@ -331,17 +382,21 @@ def _apart(shared: DataFrame, labels: DataFrame, star: DataFrame, nodes: DataFra
     m = shared.join(own, "nid", "left").join(heads, "head", "left")
     m = m.select("band", "h", "nid", F.coalesce("label", "nid").alias("label"), F.coalesce("head_label", "head").alias("head_label"))
     m = written(m.withColumn("stray", F.col("label") != F.col("head_label")), "near-members")
-    split = m.groupBy("band", "h").agg(F.max("stray").alias("split"), F.count("*").alias("_n")).where("split")
-    m = written(join_split(m, split.drop("split"), ["band", "h"], "_n", max(1, m.count())), "near-split")
+    split = m.groupBy("band", "h").agg(F.sum(F.col("stray").cast("long")).alias("_s"), F.count("*").alias("_n")).where("_s > 0")
+    split = split.select("band", "h", "_n", F.ceil(F.sqrt(F.col("_s").cast("double") * F.col("_n") / MOST_TESTS)).cast("int").alias("side"))
+    m = written(join_split(m, split, ["band", "h"], "_n", max(1, m.count())), "near-split")
     bounds = _bounds(m.select("nid").distinct().join(nodes.select("nid", "key"), "nid"), docs, idf)
     # a text without enough that others have is linked to none of them
     m = m.join(bounds.where(F.col("w") - F.col("u") >= threshold * F.col("w") - 1e-6), "nid")
-    x = m.where("stray").select("band", "h", F.col("nid").alias("x"), F.col("label").alias("xl"), F.col("w").alias("xw"), F.col("u").alias("xu"), F.col("bins").alias("xb"))
-    y = m.select("band", "h", F.col("nid").alias("y"), F.col("label").alias("yl"), F.col("w").alias("yw"), F.col("u").alias("yu"), F.col("bins").alias("yb"))
+    # a bucket's tests are a square of side * side parts: a stray goes to a row of them, a member to a column
+    part, every = F.pmod(F.xxhash64("nid"), F.col("side")).cast("int"), F.explode(F.sequence(F.lit(0), F.col("side") - 1))
+    x = m.where("stray").withColumn("i", part).withColumn("j", every).select("band", "h", "i", "j", F.col("nid").alias("x"), F.col("label").alias("xl"), F.col("w").alias("xw"), F.col("u").alias("xu"), F.col("bins").alias("xb"))
+    y = m.withColumn("j", part).withColumn("i", every).select("band", "h", "i", "j", F.col("nid").alias("y"), F.col("label").alias("yl"), F.col("w").alias("yw"), F.col("u").alias("yu"), F.col("bins").alias("yb"))
     may = (F.col("xw") - F.col("xu") >= threshold * (F.col("xw") + F.col("yu")) - 1e-6) & (F.col("yw") - F.col("yu") >= threshold * (F.col("yw") + F.col("xu")) - 1e-6)
     common = F.aggregate(F.zip_with("xb", "yb", lambda p, q: F.least(p, q)), F.lit(0.0), lambda t, v: t + v)
     may &= common >= threshold * (F.col("xw") + F.col("yw") - common) - 1e-6
-    pairs = x.join(y, (x["band"] == y["band"]) & (x["h"] == y["h"]) & (F.col("xl") != F.col("yl")) & may)
+    same = (x["band"] == y["band"]) & (x["h"] == y["h"]) & (x["i"] == y["i"]) & (x["j"] == y["j"])
+    pairs = x.join(y, same & (F.col("xl") != F.col("yl")) & may)
     pairs = pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     return pairs.join(star, ["a", "b"], "left_anti")
 
@@ -349,13 +404,9 @@ def _apart(shared: DataFrame, labels: DataFrame, star: DataFrame, nodes: DataFra
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """docs with one row of each class, all columns as they are. Rows are told apart by doc_id and text, so other texts of a dropped row's doc_id stay."""
     tag = F.xxhash64(F.coalesce("text", F.lit("")))
-    rows = written(_classes(docs.select("doc_id", "text", tag.alias("tag")), threshold).select("doc_id", "tag", "label", "kept"), "near-kept")
-    several = rows.where("kept").groupBy("label").agg(F.count("*").alias("_n"), F.min("tag").alias("_tag")).where("_n > 1").select("label", "_tag")
-    several = written(several, "near-several")
-    gone = rows.where("not kept").select("doc_id", "tag")
-    again = rows.where("kept").join(several, "label")
-    gone = gone.unionByName(again.where("tag <> _tag").select("doc_id", "tag")).distinct()
-    return once(docs, gone, again.where("tag = _tag").select("doc_id", "tag").distinct(), {"doc_id": F.col("doc_id"), "tag": tag})
+    rows = _classes(docs.select("doc_id", "text", tag.alias("tag")), threshold).select("doc_id", "tag", "kept")
+    keys = written(rows.groupBy("doc_id", "tag").agg(F.count("*").alias("_n"), F.max("kept").alias("kept")).where("_n > 1 or not kept"), "near-keys")
+    return once(docs, keys.where("not kept").select("doc_id", "tag"), keys.where("kept").select("doc_id", "tag"), {"doc_id": F.col("doc_id"), "tag": tag})
 
 
 def op1_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

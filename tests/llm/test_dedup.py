@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from patternlens.llm import exact_dedup as E
 from patternlens.llm import minhash_dedup as M
 from patternlens.llm.common import join_split, join_spread, word_hashes
-from tests.conftest import SMALL
+from tests.conftest import MEDIUM, SMALL
 from tests.llm.conftest import SCHEMA, row
 
 
@@ -31,7 +31,17 @@ def test_exact_groups_are_brute_force(odd, odd_rows, block):
     got = E.exact_groups(docs, block).collect()
     assert Counter((r["doc_id"], r["keep_id"], r["group_size"], r["text_sha256"]) for r in got) == exact_truth(rows)
     for r in got:
-        assert r["kept"] == (r["doc_id"] == r["keep_id"])
+        assert not r["kept"] or r["doc_id"] == r["keep_id"]
+    assert Counter(r["text_sha256"] for r in got if r["kept"]) == Counter({r["text_sha256"] for r in got})
+
+
+def test_one_row_of_a_group_stays(spark):
+    rows = [row(None, "Same"), row(None, "same"), row(5, "x y"), row(5, "x y"), row(5, "X y"), row(4, "x y"), row(None, None), row(None, "")]
+    got = E.exact_groups(spark.createDataFrame(rows, SCHEMA)).collect()
+    assert len(got) == len(rows) and sorted((r["group_size"], r["keep_id"]) for r in got if r["kept"] and r["keep_id"]) == [(4, 5)]
+    assert Counter(r["text_sha256"] for r in got if r["kept"]) == Counter({r["text_sha256"] for r in got})
+    near = M.near_classes(spark.createDataFrame(rows, SCHEMA)).collect()
+    assert len(near) == len(rows) and Counter(r["class_id"] for r in near if r["kept"]) == Counter([None, 4, None])
 
 
 def test_exact_on_random_near_misses(spark):
@@ -191,3 +201,47 @@ def test_repeated_doc_ids(spark):
 def test_rows_kept_of_odd_rows(odd, odd_rows):
     assert E.keep_last(odd).count() == len({lower(r[1]) for r in odd_rows})
     assert Counter(r["doc_id"] for r in M.keep_one(odd).collect()) == Counter({1, 3, 6, 7, 8, 11, 12, 14, None})
+
+
+@pytest.mark.parametrize("large", [False, True])
+def test_no_link_of_the_query_is_lost(spark, large):
+    """Brute force over the query's own weights: of all pairs of texts with a similarity of 0.8 and more at least 0.9 are in one class, in small families and in large ones."""
+    if large:
+        rng, base = random.Random(4), [f"v{i}" for i in range(900)]
+        rows = [(k, " ".join(rng.choice(base) for _ in range(80))) for k in range(150)]
+        for _ in range(3):
+            middle = " ".join(rng.choice(base) for _ in range(120))
+            rows += [(len(rows) + i, edited(middle, rng, rng.choice((0, 1, 2, 3, 4)))) for i in range(130)]
+        docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    else:
+        docs = spark.read.parquet(f"{MEDIUM}/documents.parquet").select("doc_id", "text")
+    rows = {r["doc_id"]: r["text"] or "" for r in docs.collect()}
+    idf = M.idf_table(docs)
+    got = {r["doc_id"]: r for r in M.near_classes(docs).collect()}
+    at = np.cumsum([0] + [len(t.encode()) for t in rows.values()])
+    keys, tf = M.distinct(M.shingles(np.frombuffer("".join(rows.values()).encode(), np.uint8), at)[0])
+    weight, who, what = tf * idf[M.features(keys)].astype(float), (keys >> np.uint64(44)).astype(int), keys & np.uint64((1 << 44) - 1)
+    ids, total = list(rows), np.bincount(who, weight, len(rows))
+    order = np.argsort(what, kind="stable")
+    common = defaultdict(float)
+    for g in np.split(order, np.flatnonzero(np.diff(what[order])) + 1):
+        for i, a in enumerate(g):
+            for b in g[i + 1 :]:
+                common[who[a], who[b]] += min(weight[a], weight[b])
+    near = [(ids[a], ids[b]) for (a, b), w in common.items() if w >= 0.8 * (total[a] + total[b] - w)]
+    kept = [got[a]["class_id"] == got[b]["class_id"] for a, b in near]
+    different = [(a, b) for a, b in near if lower(rows[a]).split() != lower(rows[b]).split()]
+    assert len(different) > 5 and np.mean(kept) >= 0.9 and np.mean([got[a]["class_id"] == got[b]["class_id"] for a, b in different]) >= 0.9
+    assert all(r["n_links"] == 0 or r["likeness"] >= 0.8 - 1e-6 for r in got.values())
+
+
+def test_a_crowd_counts_about_once(spark):
+    rng = random.Random(2)
+    words = [f"u{i}" for i in range(4000)]
+    fresh = lambda: " ".join(rng.choice(words) for _ in range(60))
+    base = fresh()
+    rows = [fresh() for _ in range(200)] + [edited(base, rng, 2) for _ in range(400)]
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(rows)], "doc_id bigint, text string")
+    crowds = spark.sparkContext.broadcast(M.crowd_table(docs))
+    _, n = M.document_frequencies(docs, crowds)
+    assert 190 <= n / M.SHARE <= 240
