@@ -1,6 +1,8 @@
 import hashlib
+import itertools
 import random
 import re
+import string
 from collections import Counter, defaultdict
 from html.parser import HTMLParser
 
@@ -141,8 +143,75 @@ def test_formats_are_learned_and_found():
 
 
 def test_automaton_is_a_distribution():
-    a = X.Automaton(["ddh"] * 30 + ["dh"] * 30 + ["hhhh"] * 5)
-    assert a.bits("dh") < a.bits("lU") and a.states >= 1
+    a = X.Automaton(["1a"] * 30 + ["12a"] * 30 + ["abcd"] * 5)
+    assert a.bits("1b") < a.bits("1Z")
+    for arcs, end in zip(a.table, a.end_bits, strict=True):
+        total = 2**-end + sum(2 ** -(bits - X.WITHIN.get(c, 0.0)) for c, (_, bits) in arcs.items())
+        assert 0.8 < total <= 1.0
+
+
+def test_automata_know_lengths_and_loops():
+    rng = random.Random(9)
+    some = lambda alphabet, n: "".join(rng.choice(alphabet) for _ in range(n))
+    fixed = X.Automaton(["AKIA" + some("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", 16) for _ in range(150)])
+    assert fixed.states >= 21 and "".join(fixed.fixed[i] for i in range(4)) == "AKIA"
+    assert fixed.bits("AKIA" + some("ABCDEFGH234", 16)) + 0.3 < min(fixed.bits("BKIA" + some("ABCDEFGH234", 16)), fixed.bits("AKIA" + some("ABCDEFGH234", 13)))
+    free = X.Automaton([some("abcdef", 1 + int(rng.expovariate(0.1))) for _ in range(500)])
+    assert free.states < 12
+    two = X.Automaton([some("0123456789abcdef", rng.choice((18, 40))) for _ in range(400)])
+    assert two.states >= 41 and max(two.bits(some("0123456789abcdef", n)) for n in (18, 40)) < min(two.bits(some("0123456789abcdef", n)) for n in (17, 19, 39))
+
+
+def test_method_spans_are_brute_force(spark):
+    """Every run of 8 characters and more outside the base spans, scored by a walk over the table."""
+    docs = documents(spark, MEDIUM)
+    g = X.learn(documents(spark, "/root/testdata/sf0.1"))
+    assert min(a.states for a, _ in g.kinds.values()) > 1
+    letters = set(string.ascii_letters + string.digits + "+/_=-")
+
+    def walk(a, token):
+        q, total = 0, 0.0
+        for i, c in enumerate(token):
+            own = chr(0xE000 + ord(c))
+            kind = own if a.fixed.get(i) == c else "d" if c in string.digits else "h" if c in "abcdef" else "l" if c in string.ascii_lowercase else "U" if c in string.ascii_uppercase else c
+            if kind in a.table[q]:
+                q, cost = a.table[q][kind]
+                total += cost
+            else:
+                total += X.UNSEEN + X.WITHIN.get(kind, 0)
+        return (total + a.end_bits[q]) / len(token)
+
+    rng, key = random.Random(3), lambda n: "".join(rng.choice("0123456789abcdef") for _ in range(n))
+    length = len(next(iter(r["text"][i:j] for r in docs.collect() for k, i, j in base_truth(r["text"] or "") if k == "hex")))
+    texts = [r["text"] or "" for r in docs.collect()] + [f"see {key(length - 9)}-{key(8)} or {key(length).upper()} and {key(12)}/x=" for _ in range(20)] + [f"zz {key(length)[:31]} y" for _ in range(3)]
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    for r in X.secrets(rows, g).collect():
+        t, base = texts[r["doc_id"]], base_truth(texts[r["doc_id"]])
+        inside = [c in letters for c in t]
+        want, i = list(base), 0
+        for run, part in itertools.groupby(inside):
+            j = i + len(list(part))
+            if run and j - i >= 8 and not any(x < j and y > i for _, x, y in base):
+                best = min([b for a, limit in g.kinds.values() if (b := walk(a, t[i:j])) <= limit], default=None)
+                if best is not None and best + X.MARGIN <= walk(g.ordinary, t[i:j]):
+                    want.append(("format", i, j))
+            i = j
+        assert r["spans"] == X.joined(X.ordered(want))
+
+
+def test_held_out_credentials(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    shown, other = docs.where("doc_id % 2 = 0"), docs.where("doc_id % 2 = 1").limit(2000)
+    g = X.learn(shown)
+    found, usual = defaultdict(list), set()
+    for r in docs.where("doc_id % 2 = 1").select("text").collect():
+        base = X.base_spans(r["text"] or "")
+        for kind, i, j in base:
+            found[kind].append(X._credential(r["text"], kind, i, j))
+    for r in other.select("text").collect():
+        usual |= {r["text"][i:j] for i, j in X.runs(r["text"] or "", X.base_spans(r["text"] or ""))}
+    got = X.measured(g, found, sorted(usual))
+    assert len(usual) > 1000 and got["precision"] >= 0.95 and got["false_share"] <= 0.001 and all(v >= 0.9 for k, v in got.items() if k in g.kinds)
 
 
 def test_secrets_of_tables(spark, odd, odd_rows, nothing):
