@@ -3,6 +3,7 @@ import itertools
 import random
 import re
 import string
+import time
 from collections import Counter, defaultdict
 from html.parser import HTMLParser
 
@@ -253,7 +254,7 @@ class Plain(HTMLParser):
 
 def test_all_visible_words_stay(spark):
     for r in spark.read.parquet(f"{MEDIUM}/pages.parquet").select("html").collect():
-        if re.search(r"hidden|display:\s*none|<(template|noscript|svg|select|ol|textarea)", r["html"]):
+        if re.search(r"hidden|display:\s*none|<(template|noscript|select|ol|textarea)", r["html"]):
             continue
         p = Plain()
         p.feed(r["html"])
@@ -281,12 +282,103 @@ def test_all_visible_words_stay(spark):
         ("<dl><dt>a<dd>b<dt>c</dl>", "a\nb\nc"),
         ("a < b > c <", "a < b > c <"),
         ("<td>lone</td>", "lone"),
+        ("<table><tr><td rowspan=2>A<td>b<tr><td>c</table>", "A  b\n   c"),
+        ("<table><tr><td rowspan=0>A<td>b<tr><td>c<tr><td>dd<td>e</table>", "A  b\n   c\n   dd  e"),
+        ("<table><tr><td>a<td rowspan=2 colspan=2>B<td>c<tr><td>d<td>e</table>", "a  B  c\nd     e"),
+        ("<table><tr><td>x<td><table><tr><td>1<td>2<tr><td>33<td>4</table><tr><td>yy<td>z</table>", "x   1   2\n    33  4\nyy  z"),
+        ("<li><p>a</p><p>b</p></li><li>", "- a\n\n  b"),
+        ("x<ul><li><ul><li>q</ul></ul>y", "x\n\n- - q\n\ny"),
+        ("<ol><li>a<ul><li>b<li>c</ul><li>d</ol>", "1. a\n   - b\n   - c\n2. d"),
+        ("<p style='visibility:hidden'>no<b style='visibility: visible'>yes</b>no</p>", "yes"),
+        ("<select><option>a<option selected>b</select><select multiple><option>c<option>d</select>", "b c d"),
+        ("<svg><title>t</title><text>label</text></svg> <math><mi>x</mi><annotation>no</annotation></math>", "label x"),
+        ("<object data=x>fallback</object>", "fallback"),
+        ("a<b", "a"),
+        ("a<b title='>'>c</b>", "ac"),
+        ("a</ x>b</>c<?y>d<!-->e<!--->f<!-- > -- -->g", "abcdefg"),
     ],
 )
 def test_layout(source, text):
     assert H.to_text(source) == text
 
 
+def random_page(rng, n, depth=0, visible=True, words=None):
+    """A page of nested elements with its visible words, in order, and its lists with their numbers."""
+    out = []
+    for _ in range(n):
+        kind = rng.choice("text text div p span ul ol table hidden none unseen veiled select script".split()) if depth < 6 else "text"
+        inside = lambda v=visible: random_page(rng, rng.randint(0, 3), depth + 1, v, words)
+        word = lambda v: (words.append(f"w{len(words)}") if v else None, f"w{len(words) - 1}" if v else "unseen")[1]
+        if kind == "text":
+            out.append(f" {word(visible)} ")
+        elif kind in ("div", "span"):
+            out.append(f"<{kind}>{inside()}</{kind}>")
+        elif kind == "p":
+            out.append(f"<p>{word(visible)}" + rng.choice(["", "</p>"]) + "<div></div>")
+        elif kind in ("ul", "ol"):
+            out.append(f"<{kind}>" + "".join(f"<li>{word(visible)} {inside()}" + rng.choice(["", "</li>"]) for _ in range(rng.randint(0, 3))) + f"</{kind}>")
+        elif kind == "table":
+            out.append("<table>" + "".join("<tr>" + (f"<td>{inside()}" if rng.random() < 0.5 else f"<td>{word(visible)}</td>") for _ in range(rng.randint(0, 3))) + "</table>")
+        elif kind in ("hidden", "none"):
+            out.append(f"<div {'hidden' if kind == 'hidden' else 'style=\"color:red; display : none\"'}>{inside(False)}</div>")
+        elif kind == "veiled":
+            out.append(f"<div style='visibility:hidden'>{inside(False)}</div>")
+        elif kind == "select":
+            out.append(f"<select><option>unseen<option selected>{word(visible)}</option><option>unseen</select>")
+        elif kind == "unseen":
+            out.append("<template><p>unseen</template><noscript>unseen</noscript>")
+        else:
+            out.append("<script>if (a<b) '</p>unseen'</script>")
+    return "".join(out)
+
+
+def test_visible_words_are_brute_force():
+    rng = random.Random(6)
+    for _ in range(600):
+        words: list[str] = []
+        page = random_page(rng, rng.randint(1, 5), 0, True, words)
+        got = H.to_text(page)
+        assert "unseen" not in got
+        if "<table" in page:  # cells of a row stand side by side
+            assert sorted(re.findall(r"w\d+", got)) == sorted(words)
+        else:
+            assert re.findall(r"w\d+", got) == words
+
+
+def test_lists_are_brute_force():
+    rng = random.Random(7)
+
+    def items(depth):
+        return [(f"t{rng.randint(0, 99)}", rng.choice(["ul", "ol"]), items(depth + 1) if depth < 4 and rng.random() < 0.4 else []) for _ in range(rng.randint(1, 4))]
+
+    def page(kind, its):
+        return f"<{kind}>" + "".join(f"<li>{t}" + (page(k, inner) if inner else "") for t, k, inner in its) + f"</{kind}>"
+
+    def lines(kind, its, indent=""):
+        out = []
+        for n, (t, k, inner) in enumerate(its, 1):
+            mark = f"{n}. " if kind == "ol" else "- "
+            out.append(indent + mark + t)
+            out += lines(k, inner, indent + " " * len(mark)) if inner else []
+        return out
+
+    for _ in range(200):
+        kind, its = rng.choice(["ul", "ol"]), items(0)
+        assert H.to_text(page(kind, its)) == "\n".join(lines(kind, its))
+
+
+@pytest.mark.parametrize("one", ["<a ", '<a "', "<div>", "<ul><li>x", "<table><tr><td>x", "<td rowspan=9 colspan=9>x", "<b></i>", "<!--", "<!-- x -->", "<a x='", "<li>x", "<tr><td colspan=999>x<td>y", "<b x=\"'>", "<p>x"])
+def test_hostile_pages_take_their_length(one):
+    begun = time.process_time()
+    H.to_text(one * (500_000 // len(one)))
+    assert time.process_time() - begun < 6
+
+
+def test_hidden_at_any_depth():
+    assert H.to_text("<div>" * 3000 + "<div hidden>secret</div>" + "</div>" * 3000 + "seen") == "seen"
+    assert H.to_text("<b>" * 3000 + "<p>a</b><p>b") == "a\n\nb"
+
+
 def test_deep_and_broken_pages(spark):
     assert H.to_text("<div>" * 5000 + "deep") == "deep"
     rng = random.Random(1)
