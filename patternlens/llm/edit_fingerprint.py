@@ -8,11 +8,12 @@ doubling of n so that 256 to 511 steps are to be expected. Samples of a higher l
 lengths are compared on the higher level's steps: likeness is the share of these on which they agree, up to the longer walk's end.
 
 Near-duplicate search puts samples in bands at the text's own level and the next one, links each member of a bucket to its smallest,
-verifies the likeness, and compares what a bucket leaves unconnected; bit(t, c) has a period of 4,096 steps.
+verifies the likeness, and compares what a bucket leaves unconnected; bit(t, c) has a period of 4,096 steps. The report of edits says of each of its two
+pairs how many bands they share, so whether the search would compare them, and their likeness.
 
 Scale: the walk is sequential in a text but runs over all texts of a group at once (the few longest are finished one by one), about 2
 million characters at a time. One shuffle by ranges of doc_id brings neighbours together; the last document of a task and the first of
-the next meet in a second small step (one row a task). Sampled steps come from a hash, so no table grows with the input.
+the next meet in a second small step (one row a task; only the tasks' numbers are ordered). Sampled steps come from a hash, so no table grows with the input.
 
 Defined cases: null text counts as empty; empty texts have fingerprint "0:" and likeness 1 to each other and 0 to others; rows go by
 doc_id, null first, then text; the last row's next is the first (a lone row's next is itself); an empty table gives an empty result; other columns are not looked at.
@@ -36,6 +37,8 @@ from patternlens.llm.minhash_dedup import components
 
 SAMPLES, PERIOD_BITS, CLASSES = 256, 12, 64
 BANDS, BAND_SAMPLES = 32, 6
+#: Pairs of a bucket that a task may compare in the second pass of the search; larger buckets are dealt over more tasks.
+MOST_TESTS = 500_000
 _PERIOD = 1 << PERIOD_BITS
 _FEW = 40  # with fewer texts left, a walk one by one is faster
 _HEX = np.frombuffer(b"0123456789abcdef", np.uint8)
@@ -210,24 +213,26 @@ def _rows(names: list, texts: list[str], following: list[str], id_type: pa.DataT
             "edited_fingerprint": pa.array([str(p) for p in prints], pa.string()),
             "near_edited": pa.array([likeness(a, b) for a, b in zip(own, prints, strict=True)], pa.float64()),
             "near_next": pa.array([likeness(a, b) for a, b in zip(own, nexts, strict=True)], pa.float64()),
+            "bands_edited": pa.array(shared_bands(own, prints), pa.int32()),
+            "bands_next": pa.array(shared_bands(own, nexts), pa.int32()),
         }
         | extra
     )
 
 
-FIELDS = "n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+FIELDS = "n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, bands_edited int, bands_next int"
 _CHARS, _ROWS = 2_000_000, 2000
 
 
 def edit_report(docs: DataFrame) -> DataFrame:
-    """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next."""
+    """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next, bands_edited, bands_next (bands in common with the edited and with the next text)."""
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, names, texts, size, first, id_type = TaskContext.get().partitionId(), [], [], 0, True, None
 
         def border(what: str, name, text: str) -> pa.RecordBatch:
-            empty = {f: pa.nulls(1, t) for f, t in (("n_chars", pa.int64()), ("edited_sha256", pa.string()), ("fingerprint", pa.string()), ("edited_fingerprint", pa.string()), ("near_edited", pa.float64()), ("near_next", pa.float64()))}
+            empty = {f: pa.nulls(1, t) for f, t in (("n_chars", pa.int64()), ("edited_sha256", pa.string()), ("fingerprint", pa.string()), ("edited_fingerprint", pa.string()), ("near_edited", pa.float64()), ("near_next", pa.float64()), ("bands_edited", pa.int32()), ("bands_next", pa.int32()))}
             return pa.record_batch({"doc_id": pa.array([name], id_type)} | empty | {"what": pa.array([what]), "part": pa.array([part], pa.int32()), "text": pa.array([text], pa.string())})
 
         def done(n: int) -> pa.RecordBatch:
@@ -259,11 +264,11 @@ def edit_report(docs: DataFrame) -> DataFrame:
 
     rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).repartitionByRange(F.col("doc_id")).sortWithinPartitions("doc_id", "text")
     made = written(rows.mapInArrow(lean(run), f"doc_id {kind}, {FIELDS}, what string, part int, text string"), "fingerprints")
-    heads = made.where("what = 'head'").select(F.col("part").alias("p"), F.col("text").alias("head"))
-    by = W.orderBy("p")
-    following = F.coalesce(F.lead("head").over(by), F.first("head").over(by.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)))
-    heads = heads.select("p", following.alias("following"))
-    last = made.where("what = 'last'").join(heads, F.col("part") == F.col("p")).select("doc_id", "text", "following")
+    by = W.orderBy("part")
+    after = F.coalesce(F.lead("part").over(by), F.first("part").over(by.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)))
+    after = made.where("what = 'head'").select("part").select(F.col("part").alias("p"), after.alias("next_part"))
+    heads = made.where("what = 'head'").select(F.col("part").alias("next_part"), F.col("text").alias("following"))
+    last = made.where("what = 'last'").join(after, F.col("part") == F.col("p")).join(heads, "next_part").select("doc_id", "text", "following")
     out = ["doc_id", *[f.split()[0] for f in FIELDS.split(", ")]]
     return made.where("what = 'row'").select(*out).unionByName(last.mapInArrow(lean(meet), f"doc_id {kind}, {FIELDS}"))
 
@@ -271,28 +276,38 @@ def edit_report(docs: DataFrame) -> DataFrame:
 # --- near-duplicate search ---------------------------------------------------------------------------------------------------
 
 
-def band_keys(p: Print) -> list[int]:
-    """Hashes of sampled characters, in bands, at the text's own level and the next one."""
+@lru_cache(maxsize=64)
+def _banded(level: int) -> np.ndarray:
+    """Which of a level's samples make up each band: a row a band."""
+    steps = sample_steps(level, SAMPLES << level)
+    order = np.argsort(mix64(steps.astype(np.uint64) + np.uint64(77)), kind="stable")
+    n = min(BANDS, len(order) // BAND_SAMPLES)
+    return order[: n * BAND_SAMPLES].reshape(n, BAND_SAMPLES)
+
+
+def band_keys(p: Print) -> np.ndarray:
+    """The sampled characters of each band at the text's own level and the next one, with the level and the band: six bytes and two numbers fit one integer, so equal keys are equal bands."""
     out = []
     for level in (p.level, p.level + 1):
-        steps = sample_steps(level, SAMPLES << level)
-        values = p.at_level(level, SAMPLES << level)
-        order = np.argsort(mix64(steps.astype(np.uint64) + np.uint64(77)), kind="stable")[: BANDS * BAND_SAMPLES]
-        for k in range(0, len(order) - BAND_SAMPLES + 1, BAND_SAMPLES):
-            key = hashlib.blake2b(values[order[k : k + BAND_SAMPLES]].tobytes() + f"{level},{k}".encode(), digest_size=8).digest()
-            out.append(int.from_bytes(key, "little", signed=True))
-    return out
+        places = _banded(level)
+        values = p.at_level(level, SAMPLES << level)[places].astype(np.int64)
+        out.append(values @ (1 << 8 * np.arange(BAND_SAMPLES)) + (np.arange(len(places)) + BANDS * level << 8 * BAND_SAMPLES))
+    return np.concatenate(out)
+
+
+def shared_bands(left: list[Print], right: list[Print]) -> list[int]:
+    return [len(set(band_keys(a).tolist()) & set(band_keys(b).tolist())) for a, b in zip(left, right, strict=True)]
 
 
 def near_links(docs: DataFrame, least: float = 0.8) -> DataFrame:
     """a, b, likeness of fingerprints (equal ones are one): each one's links to the smallest of its buckets, verified; then those of a bucket's members
-    outside its smallest one's component to all members of other components. So the links connect whatever likeness of members of a bucket connects."""
+    outside its smallest one's component to all members of other components (a large bucket's comparisons are dealt over a square of tasks). So the links connect whatever likeness of members of a bucket connects."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for i in range(0, b.num_rows, 500):
                 prints = fingerprints([t or "" for t in b.column("text").slice(i, 500).to_pylist()])
-                yield pa.record_batch({"fingerprint": pa.array([str(p) for p in prints], pa.string()), "bands": pa.array([band_keys(p) for p in prints], pa.list_(pa.int64()))})
+                yield pa.record_batch({"fingerprint": pa.array([str(p) for p in prints], pa.string()), "bands": pa.array([band_keys(p).tolist() for p in prints], pa.list_(pa.int64()))})
 
     prints = written(docs.select("text").mapInArrow(lean(sign), "fingerprint string, bands array<bigint>").groupBy("fingerprint").agg(F.first("bands").alias("bands")).withColumn("nid", F.monotonically_increasing_id()), "prints")
     entries = prints.select("nid", F.explode("bands").alias("h"))
@@ -316,9 +331,13 @@ def near_links(docs: DataFrame, least: float = 0.8) -> DataFrame:
     labels = written(components(named), "print-labels")
     m = shared.join(labels.withColumnRenamed("node", "nid"), "nid", "left").join(labels.select(F.col("node").alias("head"), F.col("label").alias("_head")), "head", "left")
     m = written(m.select("h", "nid", F.coalesce("label", "nid").alias("label"), F.coalesce("_head", "head").alias("_head")), "print-members")
-    x = m.where("label <> _head").select("h", F.col("nid").alias("x"), F.col("label").alias("xl"))
-    y = m.select("h", F.col("nid").alias("y"), F.col("label").alias("yl"))
-    apart = x.join(y, "h").where("xl <> yl").select(F.least("x", "y").alias("head"), F.greatest("x", "y").alias("nid")).distinct()
+    sides = m.groupBy("h").agg(F.sum((F.col("label") != F.col("_head")).cast("long")).alias("_s"), F.count("*").alias("_n")).where("_s > 0")
+    sides = sides.select("h", "_n", F.ceil(F.sqrt(F.col("_s").cast("double") * F.col("_n") / MOST_TESTS)).cast("int").alias("side"))
+    m = join_spread(m, sides, ["h"], "_n", max(1, m.count()), F.col("nid"))
+    part, every = F.pmod(F.xxhash64("nid"), F.col("side")).cast("int"), F.explode(F.sequence(F.lit(0), F.col("side") - 1))
+    x = m.where("label <> _head").withColumn("i", part).withColumn("j", every).select("h", "i", "j", F.col("nid").alias("x"), F.col("label").alias("xl"))
+    y = m.withColumn("j", part).withColumn("i", every).select("h", "i", "j", F.col("nid").alias("y"), F.col("label").alias("yl"))
+    apart = x.join(y, ["h", "i", "j"]).where("xl <> yl").select(F.least("x", "y").alias("head"), F.greatest("x", "y").alias("nid")).distinct()
     return links.unionByName(verified(apart.join(star, ["head", "nid"], "left_anti")))
 
 

@@ -448,6 +448,14 @@ def test_report_of_a_table(spark):
     got = P.op7_edit_fingerprint(spark, SMALL).collect()
     assert sorted((str(r["doc_id"]), r["n_chars"], r["edited_sha256"], r["fingerprint"], r["edited_fingerprint"]) for r in got) == edited_truth(rows)
     assert np.mean([r["near_edited"] for r in got]) > 0.7 > 0.3 > np.mean([r["near_next"] for r in got])
+    rows.sort()
+    prints = dict(zip([i for i, _ in rows], P.fingerprints([t or "" for _, t in rows]), strict=True))
+    following = {i: rows[(k + 1) % len(rows)][0] for k, (i, _) in enumerate(rows)}
+    for r in got:
+        own, edited, after = prints[r["doc_id"]], P.Print.parse(r["edited_fingerprint"]), prints[following[r["doc_id"]]]
+        assert r["near_edited"] == P.likeness(own, edited) and r["near_next"] == P.likeness(own, after)
+        assert [r["bands_edited"], r["bands_next"]] == P.shared_bands([own, own], [edited, after])
+    assert np.mean([r["bands_edited"] > 0 for r in got]) > 0.9 and np.mean([r["bands_edited"] for r in got]) > 10 * np.mean([r["bands_next"] for r in got])
 
 
 def test_near_links(spark):
