@@ -2,6 +2,9 @@
 
 Traces are long frames (trace_id, sample_id, device, ...). Byte sums are DECIMAL until they are divided, so they do not depend on the order of
 addition. Windows are per (device, app) and chunk of samples (`ordered`), never over a whole table.
+
+Defined cases: an empty table gives an empty one; a null amount adds nothing, a null application is one of its own (that no selector names); a row without device or sample id is in no counter;
+repeated rows each count; a tie of two readings of one sample keeps both, in any order; capacity 0 gives utilization 0; other columns are not looked at.
 """
 
 from __future__ import annotations
@@ -79,11 +82,18 @@ def device_totals(rows: DataFrame) -> DataFrame:
     return rows.rollup("device", "app_id").agg(F.sum("bytes").cast(BYTES).alias("bytes")).where(F.col("device").isNotNull())
 
 
-def check_totals(rows: DataFrame) -> DataFrame:
-    """Devices whose tags do not sum to their total; always empty."""
-    t = device_totals(rows)
-    tags = t.where("app_id IS NOT NULL").groupBy("device").agg(F.sum("bytes").alias("tags"))
-    return t.where("app_id IS NULL").join(tags, "device").where(F.col("bytes") != F.col("tags"))
+def check_totals(tags: DataFrame, totals: DataFrame) -> DataFrame:
+    """(device, sample_id, bytes, tags): where the tag counters' bytes do not add up to the device's own counter, read apart from them: a filter is missing, or counts traffic twice."""
+    by = ["device", "sample_id"]
+    t = tags.groupBy(*by).agg(F.sum("bytes").cast(BYTES).alias("tags"))
+    both = counted_by(totals, "plain").join(t, by, "full")
+    both = both.select(*by, F.coalesce("bytes", F.lit(0)).cast(BYTES).alias("bytes"), F.coalesce("tags", F.lit(0)).cast(BYTES).alias("tags"))
+    return both.where(F.col("bytes") != F.col("tags"))
+
+
+def snapshot(events: DataFrame, device: Column, amount: Column, ts: str = "ts", origin: int = ORIGIN_2024, interval: int = 3_600_000_000) -> DataFrame:
+    """The synchronised poll: (sample_id, device, bytes), where all devices' intervals begin at one time."""
+    return per_sample(metered(events, device, F.lit("all"), amount, ts, origin, interval))
 
 
 def skewed_poll(events: DataFrame, device: Column, amount: Column, skew_step_us: int, ts: str = "ts", origin: int = ORIGIN_2024, interval: int = 3_600_000_000) -> DataFrame:

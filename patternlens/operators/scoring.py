@@ -3,6 +3,9 @@
 A match ends where the expression is satisfied and reaches back as far as it can within the last `buf` samples. So what ends in a chunk of samples depends on
 the chunk and buf - 1 samples before it: chunks overlap by that much and are searched independently. A failed device is a
 wildcard in the distance; a sample whose devices all failed may be any state.
+
+Defined cases: without samples or signatures there are no matches; sample ids are consecutive, so fill a trace with `sample_grid` before (a missing id is closed up); of rows with one sample id each
+counts, in any order; a null in a vector is a failed device; null scores are no alerts; other columns are not looked at.
 """
 
 from __future__ import annotations
@@ -117,7 +120,7 @@ def find_matches(symbols: DataFrame, sigs: Sequence[Signature], buf: int = BUF,
     chunked = reaching(symbols, buf - 1, chunk).drop("_own")
     kinds = "".join(f"{k} {symbols.schema[k].dataType.simpleString()}, " for k in keys)
 
-    def one(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def one(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("sample_id", kind="stable")
         ids = frame["sample_id"].to_numpy()
         first = int(np.searchsorted(ids, key[-1] * chunk))
@@ -154,7 +157,7 @@ def score_all(vectors: DataFrame, sigs: Sequence[Signature], devices: Sequence[i
     all signatures. The same rows as map_to_targets and find_matches give."""
     ms = [(s.name, _targets(s, devices), np.array(s.symbols, object), Matcher(s, buf)) for s in sigs]
 
-    def one(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def one(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("sample_id", kind="stable")
         ids = frame["sample_id"].to_numpy()
         first = int(np.searchsorted(ids, key[0] * chunk))
@@ -186,11 +189,35 @@ def timeline(ids: DataFrame, matches: DataFrame, how: str = "end", buf: int = BU
     if how == "end":
         m = matches.groupBy("sig", F.col("end_id").alias("sample_id")).agg(F.max("score").alias("score"))
     else:
-        # a match is at most buf long, so it is exploded to that many samples at most
-        m = matches.select("sig", "score", F.explode(F.sequence("begin_id", "end_id")).alias("sample_id")).groupBy("sig", "sample_id").agg(F.max("score").alias("score"))
+        m = covered(matches)
     return grid.join(m, ["sig", "sample_id"], "left").select("sig", "sample_id", F.coalesce("score", F.lit(0.0)).alias("score"))
 
 
+def covered(matches: DataFrame, chunk: int = CHUNK) -> DataFrame:
+    """(sig, sample_id, score): the best of the matches that cover a sample, for samples that any covers. A chunk's matches go to the two overlapping powers of two that make them up, and from
+    each power to its halves, so the work is that of the samples and the matches, not of the samples in all matches."""
+    m = matches.select("sig", "begin_id", "end_id", "score", F.explode(F.sequence(F.floor(F.col("begin_id") / chunk), F.floor(F.col("end_id") / chunk))).alias("_c"))
+
+    def one(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+        base = int(key[1]) * chunk
+        b, e = np.maximum(frame["begin_id"].to_numpy() - base, 0), np.minimum(frame["end_id"].to_numpy() - base, chunk - 1)
+        size = e - b + 1
+        level = np.frexp(size.astype(float))[1] - 1
+        score, now = frame["score"].to_numpy(float), np.full(chunk, -np.inf)
+        for k in range(int(level.max()), -1, -1):
+            here = level == k
+            np.maximum.at(now, b[here], score[here])
+            np.maximum.at(now, e[here] - (1 << k) + 1, score[here])
+            if k:
+                half, after = 1 << (k - 1), now.copy()
+                after[half:] = np.maximum(now[half:], now[:-half])
+                now = after
+        at = np.flatnonzero(now > -np.inf)
+        return pd.DataFrame({"sig": np.full(len(at), key[0], object), "sample_id": at + base, "score": now[at]})
+
+    return m.groupBy("sig", "_c").applyInPandas(one, "sig string, sample_id bigint, score double")
+
+
 def rolling(scores: DataFrame, k: int, value: str = "score", keys: Sequence[str] = ("sig",), chunk: int = CHUNK) -> DataFrame:
     """Mean of the last k samples; chunks overlap by k - 1."""
     w = W.partitionBy(*keys, "_c").orderBy("sample_id").rowsBetween(-k + 1, 0)

@@ -2,6 +2,9 @@
 
 Only tables of fixed size (d x d for d devices, K components of p numbers) reach the driver. The one wide pass over the vectors is the covariance;
 after the projection a sample is p numbers.
+
+Defined cases: an empty trace has no axes, no mixtures and no states; a sample with a null value has no point and no state (exclude failed devices before); devices are correlated over the samples in
+which both have a value; ties of assignment go to the lowest state, ties of counts as each docstring says; repeated rows each count; other columns are not looked at.
 """
 
 from __future__ import annotations
@@ -22,21 +25,55 @@ from patternlens.operators.ordered import following
 # --- correlation and projection ------------------------------------------------------------------------------------------------
 
 
+def pair_sums(trace: DataFrame, value: str = "util") -> DataFrame:
+    """(dev_a, dev_b, n, a, b, aa, bb, ab), dev_a <= dev_b: over the samples in which both have a value their number, the sums of both, of their squares and of their products.
+
+    One pass over the samples: a task adds tables of d x d numbers, as the projection does, and only these are shuffled, a row a device."""
+    devices = sorted(r[0] for r in trace.select("device").where("device IS NOT NULL").distinct().collect())
+    index, d = {x: i for i, x in enumerate(devices)}, len(devices)
+    kind = trace.schema["device"].dataType.simpleString()
+    names = ("n", "a", "b", "aa", "bb", "ab")
+    schema = "i int, " + ", ".join(f"{c} array<double>" for c in names)
+
+    def partial(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        sums = np.zeros((6, d, d))
+        for f in batches:
+            x = np.full((len(f), d), np.nan)
+            for row, (who, what) in enumerate(zip(f["who"], f["what"], strict=True)):
+                x[row, [index[w] for w in who]] = what
+            m = (~np.isnan(x)).astype(float)
+            x = np.nan_to_num(x)
+            xm, qm = x.T @ m, (x * x).T @ m
+            sums += np.stack([m.T @ m, xm, xm.T, qm, qm.T, x.T @ x])
+        yield pd.DataFrame({"i": range(d)} | {c: list(sums[k]) for k, c in enumerate(names)})
+
+    def add(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"i": [key[0]]} | {c: [np.sum(np.stack(frame[c].to_list()), axis=0)] for c in names})
+
+    known = trace.where(F.col(value).isNotNull() & F.col("device").isNotNull())
+    each = known.groupBy("sample_id").agg(F.collect_list("device").alias("who"), F.collect_list(F.col(value).cast("double")).alias("what"))
+    rows = each.select("who", "what").mapInPandas(partial, schema).groupBy("i").applyInPandas(add, schema)
+    rows = rows.select("i", F.posexplode(F.arrays_zip(*names)).alias("j", "s")).where("j >= i")
+    name = F.array(*[F.lit(x) for x in devices]) if devices else F.array().cast(f"array<{kind}>")
+    return rows.select(F.get(name, F.col("i")).cast(kind).alias("dev_a"), F.get(name, F.col("j")).cast(kind).alias("dev_b"), F.col("s.n").cast("long").alias("n"), *[F.col(f"s.{c}").alias(c) for c in names[1:]])
+
+
 def covariance(trace: DataFrame, value: str = "util") -> DataFrame:
-    """(dev_a, dev_b, cov), dev_a <= dev_b, population covariance. For tens of devices: pairs are made per sample, d of them a row."""
-    a = trace.select("sample_id", F.col("device").alias("dev_a"), F.col(value).alias("x"))
-    b = trace.select("sample_id", F.col("device").alias("dev_b"), F.col(value).alias("y"))
-    return a.join(b, "sample_id").where("dev_a <= dev_b").groupBy("dev_a", "dev_b").agg(F.covar_pop("x", "y").alias("cov"))
+    """(dev_a, dev_b, cov), dev_a <= dev_b, population covariance."""
+    s = pair_sums(trace, value).where("n > 0")
+    return s.select("dev_a", "dev_b", (F.col("ab") / F.col("n") - F.col("a") / F.col("n") * F.col("b") / F.col("n")).alias("cov"))
 
 
 def device_correlation(trace: DataFrame, r_min: float = 0.7, p_max: float = 0.001, value: str = "util") -> DataFrame:
-    """(dev_a, dev_b, r, t_stat, strong) of every two devices. Significance by the normal tail of t, so for a hundred samples and more."""
+    """(dev_a, dev_b, r, t_stat, strong) of every two devices that share a sample (r is null if one of them never changes). Significance by the normal tail of t, so for a hundred samples and more."""
     limit = _normal_quantile(1 - p_max / 2)
-    a = trace.select("sample_id", F.col("device").alias("dev_a"), F.col(value).cast("double").alias("x"))
-    b = trace.select("sample_id", F.col("device").alias("dev_b"), F.col(value).cast("double").alias("y"))
-    c = a.join(b, "sample_id").where("dev_a < dev_b").groupBy("dev_a", "dev_b").agg(F.corr("x", "y").alias("r"), F.count("*").alias("n"))
+    s = pair_sums(trace, value).where("n > 0 AND dev_a < dev_b")
+    spread = lambda q, t: F.col(q) / F.col("n") - F.col(t) / F.col("n") * F.col(t) / F.col("n")
+    va, vb = spread("aa", "a"), spread("bb", "b")
+    cov = F.col("ab") / F.col("n") - F.col("a") / F.col("n") * F.col("b") / F.col("n")
+    c = s.withColumn("r", F.when((va > 1e-15) & (vb > 1e-15), cov / F.sqrt(va * vb)))
     t = F.col("r") * F.sqrt((F.col("n") - 2) / F.greatest(F.lit(1e-12), 1 - F.col("r") * F.col("r")))
-    return c.withColumn("t_stat", t).select("dev_a", "dev_b", "r", "t_stat", ((F.col("r") > r_min) & (F.abs("t_stat") > limit)).alias("strong"))
+    return c.withColumn("t_stat", t).select("dev_a", "dev_b", "r", "t_stat", F.coalesce((F.col("r") > r_min) & (F.abs("t_stat") > limit), F.lit(False)).alias("strong"))
 
 
 def average_partners(correlations: DataFrame, devices: int) -> DataFrame:
@@ -52,7 +89,7 @@ def _normal_quantile(p: float) -> float:
 
 
 def gram(vectors: DataFrame, column: str = "vec") -> tuple[int, np.ndarray, np.ndarray]:
-    """n, sums and sums of products of the vectors: a d x d table a task, added on the cluster row by row."""
+    """n, sums and sums of products of the vectors without nulls: a d x d table a task, added on the cluster row by row."""
 
     def partial(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         n, s, g = 0, None, None
@@ -63,29 +100,17 @@ def gram(vectors: DataFrame, column: str = "vec") -> tuple[int, np.ndarray, np.n
         if n:
             yield pd.DataFrame({"i": range(len(s) + 1), "n": n, "v": [s, *g]})
 
-    def add(key, parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        n, v = 0, None
-        for p in parts:
-            for m, row in zip(p["n"], p["v"], strict=True):
-                n, v = n + int(m), np.array(row, float) if v is None else v + row
-        yield pd.DataFrame({"i": [key[0]], "n": [n], "v": [v]})
+    def add(key: tuple, parts: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"i": [key[0]], "n": [int(parts["n"].sum())], "v": [np.sum(np.stack(parts["v"].to_list()), axis=0)]})
 
     schema = "i int, n bigint, v array<double>"
-    rows = sorted(vectors.select(column).mapInPandas(partial, schema).groupBy("i").applyInPandas(_iterated(add), schema).collect(), key=lambda r: r["i"])
+    whole = vectors.select(column).where(F.col(column).isNotNull() & ~F.exists(column, lambda x: x.isNull()))
+    rows = sorted(whole.mapInPandas(partial, schema).groupBy("i").applyInPandas(add, schema).collect(), key=lambda r: r["i"])
     if not rows:
-        raise ValueError("no vectors")
+        return 0, np.zeros(0), np.zeros((0, 0))
     return rows[0]["n"], np.array(rows[0]["v"]), np.array([r["v"] for r in rows[1:]])
 
 
-def _iterated(f):
-    """A grouped function over a whole frame from one over an iterator of frames: partial rows of a group are one a task."""
-
-    def g(key, frame: pd.DataFrame) -> pd.DataFrame:
-        return pd.concat(f(key, iter([frame])))
-
-    return g
-
-
 @dataclass
 class Projection:
     mean: np.ndarray
@@ -101,6 +126,8 @@ class Projection:
 def fit_pca(vectors: DataFrame, p: int = 2) -> Projection:
     """Principal axes. A sign is chosen so that an axis' largest entry is positive."""
     n, s, g = gram(vectors)
+    if not n:
+        return Projection(np.zeros(0), np.zeros((0, 0)), np.zeros(0))
     mean = s / n
     values, axes = np.linalg.eigh(g / n - np.outer(mean, mean))
     order = np.argsort(-values, kind="stable")
@@ -110,9 +137,25 @@ def fit_pca(vectors: DataFrame, p: int = 2) -> Projection:
 
 
 def project(vectors: DataFrame, model: Projection, name: str = "pt") -> DataFrame:
-    """vectors with their coordinates, an array of p numbers; on the JVM."""
+    """vectors with their coordinates, an array of p numbers (null if a value of the vector is); on the JVM."""
     centred = F.zip_with("vec", doubles(model.mean), lambda x, m: x - m)
-    return vectors.withColumn(name, F.array(*[dot(centred, doubles(a)) for a in model.axes]))
+    axes = [dot(centred, doubles(a)) for a in model.axes]
+    return vectors.withColumn(name, F.when(~F.exists("vec", lambda x: x.isNull()), F.array(*axes).cast("array<double>")))
+
+
+def reduced(vectors: DataFrame, how: str = "pca", p: int = 2, name: str = "pt") -> tuple[DataFrame, Projection | None]:
+    """(sample_id, point) by projection (`pca`), by the p devices that vary most (`subset`), or by all devices as they are (`none`); with the projection where there is one."""
+    if how == "pca":
+        model = fit_pca(vectors, p)
+        return project(vectors, model, name).select("sample_id", name), model
+    if how == "subset":
+        n, s, g = gram(vectors)
+        spread = np.diag(g) / max(1, n) - (s / max(1, n)) ** 2
+        keep = sorted(np.argsort(-np.round(spread, 12), kind="stable")[:p].tolist())
+        return vectors.select("sample_id", F.array(*[F.col("vec")[k] for k in keep]).cast("array<double>").alias(name)), None
+    if how == "none":
+        return vectors.select("sample_id", F.col("vec").cast("array<double>").alias(name)), None
+    raise ValueError(f"no such reduction: {how}")
 
 
 def explained_variance(vectors: DataFrame) -> DataFrame:
@@ -134,6 +177,11 @@ def waypoints(points: DataFrame, x: str = "x", y: str = "y") -> DataFrame:
     return points.agg(F.array(*parts).alias("w")).select(F.explode("w").alias("w")).select("w.*")
 
 
+def waypoint_values(points: DataFrame, trace: DataFrame, x: str = "x", y: str = "y", value: str = "util") -> DataFrame:
+    """(direction, sample_id, device, value): the waypoints as what every device did then. Four samples, so they are broadcast."""
+    return trace.join(F.broadcast(waypoints(points, x, y)), "sample_id").select("direction", "sample_id", "device", F.col(value).alias("value"))
+
+
 def convex_hull(points: DataFrame, x: str = "x", y: str = "y") -> list[tuple[int, float, float]]:
     """The exact hull: each task's hull, then the hull of these."""
 
@@ -176,7 +224,8 @@ def cluster_shape(assigned: DataFrame, ray_ratio: float = 4.0) -> DataFrame:
 
 # --- mixtures ------------------------------------------------------------------------------------------------------------------
 
-LOCAL_POINTS = 200_000  # up to so many points one task a K fits them in memory
+LOCAL_POINTS = 200_000  # up to so many points one task a trace and K goes over them; more stay distributed. The steps are the same
+START_POINTS = 20_000  # EM starts from a fit to the points with so many smallest hashes
 VAR_FLOOR = 1e-6
 
 
@@ -258,29 +307,61 @@ def fit_local(x: np.ndarray, k: int, max_iter: int = 200, tol: float = 1e-4, flo
     return best.ordered()
 
 
+def refined(x: np.ndarray, m: Mixture, max_iter: int, tol: float, floor: float) -> Mixture:
+    """EM over all points from a given model."""
+    history: list[float] = []
+    for _ in range(max_iter):
+        s, ll = statistics(x, m)
+        if history and ll - history[-1] < tol * len(x) * 1e-2:
+            return Mixture(m.weights, m.means, m.variances, ll, len(x), [*history, ll])
+        history.append(ll)
+        m = maximised(s, len(x), x.shape[1], floor)
+    return Mixture(m.weights, m.means, m.variances, history[-1], len(x), history)
+
+
 def fit_mixtures(points: DataFrame, ks: Sequence[int] = tuple(range(2, 11)), column: str = "pt", max_iter: int = 100, tol: float = 1e-4, floor: float = VAR_FLOOR) -> dict[int, Mixture]:
-    """A mixture for each K. Up to LOCAL_POINTS points, a task fits one K with restarts; more points stay distributed, and each step of EM of
-    all K together is one pass that returns K rows of sums a task."""
-    n = points.count()
-    if n == 0:
-        raise ValueError("no points")
-    if n <= LOCAL_POINTS:
-        spark = points.sparkSession
-        each = points.select("sample_id", column).crossJoin(F.broadcast(spark.createDataFrame([(int(k),) for k in ks], "k int")))
+    """A mixture for each K; none without points (null points don't count). Whatever the number of points, EM starts from the best of some fits to the START_POINTS of them with the smallest hashes, and goes on over all."""
+    return fit_many(points.select(F.lit("").alias("trace_id"), "sample_id", column), ks, column, max_iter, tol, floor).get("", {})
+
+
+def fit_many(points: DataFrame, ks: Sequence[int] = tuple(range(2, 11)), column: str = "pt", max_iter: int = 100, tol: float = 1e-4, floor: float = VAR_FLOOR) -> dict[str, dict[int, Mixture]]:
+    """A mixture for each trace (points: trace_id, sample_id, point) and K. Traces of up to LOCAL_POINTS points are fitted in one job, a task a trace and K; of longer ones each step of EM of all K
+    together is one pass that returns K rows of sums a task."""
+    spark = points.sparkSession
+    points = points.where(F.col(column).isNotNull()).select("trace_id", "sample_id", column)
+    sizes = {r["trace_id"]: r["n"] for r in points.groupBy("trace_id").agg(F.count("*").alias("n")).collect()}
+    long = [t for t, n in sizes.items() if n > LOCAL_POINTS]
+    out: dict[str, dict[int, Mixture]] = {t: {} for t in sorted(sizes)}
+    short = points.where(~F.col("trace_id").isin(long)) if long else points
+    each = short.withColumn("_h", F.xxhash64("sample_id")).crossJoin(F.broadcast(spark.createDataFrame([(int(k),) for k in ks], "k int")))
+
+    def fit(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+        frame = frame.assign(_x=frame[column].str[0])
+        head = frame.sort_values(["_h", "sample_id"], kind="stable").head(START_POINTS) if len(frame) > START_POINTS else frame
+        m = fit_local(np.stack(head.sort_values(["_x", "sample_id"], kind="stable")[column].to_numpy()), key[1], max_iter, tol, floor)
+        if len(frame) > START_POINTS:
+            m = refined(np.stack(frame[column].to_numpy()), m, max_iter, tol, floor)
+        m = m.ordered()
+        return pd.DataFrame({"trace_id": [key[0]], "k": [key[1]], "loglik": [m.loglik], "w": [m.weights], "m": [m.means.ravel()], "v": [m.variances.ravel()], "h": [np.array(m.history)]})
+
+    if len(long) < len(sizes):
+        kind = points.schema["trace_id"].dataType.simpleString()
+        rows = each.groupBy("trace_id", "k").applyInPandas(fit, f"trace_id {kind}, k int, loglik double, w array<double>, m array<double>, v array<double>, h array<double>").collect()
+        for r in sorted(rows, key=lambda r: r["k"]):
+            out[r["trace_id"]][r["k"]] = Mixture(np.array(r["w"]), np.array(r["m"]).reshape(r["k"], -1), np.array(r["v"]).reshape(r["k"], -1), r["loglik"], sizes[r["trace_id"]], list(r["h"]))
+    for t in long:
+        out[t] = _fit_distributed(points.where(F.col("trace_id") == t), list(ks), column, sizes[t], max_iter, tol, floor)
+    return out
 
-        def fit(key, frame: pd.DataFrame) -> pd.DataFrame:
-            frame = frame.assign(_x=frame[column].str[0]).sort_values(["_x", "sample_id"], kind="stable")
-            m = fit_local(np.stack(frame[column].to_numpy()), key[0], max_iter, tol, floor)
-            return pd.DataFrame({"k": [key[0]], "loglik": [m.loglik], "w": [m.weights], "m": [m.means.ravel()], "v": [m.variances.ravel()], "h": [np.array(m.history)]})
 
-        rows = each.groupBy("k").applyInPandas(fit, "k int, loglik double, w array<double>, m array<double>, v array<double>, h array<double>").collect()
-        return {r["k"]: Mixture(np.array(r["w"]), np.array(r["m"]).reshape(r["k"], -1), np.array(r["v"]).reshape(r["k"], -1), r["loglik"], n, list(r["h"])) for r in sorted(rows, key=lambda r: r["k"])}
-    return _fit_distributed(points, list(ks), column, n, max_iter, tol, floor)
+def bic_curve(models: dict[str, dict[int, Mixture]], spark) -> DataFrame:
+    """(trace, k, bic) of fitted mixtures: a row a trace and K."""
+    return spark.createDataFrame([(t, k, float(m.bic)) for t, by in models.items() for k, m in by.items()], "trace string, k int, bic double")
 
 
 def _fit_distributed(points: DataFrame, ks: list[int], column: str, n: int, max_iter: int, tol: float, floor: float) -> dict[int, Mixture]:
     pts = points.select(column).persist()
-    head = points.orderBy(F.xxhash64("sample_id")).limit(20_000).select("sample_id", column).toPandas()  # only where EM starts depends on these
+    head = points.orderBy(F.xxhash64("sample_id"), "sample_id").limit(START_POINTS).select("sample_id", column).toPandas()  # only where EM starts depends on these
     head = head.assign(_x=head[column].str[0]).sort_values(["_x", "sample_id"], kind="stable")
     sample = np.stack(head[column].to_numpy())
     models = {k: fit_local(sample, k, max_iter, tol, floor) for k in ks}
@@ -381,13 +462,15 @@ def em_start(points: DataFrame, k: int, floor: float = VAR_FLOOR) -> DataFrame:
 # --- number of states --------------------------------------------------------------------------------------------------------------
 
 
-def pick_elbow(curve: DataFrame, by: Sequence[str] = (), k_min: int = 2, k_max: int = 10) -> DataFrame:
-    """k of the point farthest below the line through the curve's ends: (k, bic) rows, a curve for each value of `by`."""
+def pick_elbow(curve: DataFrame, by: Sequence[str] = (), k_min: int = 2, k_max: int = 10, falling: bool = False) -> DataFrame:
+    """k of the point farthest below the line through the curve's ends: (k, bic) rows, a curve for each value of `by`; ties go to the smaller k. falling: only up to the curve's lowest point, so that a curve
+    that rises from the start, and has no elbow, gives its first k."""
     c = curve.where(F.col("k").between(k_min, k_max))
-    ends = c.groupBy(*by).agg(F.min("k").alias("k0"), F.max("k").alias("k1"), F.min_by("bic", "k").alias("b0"), F.max_by("bic", "k").alias("b1"))
+    low = F.struct("bic", "k") if falling else F.struct(-F.col("k"))
+    ends = c.groupBy(*by).agg(F.min("k").alias("k0"), F.min_by("k", low).alias("k1"), F.min_by("bic", "k").alias("b0"), F.min_by("bic", low).alias("b1"))
     d = c.join(F.broadcast(ends), list(by)) if by else c.crossJoin(F.broadcast(ends))
     line = F.col("b0") + (F.col("b1") - F.col("b0")) * (F.col("k") - F.col("k0")) / F.greatest(F.lit(1), F.col("k1") - F.col("k0"))
-    return d.groupBy(*by).agg(F.max_by("k", F.struct(F.round(line - F.col("bic"), 9), -F.col("k"))).alias("k"))
+    return d.where("k <= k1").groupBy(*by).agg(F.max_by("k", F.struct(F.round(line - F.col("bic"), 9), -F.col("k"))).alias("k"))
 
 
 def pick_k(curve: dict[int, float], rule: str | int = "elbow") -> int:
@@ -396,9 +479,9 @@ def pick_k(curve: dict[int, float], rule: str | int = "elbow") -> int:
     ks = sorted(curve)
     if rule == "min":
         return min(ks, key=lambda k: (curve[k], k))
-    a, b = ks[0], ks[-1]
+    a, b = ks[0], min(ks, key=lambda k: (curve[k], k)) if rule == "falling" else ks[-1]
     line = lambda k: curve[a] + (curve[b] - curve[a]) * (k - a) / max(1, b - a)
-    return max(ks, key=lambda k: (round(line(k) - curve[k], 9), -k))
+    return max((k for k in ks if k <= b), key=lambda k: (round(line(k) - curve[k], 9), -k))
 
 
 # --- what a profile says of its states -----------------------------------------------------------------------------------------------
@@ -416,8 +499,8 @@ def state_share(seq: DataFrame) -> DataFrame:
 
 def transitions(seq: DataFrame, keys: Sequence[str] = ()) -> DataFrame:
     """(from_state, to_state, n, p) between consecutive samples."""
-    base = seq if keys else seq.withColumn("_t", F.lit(0))
-    d = following(base, list(keys) or ["_t"], {"state": "to_state"}).where("to_state IS NOT NULL")
+    base = seq.select(*keys, "sample_id", "state") if keys else seq.select(F.lit(0).alias("__pl_t"), "sample_id", "state")
+    d = following(base.where("state IS NOT NULL"), list(keys) or ["__pl_t"], {"state": "to_state"}).where("to_state IS NOT NULL")
     c = d.groupBy(F.col("state").alias("from_state"), "to_state").agg(F.count("*").alias("n"))
     return c.withColumn("p", F.col("n") / F.sum("n").over(W.partitionBy("from_state")))
 
@@ -452,8 +535,11 @@ def role_skew(centroids: DataFrame, topology: DataFrame) -> DataFrame:
 
 
 def clustering_tendency(points: DataFrame, probes: int = 50, column: str = "pt", seed: int = 17) -> float:
-    """Nearest-neighbour ratio of uniform probes to data probes: about 0.5 for uniform points, near 1 for clustered ones. Probes are broadcast."""
-    spark, p = points.sparkSession, len(points.first()[column])
+    """Nearest-neighbour ratio of uniform probes to data probes: about 0.5 for uniform points, near 1 for clustered ones; not a number without points. Probes are broadcast."""
+    first = points.first()
+    if first is None:
+        return float("nan")
+    spark, p = points.sparkSession, len(first[column])
     box = points.agg(*[f(F.col(column)[i]).alias(f"{n}{i}") for i in range(p) for n, f in (("lo", F.min), ("hi", F.max))]).first()
     rng = np.random.default_rng(seed)
     uniform = [(i, 0, [float(rng.uniform(box[f"lo{j}"], box[f"hi{j}"])) for j in range(p)], -1) for i in range(probes)]

@@ -2,14 +2,19 @@
 
 Spans are [start, end] in sample ids, both included. A window's key is its runs' states, each with the power of ten that stands for the part of
 the run inside the window.
+
+Defined cases: an empty sequence has no runs and no subsequences; a null state is the state `?`; rows of one sample id each count as a sample, in any order; missing
+sample ids are closed up, and spans count samples from the trace's first id; rows with a null key or sample id are left out; other columns are not looked at.
 """
 
 from __future__ import annotations
 
+from bisect import bisect_left, bisect_right
 from collections import defaultdict
 from collections.abc import Iterable, Iterator, Sequence
 from functools import reduce
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
@@ -23,12 +28,12 @@ from patternlens.sources.tables import stored
 
 
 def encode_runs(seq: DataFrame, keys: Sequence[str] = (), chunk: int = CHUNK, mode: str = "floor") -> DataFrame:
-    """(keys, run_no, state, start, len, bucket) of a sequence with consecutive sample ids."""
-    ks = list(keys) or ["_t"]
-    d = seq if keys else seq.withColumn("_t", F.lit(0))
-    d = previous(d, ks, {"state": "_prev", "sample_id": "_prev_id"}, chunk)
-    d = d.withColumn("_new", (F.col("_prev").isNull() | (F.col("_prev") != F.col("state"))).cast("int"))
-    d = running(d, ks, F.col("_new"), "run_no", chunk=chunk)
+    """(keys, run_no, state, start, len, bucket): start is the first sample's id, len counts samples."""
+    ks = list(keys) or ["__pl_t"]
+    d = seq.select(*keys, "sample_id", "state") if keys else seq.select(F.lit(0).alias("__pl_t"), "sample_id", "state")
+    d = previous(d, ks, {"state": "__pl_prev", "sample_id": "__pl_prev_id"}, chunk)
+    d = d.withColumn("__pl_new", (F.col("__pl_prev_id").isNull() | ~F.col("__pl_prev").eqNullSafe(F.col("state"))).cast("int"))
+    d = running(d, ks, F.col("__pl_new"), "run_no", chunk=chunk)
     r = d.groupBy(*ks, "run_no").agg(F.first("state").alias("state"), F.min("sample_id").alias("start"), F.count("*").alias("len"))
     return r.withColumn("bucket", power_bucket(F.col("len"), mode)).select(*keys, "run_no", "state", "start", "len", "bucket")
 
@@ -178,19 +183,16 @@ class Covered:
         self.reach: list[int] = []
 
     def add(self, ranges: Iterable[tuple[int, int]]) -> None:
-        every = sorted([*zip(self.starts, self.reach, strict=True), *ranges])
-        self.starts, self.reach = [], []
-        for i, j in every:
-            if not self.reach or j > self.reach[-1]:  # of ranges inside others nothing is kept
-                if self.starts and self.starts[-1] == i:
-                    self.reach[-1] = j
-                else:
-                    self.starts.append(i)
-                    self.reach.append(j)
+        for i, j in ranges:  # of ranges inside others nothing is kept, so starts and ends both ascend
+            if self.holds(i, j):
+                continue
+            first = bisect_left(self.starts, i)
+            last = first
+            while last < len(self.reach) and self.reach[last] <= j:
+                last += 1
+            self.starts[first:last], self.reach[first:last] = [i], [j]
 
     def holds(self, i: int, j: int) -> bool:
-        from bisect import bisect_right
-
         k = bisect_right(self.starts, i) - 1
         return k >= 0 and self.reach[k] >= j
 
@@ -258,35 +260,62 @@ def total_coverage(found: list[tuple[str, int, float, list[tuple[int, int]]]], n
     return union_length(s for r in found for s in r[3]) / max(1, n)
 
 
+def longest_recurring(parts: Sequence[np.ndarray], support: int) -> tuple[int, int, int] | None:
+    """Of the longest windows that stand at `support` places or more in the parts (numbers from 0 on; places may overlap), the largest one in order, as part, place and length.
+
+    Windows of a power of two are ranked from their halves, others from two overlapping ones; that a length recurs enough is found by halving, as a shorter length always does."""
+    if not len(parts):
+        return None
+    sizes = [len(p) + 1 for p in parts]
+    top = max((int(p.max()) for p in parts if len(p)), default=0) + 1
+    codes = np.concatenate([np.append(p, top + k) for k, p in enumerate(parts)]).astype(np.int64)  # an end of its own after each part, so no window across it recurs
+    ranks = [np.unique(codes, return_inverse=True)[1]]
+
+    def windows(n: int) -> np.ndarray:
+        k = n.bit_length() - 1
+        while len(ranks) <= k:
+            r, half = ranks[-1], 1 << (len(ranks) - 1)
+            ranks.append(np.unique(r[:-half] * (len(codes) + 1) + r[half:], return_inverse=True)[1])
+        r, m = ranks[k], len(codes) - n + 1
+        return r[:m] * (len(codes) + 1) + r[n - (1 << k) : n - (1 << k) + m]
+
+    def often(n: int) -> np.ndarray:
+        found, count = np.unique(windows(n), return_counts=True)
+        return found[count >= support]
+
+    low, high = 1, max(sizes) - 1
+    while low < high:
+        mid = (low + high + 1) // 2
+        low, high = (mid, high) if len(often(mid)) else (low, mid - 1)
+    if low < 2 or not len(found := often(low)):
+        return None
+    at = int(np.flatnonzero(windows(low) == found[-1])[0])
+    ends = np.cumsum(sizes)
+    part = int(np.searchsorted(ends, at, "right"))
+    return part, at - int(ends[part] - sizes[part]), low
+
+
 def greedy_longest(states: Sequence, support: int = 2) -> list[tuple[str, int]]:
     """The baseline that sets the longest recurring window aside and goes on with what is left, so it misses reuse inside it."""
-    left: list[Sequence] = [list(states)]
+    names = sorted(set(states))
+    number = {s: i for i, s in enumerate(names)}
+    left = [np.array([number[s] for s in states], np.int64)] if len(states) else []
     out: list[tuple[str, int]] = []
-    while True:
-        best: tuple[int, tuple] | None = None
-        counts: dict[tuple, int] = defaultdict(int)
-        for part in left:
-            for i in range(len(part)):
-                for j in range(i + 2, len(part) + 1):
-                    counts[tuple(part[i:j])] += 1
-        for w, n in counts.items():
-            if n >= support and (best is None or (len(w), w) > (best[0], best[1])):
-                best = (len(w), w)
-        if best is None:
-            return out
-        w, n, rest = best[1], 0, []
-        for part in left:
-            i = start = 0
-            while i + len(w) <= len(part):
-                if tuple(part[i : i + len(w)]) == w:
-                    rest.append(part[start:i])
-                    i = start = i + len(w)
-                    n += 1
-                else:
-                    i += 1
-            rest.append(part[start:])
+    while (best := longest_recurring(left, max(2, support))) is not None:
+        part, at, size = best
+        w = left[part][at : at + size]
+        n, rest = 0, []
+        for p in left:
+            begin = 0
+            hits = np.flatnonzero((np.lib.stride_tricks.sliding_window_view(p, size) == w).all(axis=1)) if len(p) >= size else []
+            for i in hits:
+                if i >= begin:
+                    rest.append(p[begin:i])
+                    begin, n = i + size, n + 1
+            rest.append(p[begin:])
         left = [p for p in rest if len(p) > 1]
-        out.append((" ".join(map(str, w)), n))
+        out.append((" ".join(str(names[i]) for i in w), n))
+    return out
 
 
 LOCAL_SAMPLES = 20_000
@@ -296,6 +325,7 @@ def extract_subsequences(seq: DataFrame, support: int | Sequence[int], keys: Seq
     """(keys, support, key, freq, coverage, total_coverage, spans) of every trace; a task mines one trace at one support. Traces of more than
     LOCAL_SAMPLES samples go through `extract_rounds`, which knows maximal occurrences, floors of buckets and the bucket grid alone."""
     grid_of = [support] if isinstance(support, int) else list(support)
+    seq = seq.dropna(subset=[*keys, "sample_id"])
     sizes = seq.groupBy(*keys).agg(F.count("*").alias("_n"), F.min("sample_id").alias("_first"))
     long = sizes.where(F.col("_n") > LOCAL_SAMPLES)
     if not long.limit(1).count():
@@ -324,10 +354,11 @@ def _extract_long(runs: DataFrame, sizes: DataFrame, support: int, keys: list[st
 
 
 def _extract_local(seq: DataFrame, grid_of: list[int], keys: Sequence[str], grid: str, occurrence: str, mode: str) -> DataFrame:
-    each = seq.crossJoin(F.broadcast(seq.sparkSession.createDataFrame([(int(s),) for s in grid_of], "support int")))
+    state = F.coalesce(F.col("state").cast("string"), F.lit("?"))
+    each = seq.select(*keys, "sample_id", state.alias("state")).crossJoin(F.broadcast(seq.sparkSession.createDataFrame([(int(s),) for s in grid_of], "support int")))
     kinds = ", ".join(f"{k} {seq.schema[k].dataType.simpleString()}" for k in keys)
 
-    def one(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def one(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("sample_id", kind="stable")
         states, first = frame["state"].tolist(), int(frame["sample_id"].iloc[0])
         found = mine(states, int(frame["support"].iloc[0]), grid, occurrence, mode)
@@ -344,7 +375,7 @@ def _extract_local(seq: DataFrame, grid_of: list[int], keys: Sequence[str], grid
 def candidates(runs: DataFrame, max_runs: int, keys: Sequence[str] = (), chunk: int = 4096) -> DataFrame:
     """(keys, begin, finish, key) of the windows that can be occurrences (see windows_by_bucket), up to max_runs runs long. Chunks of runs overlap by
     max_runs - 1."""
-    r = overlapping(runs, max_runs - 1, chunk, "run_no")
+    r = overlapping(runs.withColumn("state", F.coalesce(F.col("state").cast("string"), F.lit("?"))), max_runs - 1, chunk, "run_no")
     w = W.partitionBy(*keys, "_c").orderBy("run_no").rowsBetween(0, max_runs - 1)
     r = r.withColumn("_ahead", F.collect_list(F.struct(F.col("state").cast("string").alias("state"), "start", "len", "bucket")).over(w)).where("_own")
     ends = lambda n: F.transform(F.sequence(F.lit(0), F.length(n.cast("string")) - 1), lambda e: F.struct(F.pow(F.lit(10.0), e).cast("long").alias("b"), F.least(n, F.pow(F.lit(10.0), e + 1).cast("long") - 1).alias("size")))
@@ -372,8 +403,8 @@ def _not_inside(ws: DataFrame, ranges: DataFrame, keys: list[str]) -> DataFrame:
 def extract_rounds(runs: DataFrame, support: int, max_runs: int = 16, keys: Sequence[str] = ()) -> DataFrame:
     """(keys, key, begin, finish): accepted occurrences, a round a distinct length from long to short. Windows are up to max_runs runs long, or longer:
     the width doubles until no key of full width reaches the support, and then no longer one does. Keys that can't reach it are dropped first, which leaves few lengths; a round touches one length's rows."""
-    ks = list(keys) or ["_t"]
-    base = runs if keys else runs.withColumn("_t", F.lit(0))
+    ks = list(keys) or ["__pl_t"]
+    base = runs if keys else runs.withColumn("__pl_t", F.lit(0))
     while True:
         ws = candidates(base, max_runs, ks)
         often = ws.groupBy(*ks, "key").agg(F.count("*").alias("_n")).where(F.col("_n") >= support).drop("_n")
@@ -406,8 +437,8 @@ def extract_rounds(runs: DataFrame, support: int, max_runs: int = 16, keys: Sequ
 
 def coverage(spans: DataFrame, n: int | Column, by: Sequence[str] = ("key",)) -> DataFrame:
     """(by, coverage): share of n samples inside a span (begin, finish). Spans are merged in the order of their starts; no sample is exploded."""
-    ks = list(by) or ["_t"]
-    d = (spans if by else spans.withColumn("_t", F.lit(0))).withColumnRenamed("begin", "sample_id").groupBy(*ks, "sample_id").agg(F.max("finish").alias("finish"))
+    ks = list(by) or ["__pl_t"]
+    d = (spans if by else spans.withColumn("__pl_t", F.lit(0))).withColumnRenamed("begin", "sample_id").groupBy(*ks, "sample_id").agg(F.max("finish").alias("finish"))
     d = running(d, ks, F.col("finish"), "_reach", how="max", strict=True)
     new = F.greatest(F.lit(0), F.col("finish") - F.greatest(F.coalesce("_reach", F.col("sample_id") - 1), F.col("sample_id") - 1))
     return d.groupBy(*ks).agg((F.sum(new) / (F.lit(n) if isinstance(n, int) else n)).alias("coverage")).select(*by, "coverage")

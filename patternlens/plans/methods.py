@@ -101,9 +101,31 @@ def m_totals(spark, d):
     return S.device_totals(P.events_rows(spark, d))
 
 
-@query("m_check_totals", "SELECT 0::BIGINT AS bad")
+_LOST = "device = 2 AND app_id = 'error' AND sample_id >= 300"
+
+
+@query(
+    "m_check_totals",
+    f"""WITH {X.events()}, t AS (SELECT device, sample_id, CAST(sum(bytes) AS DECIMAL(20,2)) AS bytes FROM ev GROUP BY ALL), g AS (SELECT device, sample_id, CAST(sum(bytes) AS DECIMAL(20,2)) AS tags FROM ev WHERE NOT ({_LOST}) GROUP BY ALL)
+    SELECT device, sample_id, coalesce(bytes, 0) AS bytes, CAST(coalesce(tags, 0) AS DECIMAL(20,2)) AS tags FROM t FULL JOIN g USING (device, sample_id) WHERE coalesce(bytes, 0) <> coalesce(tags, 0)""",
+)
 def m_check_totals(spark, d):
-    return S.check_totals(P.events_rows(spark, d)).agg(F.count("*").alias("bad"))
+    """Device counters against tag counters of which one device loses a filter halfway."""
+    rows = P.events_rows(spark, d)
+    return S.check_totals(rows.where(~F.expr(_LOST)), rows)
+
+
+@query("m_snapshot", f"WITH {X.events()} SELECT sample_id, device, CAST(sum(bytes) AS DECIMAL(20,2)) AS bytes FROM ev GROUP BY ALL")
+def m_snapshot(spark, d):
+    return S.snapshot(table(spark, d, "events"), F.col("user_id") % 4, F.col("value"))
+
+
+@query("m_counted_acl", f"WITH {X.events().replace('event_type AS app_id', 'event_type AS app_id, CAST(user_id % 3 AS INT) AS acl_entry')} SELECT device, app_id, acl_entry, sample_id, CAST(sum(bytes) AS DECIMAL(20,2)) AS bytes FROM ev GROUP BY ALL")
+def m_counted_acl(spark, d):
+    """Counters of rule entries: three entries an application."""
+    e = table(spark, d, "events")
+    rows = S.metered(e, F.col("user_id") % 4, F.struct("event_type", (F.col("user_id") % 3).cast("int").alias("entry")), F.col("value"))
+    return S.counted_by(rows.select("sample_id", "device", F.col("app_id.event_type").alias("app_id"), F.col("app_id.entry").alias("acl_entry"), "bytes"), "acl")
 
 
 @query("m_counted_plain", f"WITH {X.events()} SELECT device, sample_id, CAST(sum(bytes) AS DECIMAL(20,2)) AS bytes FROM ev GROUP BY ALL")
@@ -303,6 +325,19 @@ def m_waypoints(spark, d):
     return ST.waypoints(v.select("sample_id", F.col("pt")[0].alias("x"), F.col("pt")[1].alias("y")))
 
 
+@query(
+    "m_waypoint_values",
+    f"""WITH {X.planted()}, p AS (SELECT sample_id, {_axes_sql(_AXES[0])} AS x, {_axes_sql(_AXES[1])} AS y FROM tr GROUP BY sample_id),
+    w AS (SELECT '+x' AS direction, (SELECT sample_id FROM p ORDER BY round(x, 9) DESC, sample_id LIMIT 1) AS sample_id UNION ALL SELECT '-x', (SELECT sample_id FROM p ORDER BY round(-x, 9) DESC, sample_id LIMIT 1)
+    UNION ALL SELECT '+y', (SELECT sample_id FROM p ORDER BY round(y, 9) DESC, sample_id LIMIT 1) UNION ALL SELECT '-y', (SELECT sample_id FROM p ORDER BY round(-y, 9) DESC, sample_id LIMIT 1))
+    SELECT direction, sample_id, device, round(util, 6) AS value FROM w JOIN tr USING (sample_id)""",
+)
+def m_waypoint_values(spark, d):
+    t = P.planted(spark, d)
+    v = ST.project(S.to_vectors(t), ST.Projection(np.zeros(4), np.array(_AXES), np.ones(4)))
+    return ST.waypoint_values(v.select("sample_id", F.col("pt")[0].alias("x"), F.col("pt")[1].alias("y")), t).select("direction", "sample_id", "device", r6("value"))
+
+
 @query("m_hull")
 def m_hull(spark, d):
     corners = ST.convex_hull(two_devices(P.planted(spark, d)))
@@ -366,6 +401,16 @@ def m_elbow(spark, d):
     return ST.pick_elbow(inline(spark, _CURVE_ROWS, "curve string, k int, bic double"), ["curve"])
 
 
+@query(
+    "m_elbow_falling",
+    f"""WITH {_CURVE_SQL}, l AS (SELECT curve, k AS k1, bic AS b1 FROM curve QUALIFY row_number() OVER (PARTITION BY curve ORDER BY bic, k) = 1), e AS (SELECT curve, arg_min(bic, k) AS b0 FROM curve GROUP BY curve),
+    g AS (SELECT curve, k, round(b0 + (b1 - b0) * (k - 2) / greatest(1, k1 - 2) - bic, 9) AS gap FROM curve JOIN e USING (curve) JOIN l USING (curve) WHERE k <= k1)
+    SELECT curve, k FROM (SELECT *, row_number() OVER (PARTITION BY curve ORDER BY gap DESC, k) AS rn FROM g) WHERE rn = 1""",
+)
+def m_elbow_falling(spark, d):
+    return ST.pick_elbow(inline(spark, _CURVE_ROWS, "curve string, k int, bic double"), ["curve"], falling=True)
+
+
 @query("m_min_bic", f"WITH {_CURVE_SQL} SELECT curve, k FROM (SELECT *, row_number() OVER (PARTITION BY curve ORDER BY bic, k) AS rn FROM curve) WHERE rn = 1")
 def m_min_bic(spark, d):
     return inline(spark, _CURVE_ROWS, "curve string, k int, bic double").groupBy("curve").agg(F.min_by("k", F.struct("bic", "k")).alias("k"))
@@ -580,7 +625,7 @@ def m_tune_support(spark, d):
 
 @query("m_greedy_longest")
 def m_greedy_longest(spark, d):
-    rows = [(k, w, n) for k, v in CHALLENGES.items() if len(v) <= 60 for w, n in Q.greedy_longest(v)]
+    rows = [(k, w, n) for k, v in CHALLENGES.items() for w, n in Q.greedy_longest(v)]
     return inline(spark, rows, "trace_id string, key string, n int")
 
 
@@ -639,7 +684,47 @@ def m_similarity_l2(spark, d):
     return C.map_to_targets(S.to_vectors(P.planted(spark, d)), sigs()[0], DEVICES, "l2").select("sample_id", r6("similarity"))
 
 
-_BUF = 50
+_DOWN = "device = 2 AND sample_id % 10 < 4 OR device = 3 AND sample_id % 50 = 7 OR sample_id % 100 = 33"
+
+
+def _failed_sql() -> str:
+    parts = []
+    for s in sigs():
+        for i, (name, t) in enumerate(s.states.items()):
+            total = " + ".join(f"coalesce(abs(u{k} - {v}), 0)" for k, v in t.items())
+            known = " + ".join(f"CASE WHEN u{k} IS NULL THEN 0 ELSE 1 END" for k in t)
+            parts.append(f"SELECT '{s.name}' AS sig, {i} AS i, '{name}' AS symbol, sample_id, round(({total}) / nullif({known}, 0), 12) AS d FROM wide")
+    return f"""WITH {X.planted()}, wide AS (SELECT sample_id, {', '.join(f'max(CASE WHEN NOT ({_DOWN}) THEN util END) FILTER (WHERE device = {k}) AS u{k}' for k in range(4))} FROM tr GROUP BY sample_id),
+    opts AS ({' UNION ALL '.join(parts)}), best AS (SELECT *, row_number() OVER (PARTITION BY sig, sample_id ORDER BY d NULLS LAST, i) AS rn FROM opts)
+    SELECT sig, sample_id, CASE WHEN d IS NULL THEN '?' ELSE symbol END AS symbol, round(1 - d, 6) AS similarity FROM best WHERE rn = 1"""
+
+
+def failed_vectors(spark, d) -> DataFrame:
+    return S.to_vectors(P.planted(spark, d).withColumn("util", F.when(~F.expr(_DOWN), F.col("util"))))
+
+
+@query("m_nearest_failed", _failed_sql())
+def m_nearest_failed(spark, d):
+    """Failed devices are wildcards: the nearest state by the devices that are up, any state if none is."""
+    v, out = failed_vectors(spark, d), None
+    for s in sigs():
+        p = C.map_to_targets(v, s, DEVICES)
+        out = p if out is None else out.unionByName(p)
+    return out.select("sig", "sample_id", "symbol", r6("similarity"))
+
+
+@query("m_alerts_failed")
+def m_alerts_failed(spark, d):
+    """Alerts of the trace with failed devices, beside those of the whole one."""
+    ids, out = spark.range(P.HOURS).withColumnRenamed("id", "sample_id"), None
+    for name, v in (("failed", failed_vectors(spark, d)), ("whole", S.to_vectors(P.planted(spark, d)))):
+        t = C.timeline(ids, C.score_all(v, sigs(), DEVICES, _BUF, chunk=200), "end", _BUF, [s.name for s in sigs()])
+        a = C.alerts(t, _ALERT).withColumn("trace", F.lit(name))
+        out = a if out is None else out.unionByName(a)
+    return out
+
+
+_BUF, _ALERT = 50, 0.8
 _REGEX = {"short": "I*B{1,10}I", "lopsided": "PP*"}
 _MATCHES = f"""{_NEAR}, pre AS (SELECT sig, sample_id, symbol, sum(similarity) OVER (PARTITION BY sig ORDER BY sample_id) AS c, similarity FROM near),
     txt AS (SELECT sig, string_agg(symbol, '' ORDER BY sample_id) AS t FROM near GROUP BY sig),
@@ -691,9 +776,6 @@ def m_rolling(spark, d):
     return C.rolling(ends(spark, d), 5, chunk=100).select("sig", "sample_id", r6("avg"))
 
 
-_ALERT = 0.8
-
-
 @query(
     "m_alerts",
     f"""{_TIMELINE}, hot AS (SELECT *, lag(sample_id) OVER w AS p FROM tl WHERE score > {_ALERT} WINDOW w AS (PARTITION BY sig ORDER BY sample_id)),
@@ -704,6 +786,20 @@ def m_alerts(spark, d):
     return C.alerts(ends(spark, d), _ALERT)
 
 
+@query(
+    "m_reactions",
+    f"""{_TIMELINE}, hot AS (SELECT *, lag(sample_id) OVER w AS p FROM tl WHERE score > {_ALERT} WINDOW w AS (PARTITION BY sig ORDER BY sample_id)),
+    isl AS (SELECT *, sum(CASE WHEN p IS NULL OR sample_id - p > 1 THEN 1 ELSE 0 END) OVER (PARTITION BY sig ORDER BY sample_id) AS no FROM hot),
+    al AS (SELECT sig, min(sample_id) AS opened, max(sample_id) AS closed, max(score) AS peak FROM isl GROUP BY sig, no)
+    SELECT sig, opened AS at, 'open' AS event, CAST(NULL AS DOUBLE) AS peak FROM al UNION ALL SELECT sig, closed + 1, 'close', peak FROM al""",
+)
+def m_reactions(spark, d):
+    """What the reaction hook is told: openings and closings of alerts."""
+    from patternlens.operators.reports import alert_events
+
+    return alert_events(C.alerts(ends(spark, d), _ALERT))
+
+
 _TRUTH = f"{_TIMELINE}, tt AS (SELECT sig, sample_id, score, score > {_ALERT} AS pred, sample_id % 24 < 12 AND (sample_id // 24) % 5 = 2 AS truth FROM tl WHERE sig = 'lopsided'), cf AS (SELECT CAST(sum(CASE WHEN pred AND truth THEN 1 ELSE 0 END) AS BIGINT) AS tp, CAST(sum(CASE WHEN pred AND NOT truth THEN 1 ELSE 0 END) AS BIGINT) AS fp, CAST(sum(CASE WHEN NOT pred AND truth THEN 1 ELSE 0 END) AS BIGINT) AS fn, CAST(sum(CASE WHEN NOT pred AND NOT truth THEN 1 ELSE 0 END) AS BIGINT) AS tn FROM tt)"
 
 
@@ -759,6 +855,40 @@ def m_compare(spark, d):
     return compare_states(ca, ST.state_share(a), cb, ST.state_share(b)).select("state_a", "state_b", r6("d_share"))
 
 
+_CF = f"""WITH {X.planted('baseline', 'ta')}, {X.planted('misrouted', 'tb', head=False)}, {X.points('ta', 'pa')}, {X.points('tb', 'pb')}, {X.states('pa', 'sa')}, {X.states('pb', 'sb', head=False)},
+    ca AS (SELECT state, device, avg(util) AS c FROM sa JOIN ta USING (sample_id) GROUP BY 1, 2), cb AS (SELECT state, device, avg(util) AS c FROM sb JOIN tb USING (sample_id) GROUP BY 1, 2),
+    dist AS (SELECT ca.state AS state_a, cb.state AS state_b, round(avg(abs(ca.c - cb.c)), 9) AS distance FROM ca JOIN cb USING (device) GROUP BY 1, 2),
+    near AS (SELECT state_a, state_b, distance FROM (SELECT *, row_number() OVER (PARTITION BY state_a ORDER BY distance, state_b) AS rn FROM dist) WHERE rn = 1),
+    la AS (SELECT state, lead(state) OVER (ORDER BY sample_id) AS nx FROM sa), lb AS (SELECT state, lead(state) OVER (ORDER BY sample_id) AS nx FROM sb),
+    ya AS (SELECT state, avg(CASE WHEN nx = state THEN 1.0 ELSE 0.0 END) AS s FROM la WHERE nx IS NOT NULL GROUP BY 1), yb AS (SELECT state, avg(CASE WHEN nx = state THEN 1.0 ELSE 0.0 END) AS s FROM lb WHERE nx IS NOT NULL GROUP BY 1),
+    ka AS (SELECT state, max(c) FILTER (WHERE device >= 2) - min(c) FILTER (WHERE device >= 2) AS k FROM ca GROUP BY 1), kb AS (SELECT state, max(c) FILTER (WHERE device >= 2) - min(c) FILTER (WHERE device >= 2) AS k FROM cb GROUP BY 1),
+    ha AS (SELECT state, count(*) / 720.0 AS p FROM sa GROUP BY 1), hb AS (SELECT state, count(*) / 720.0 AS p FROM sb GROUP BY 1)
+    SELECT state_a, state_b, round(distance, 6) AS distance, round(hb.p - ha.p, 6) AS d_share, round(coalesce(yb.s, 0) - coalesce(ya.s, 0), 6) AS d_stability, round(kb.k - ka.k, 6) AS d_skew_spine
+    FROM near JOIN ha ON ha.state = state_a JOIN hb ON hb.state = state_b JOIN ka ON ka.state = state_a JOIN kb ON kb.state = state_b LEFT JOIN ya ON ya.state = state_a LEFT JOIN yb ON yb.state = state_b"""
+
+
+def state_summary(seq: DataFrame, trace: DataFrame):
+    """A profile of given states, without a fit."""
+    from patternlens.operators.reports import Profile, State
+
+    share = {r["state"]: r["pct"] for r in ST.state_share(seq).collect()}
+    stay = {r["state"]: r["stability"] for r in ST.state_stability(seq).collect()}
+    cells = ST.state_centroids(seq, trace).collect()
+    states = [State(s, p, stay.get(s) or 0.0, {r["device"]: r["centroid"] for r in cells if r["state"] == s}, {}) for s, p in sorted(share.items())]
+    return Profile(states, [], 0.0, 0, [])
+
+
+@query("m_compare_profiles", _CF)
+def m_compare_profiles(spark, d):
+    """Shares, stability and skew of the spines, baseline against misrouted."""
+    from patternlens.operators.reports import compare_profiles
+
+    a, b = (state_summary(planted_states(spark, d, n), P.planted(spark, d, n)) for n in ("baseline", "misrouted"))
+    rows = compare_profiles(a, b, {0: "leaf", 1: "leaf", 2: "spine", 3: "spine"})
+    names = ("distance", "d_share", "d_stability", "d_skew_spine")
+    return inline(spark, [(r["state_a"], r["state_b"], *(round(float(r[c]), 6) for c in names)) for r in rows], "state_a int, state_b int, " + ", ".join(f"{c} double" for c in names))
+
+
 @query("m_cross_traffic", f"WITH {X.planted('noisy', apps='app_id <> ' + chr(39) + 'view' + chr(39))} SELECT sample_id, device, round(util, 6) AS util FROM tr")
 def m_cross_traffic(spark, d):
     rows = S.select_apps(P.events_rows(spark, d), exclude=["view"])
@@ -772,13 +902,20 @@ def m_cross_traffic(spark, d):
 def m_profile(spark, d):
     from patternlens.operators.reports import build_profile
 
-    p = build_profile(P.planted(spark, d), k=3, support=[2, 3, 4])
-    return p.as_rows(spark)
+    return build_profile(P.planted(spark, d)).as_rows(spark)
 
 
 @query("m_render")
 def m_render(spark, d):
-    from patternlens.operators.reports import build_profile, render_profile
+    from patternlens.operators.reports import build_profile, render_points, render_profile
 
-    text = render_profile(build_profile(P.planted(spark, d), k=3, support=[2, 3]), list(P.DEVICES_4))
+    profile = build_profile(P.planted(spark, d))
+    text = render_profile(profile, list(P.DEVICES_4)) + "\n" + render_points(profile)
     return inline(spark, [(i, line) for i, line in enumerate(text.splitlines())], "line int, text string")
+
+
+@query("m_drawing")
+def m_drawing(spark, d):
+    from patternlens.operators.reports import build_profile, profile_svg
+
+    return inline(spark, [(profile_svg(build_profile(P.planted(spark, d))),)], "svg string")

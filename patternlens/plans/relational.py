@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
@@ -214,10 +212,10 @@ def op_feed(spark, d):
 
 @query("op_formats", "SELECT 'csv' AS format, count(*) AS n FROM nation UNION ALL SELECT 'json', count(*) FROM nation UNION ALL SELECT 'orc', count(*) FROM nation")
 def op_formats(spark, d):
-    from patternlens.sources.tables import shared_dir
+    from patternlens.sources.tables import scratch
 
     n, out = table(spark, d, "nation"), None
-    base = f"{shared_dir(spark)}/formats-{next(tempfile._get_candidate_names())}"
+    base = scratch(spark, "formats")
     for f in ("csv", "json", "orc"):
         n.write.format(f).save(f"{base}/{f}")
         p = spark.read.format(f).schema(n.schema).load(f"{base}/{f}").agg(F.count("*").alias("n")).select(F.lit(f).alias("format"), "n")
@@ -262,11 +260,11 @@ def op_match_cover(spark, d):
 def st_windowed_bytes(spark, d):
     """Tumbling windows of the stream, as far as the watermark has closed them."""
     from patternlens.functions.columns import ORIGIN_2024
-    from patternlens.sources.tables import shared_dir
+    from patternlens.sources.tables import scratch
     from patternlens.streaming.scorer import windowed_bytes
 
     schema = table(spark, d, "events").schema
-    base = f"{shared_dir(spark)}/stream-{next(tempfile._get_candidate_names())}"
+    base = scratch(spark, "stream")
     table(spark, d, "events").repartitionByRange(4, "event_id").sortWithinPartitions("event_id").write.parquet(f"{base}/in")
     s = spark.readStream.schema(schema).parquet(f"{base}/in")
     w = windowed_bytes(s, F.col("user_id") % 4, F.col("value"), origin=ORIGIN_2024)
@@ -280,10 +278,10 @@ def st_windowed_bytes(spark, d):
 def st_scores(spark, d):
     """The stateful scorer over a stream of symbols in several files."""
     from patternlens.plans.methods import sigs
-    from patternlens.sources.tables import shared_dir
+    from patternlens.sources.tables import scratch
     from patternlens.streaming.scorer import score_stream
 
-    base = f"{shared_dir(spark)}/stream-{next(tempfile._get_candidate_names())}"
+    base = scratch(spark, "stream")
     sym = symbols(spark, d).where("sig = 'lopsided'").select(F.lit("t").alias("trace_id"), "sig", "sample_id", "symbol", "similarity")
     sym.repartitionByRange(5, "sample_id").write.parquet(f"{base}/in")
     s = spark.readStream.schema(sym.schema).parquet(f"{base}/in")

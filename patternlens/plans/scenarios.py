@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from patternlens.functions.columns import DAY, HOUR, ORIGIN_1995, ORIGIN_2024, sample_index
 from patternlens.operators import sampling as S
-from patternlens.sources.tables import table
+from patternlens.sources.tables import stored, table
 
 DEVICES_4 = ("l1", "l2", "s1", "s2")
 HOURS = 720
@@ -44,7 +44,7 @@ def planted(spark: SparkSession, sf_dir: str, scenario: str = "mixed", capacity:
     """(sample_id, device, bytes, util) over the whole month, all four devices; hours: length of a sample."""
     rows = S.select_apps(events_rows(spark, sf_dir), apps)
     rows = rows.withColumn("bytes", (F.col("bytes") * gain(scenario)).cast("decimal(22,4)")).withColumn("sample_id", F.floor(F.col("sample_id") / hours))
-    sums = rows.groupBy("sample_id", "device").agg(F.sum("bytes").cast("decimal(24,4)").alias("bytes"))
+    sums = stored(rows.groupBy("sample_id", "device").agg(F.sum("bytes").cast("decimal(24,4)").alias("bytes")), "planted")
     devices = spark.range(4).select(F.col("id").cast("int").alias("device"))
     return S.utilization(S.sample_grid((0, HOURS // hours - 1), devices, sums), capacity)
 
@@ -74,8 +74,8 @@ def rack_groups(spark: SparkSession, sf_dir: str, racks: int = 48) -> DataFrame:
 
 
 def dense(rows: DataFrame) -> DataFrame:
-    """Bytes of every sample between the first and last with traffic and every device of rows."""
-    sums = S.per_sample(rows)
+    """Bytes of every sample between the first and last with traffic and every device of rows. The sums are written once, as their ends, devices and capacity are all read from them."""
+    sums = stored(S.per_sample(rows), "dense")
     ends = sums.agg(F.min("sample_id"), F.max("sample_id")).first()
     return S.sample_grid((ends[0] or 0, ends[1] if ends[1] is not None else -1), sums.select("device"), sums)
 

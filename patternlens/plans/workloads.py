@@ -6,7 +6,7 @@ import time
 from functools import reduce
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from patternlens.operators import sampling as S
@@ -14,11 +14,11 @@ from patternlens.operators import scoring as C
 from patternlens.operators import signatures as G
 from patternlens.operators import states as ST
 from patternlens.operators import subsequences as Q
-from patternlens.operators.reports import build_profile, render_strip
+from patternlens.operators.reports import build_profile, compare_profiles, render_strip
 from patternlens.plans import fragments as X
 from patternlens.plans import scenarios as P
 from patternlens.plans.methods import DEVICES, QUERIES, SQL, inline, planted_states, query, r6, two_devices
-from patternlens.sources.tables import table
+from patternlens.sources.tables import stored, table
 
 __all__ = ["QUERIES", "SQL"]
 MINUTE = 60_000_000
@@ -39,9 +39,125 @@ _LEAD = ", nx AS (SELECT state AS from_state, lead(state) OVER (ORDER BY sample_
 # --- synchronized on-off traffic, its misrouted and noisy variants ---------------------------------------------------------------------
 
 
-@query("w1_profile_states")
-def w1_profile_states(spark, d):
-    return build_profile(P.planted(spark, d, "baseline"), k=3, support=[2, 3]).as_rows(spark)
+# --- profiles: projection, mixture, elbow, states, tuned support, subsequences, for each workload --------------------------------------
+
+
+def job(spark: SparkSession, d: str, app: str, on: str, devices: int = 4, factor: str = "1") -> DataFrame:
+    """The trace of one application that has traffic only while `on` holds."""
+    rows = S.select_apps(P.events_rows(spark, d, devices), [app]).where(on)
+    rows = rows.withColumn("bytes", (F.col("bytes") * F.expr(factor)).cast("decimal(22,4)"))
+    sums = stored(rows.groupBy("sample_id", "device").agg(F.sum("bytes").cast("decimal(24,4)").alias("bytes")), "job")
+    names = spark.range(devices).select(F.col("id").cast("int").alias("device"))
+    return S.utilization(S.sample_grid((0, P.HOURS - 1), names, sums))
+
+
+JOBS = {
+    "w1": lambda spark, d: P.planted(spark, d, "baseline"),
+    "w2": lambda spark, d: P.planted(spark, d, "misrouted"),
+    "w3": lambda spark, d: P.planted(spark, d, "noisy"),
+    "w3_cross": lambda spark, d: cross_traffic(spark, d),
+    "w4": lambda spark, d: job(spark, d, "purchase", "sample_id % 60 < 2", factor="CASE WHEN device = 2 + sample_id DIV 60 % 2 THEN 2 ELSE 1 END"),
+    "w5": lambda spark, d: job(spark, d, "signup", "sample_id % 72 < 2"),
+    "w6": lambda spark, d: job(spark, d, "error", "sample_id % 24 < 12"),
+    "w7": lambda spark, d: job(spark, d, "click", "sample_id % 24 < 16", 6, "CASE WHEN device = 0 THEN 3 ELSE 1 END"),
+    "w9": lambda spark, d: racks(spark, d),
+    "w10": lambda spark, d: nations(spark, d),
+    "w11": lambda spark, d: batch_racks(spark, d).withColumn("util", F.col("u")),
+}
+
+
+def cross_traffic(spark: SparkSession, d: str) -> DataFrame:
+    """Everything but the application under study, while a neighbour is noisy."""
+    rows = S.select_apps(P.events_rows(spark, d), exclude=["view"])
+    rows = rows.withColumn("bytes", (F.col("bytes") * P.gain("noisy")).cast("decimal(22,4)"))
+    sums = stored(rows.groupBy("sample_id", "device").agg(F.sum("bytes").cast("decimal(24,4)").alias("bytes")), "cross")
+    return S.utilization(S.sample_grid((0, P.HOURS - 1), spark.range(4).select(F.col("id").cast("int").alias("device")), sums))
+
+
+def _profile(name: str):
+    def f(spark, d):
+        return build_profile(JOBS[name](spark, d), k="falling").as_rows(spark)
+
+    return f
+
+
+for _name in JOBS:
+    query(f"{_name}_profile")(_profile(_name))
+
+
+_JOB = f"""WITH {X.events()}, b AS (SELECT DISTINCT sample_id FROM ev WHERE app_id = 'signup' AND sample_id % 72 < 2), seq AS (SELECT i AS sample_id, CASE WHEN sample_id IS NULL THEN 0 ELSE 1 END AS state FROM range(0, 720) r(i) LEFT JOIN b ON i = sample_id)"""
+
+
+@query("w5_states", f"{_JOB}{_LEAD}, s AS ({_PCT}), t AS (SELECT from_state AS state, round(avg(CASE WHEN to_state = from_state THEN 1.0 ELSE 0.0 END), 6) AS stability FROM nx WHERE to_state IS NOT NULL GROUP BY 1) SELECT CAST(state AS INT) AS state, pct, stability FROM s JOIN t USING (state)")
+def w5_states(spark, d):
+    """The fitted states of a lightly loaded job: idle, and busy whenever there is traffic."""
+    profile = build_profile(JOBS["w5"](spark, d), k="falling", support=2)
+    return inline(spark, [(s.state, round(s.pct, 6), round(s.stability, 6)) for s in profile.states], "state int, pct double, stability double")
+
+
+@query("w2_profiles_compared")
+def w2_profiles_compared(spark, d):
+    """The fitted baseline against the fitted misrouted profile: share, stability and skew of each role."""
+    a, b = (build_profile(JOBS[n](spark, d), k="falling") for n in ("w1", "w2"))
+    rows = compare_profiles(a, b, {0: "leaf", 1: "leaf", 2: "spine", 3: "spine"})
+    names = ("distance", "d_share", "d_stability", "d_skew_leaf", "d_skew_spine")
+    return inline(spark, [(r["state_a"], r["state_b"], *(float(r[c]) for c in names)) for r in rows], "state_a int, state_b int, " + ", ".join(f"{c} double" for c in names))
+
+
+def clusters(spark: SparkSession, d: str) -> dict[str, DataFrame]:
+    """Three 48-rack traces, one a return flag."""
+    rows = stored(P.lineitem_rows(spark, d), "lineitem")
+    return {name: S.utilization(P.dense(rows.where(F.col("app_id") == flag))) for name, flag in (("frontend", "N"), ("database", "R"), ("batch", "A"))}
+
+
+def cluster_states(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """(trace_id, sample_id, state) and (trace_id, sample_id, device, util) of the three: each projected by itself, all fitted in one job, each with the K of its elbow."""
+    traces = {n: stored(t.select("sample_id", "device", "util"), "trace") for n, t in clusters(spark, d).items()}
+    points = {n: stored(ST.reduced(S.to_vectors(t))[0], "points") for n, t in traces.items()}
+    tagged = lambda by: reduce(DataFrame.unionByName, [f.withColumn("trace_id", F.lit(n)) for n, f in by.items()])
+    models = ST.fit_many(tagged(points))
+    chosen = {n: by[ST.pick_k({k: m.bic for k, m in by.items()}, "falling")] for n, by in models.items()}
+    seq = tagged({n: ST.assign_states(points[n], m).select("sample_id", "state") for n, m in chosen.items()})
+    return stored(seq, "states"), tagged(traces)
+
+
+@query("w9_clusters_top3")
+def w9_clusters_top3(spark, d):
+    """Subsequences of the three clusters, mined at the support that covers most of each."""
+    seq, _ = cluster_states(spark, d)
+    seq = seq.withColumn("state", F.col("state").cast("string"))
+    found = stored(Q.extract_subsequences(seq, range(2, 11)).drop("spans"), "mined")
+    best = found.groupBy("trace_id").agg(F.max_by("support", F.struct(F.round("total_coverage", 9), "support")).alias("support"))
+    return Q.top_subsequences(found.join(F.broadcast(best), ["trace_id", "support"]), 3, keys=["trace_id"]).select("trace_id", "rk", "support", "key", "freq", r6("coverage"), r6("total_coverage"))
+
+
+@query("w9_clusters_states")
+def w9_clusters_states(spark, d):
+    """Share of time of each state of the three clusters, and what the racks of each region do in it."""
+    seq, traces = cluster_states(spark, d)
+    joined = traces.join(seq, ["trace_id", "sample_id"]).join(F.broadcast(P.rack_groups(spark, d)), "device")
+    share = seq.groupBy("trace_id", "state").agg(F.count("*").alias("n"))
+    share = share.withColumn("pct", F.col("n") / F.sum("n").over(Window.partitionBy("trace_id"))).drop("n")
+    return joined.groupBy("trace_id", "state", "grp").agg(F.avg("util").alias("util")).join(F.broadcast(share), ["trace_id", "state"])
+
+
+@query("w15_from_profile")
+def w15_from_profile(spark, d):
+    """The baseline's profile becomes a signature (its states, and the first of its subsequences of two runs and more), scored over each scenario."""
+    profile = build_profile(JOBS["w1"](spark, d), k="falling", top=20)
+    key = next((k for k, _, _ in profile.subsequences if 2 <= len(k.split()) <= 4), None)
+    if key is None:
+        return inline(spark, [], "scenario string, matches bigint, best double, covered bigint")
+    sig = G.signature_from_profile("learned", {s.state: s.centroid for s in profile.states}, key)
+    out = None
+    for n in SCENARIOS:
+        m = stored(C.score_all(S.to_vectors(P.planted(spark, d, n)), [sig], DEVICES, 400), "matches")
+        row = m.agg(F.count("*").alias("matches"), F.max("score").alias("best")).crossJoin(C.covered(m).agg(F.count("*").alias("covered"))).withColumn("scenario", F.lit(n))
+        out = row if out is None else out.unionByName(row)
+    return out.select("scenario", "matches", "best", "covered")
+
+
+# --- what a profile of three fixed states says ------------------------------------------------------------------------------------------
 
 
 @query("w1_share", f"{_seq('baseline')} {_PCT}")
@@ -186,10 +302,9 @@ def w9_group_means(spark, d):
 
 @query("w9_states")
 def w9_states(spark, d):
-    v = S.to_vectors(racks(spark, d))
-    p = ST.project(v, ST.fit_pca(v, 2)).select("sample_id", "pt").persist()
-    m = ST.fit_mixtures(p, [4])[4]
-    return ST.state_share(ST.assign_states(p, m))
+    p = stored(ST.reduced(S.to_vectors(racks(spark, d)))[0], "points")
+    models = ST.fit_mixtures(p)
+    return ST.state_share(ST.assign_states(p, models[ST.pick_k({k: m.bic for k, m in models.items()})]))
 
 
 @query("w9_strip")
@@ -217,9 +332,14 @@ def w10_stability(spark, d):
     return ST.state_stability(level_states(nations(spark, d))).select("state", r6("stability"))
 
 
+def batch_racks(spark: SparkSession, d: str) -> DataFrame:
+    """Racks that work every other week."""
+    return racks(spark, d).withColumn("u", F.col("util") * F.when(F.floor(F.col("sample_id") / 7) % 2 == 0, 1.0).otherwise(0.1))
+
+
 @query("w11_flat_vs_states", f"{_LI}, g AS (SELECT sample_id, device, util * CASE WHEN (sample_id // 7) % 2 = 0 THEN 1.0 ELSE 0.1 END AS u FROM dn), a AS (SELECT 'day' AS scale, sample_id AS bin, avg(u) AS m FROM g GROUP BY 2 UNION ALL SELECT 'month', sample_id // 28, avg(u) FROM g GROUP BY 2) SELECT scale, round(stddev_pop(m) / avg(m), 5) AS variation FROM a GROUP BY scale")
 def w11_flat_vs_states(spark, d):
-    g = racks(spark, d).withColumn("u", F.col("util") * F.when(F.floor(F.col("sample_id") / 7) % 2 == 0, 1.0).otherwise(0.1))
+    g = batch_racks(spark, d)
     parts = [g.groupBy(F.col("sample_id").alias("bin")).agg(F.avg("u").alias("m")).withColumn("scale", F.lit("day")), g.groupBy(F.floor(F.col("sample_id") / 28).alias("bin")).agg(F.avg("u").alias("m")).withColumn("scale", F.lit("month"))]
     return reduce(DataFrame.unionByName, parts).groupBy("scale").agg(F.round(F.stddev_pop("m") / F.avg("m"), 5).alias("variation"))
 
@@ -241,7 +361,7 @@ def judged(spark: SparkSession, d: str) -> DataFrame:
     lag = G.stragglers_calibrated(0, DEVICES, busy, busy)
     out = None
     for s in SCENARIOS:
-        v = S.to_vectors(P.planted(spark, d, s, cap)).withColumn("scenario", F.lit(s)).persist()
+        v = stored(S.to_vectors(P.planted(spark, d, s, cap)), "vectors")
         ids = v.select("sample_id")
         t1 = C.timeline(ids, C.score_all(v, [side], DEVICES, 1), "end", 1, ["imbalance"])
         t2 = C.timeline(ids, C.score_all(v, [lag], DEVICES, 24), "cover", 24, ["stragglers"])
@@ -270,7 +390,7 @@ def w12_scores(spark, d):
 
 @query("w12_confusion")
 def w12_confusion(spark, d):
-    s = judged(spark, d).persist()
+    s = stored(judged(spark, d), "judged")
     cut = F.create_map(*[F.lit(x) for kv in thresholds(s).items() for x in kv])
     late = s.where(F.col("sample_id") >= HALF).withColumn("pred", F.col("score") > cut[F.col("sig")])
     return C.confusion("pred", "truth", late, ["sig"])
@@ -283,7 +403,7 @@ def w12_metrics(spark, d):
 
 @query("w12_scenarios")
 def w12_scenarios(spark, d):
-    s = judged(spark, d).persist()
+    s = stored(judged(spark, d), "judged")
     cuts = thresholds(s)
     truth = inline(spark, [(sc, sig, (sc, sig) in (("noisy", "stragglers"), ("misrouted", "imbalance"))) for sc in SCENARIOS for sig in ("imbalance", "stragglers")], "scenario string, sig string, present boolean")
     scaled = s.withColumn("score", F.col("score") - F.create_map(*[F.lit(x) for kv in cuts.items() for x in kv])[F.col("sig")])
@@ -305,21 +425,25 @@ def w12_corr(spark, d):
 
 @query("w13_filters")
 def w13_filters(spark, d):
-    """Cost of tagging with more rules: seconds by number of rules."""
+    """Cost of tagging with more filters: seconds by number of predicates over user and amount that every row is tried against in turn, and by number of rows of a table of equality rules."""
     e = table(spark, d, "events")
     out = []
     for n in (0, 128, 256, 512, 1024):
+        predicates = {f"f{i}": (F.col("user_id") % 1024 == i) & (F.col("value") >= i % 7) for i in range(n)}
         rules = inline(spark, [(int(i), f"f{i}") for i in range(n)] or [(-1, "none")], "value bigint, app_id string")
-        t = time.perf_counter()
-        S.tag_by_table(e.drop("value"), "user_id", rules).groupBy("app_id").count().agg(F.sum("count")).collect()
-        out.append((n, time.perf_counter() - t))
-    return inline(spark, out, "rules int, seconds double")
+        took = []
+        for tagged in (S.tag_traffic(e, predicates), S.tag_by_table(e.drop("value"), "user_id", rules)):
+            t = time.perf_counter()
+            tagged.groupBy("app_id").count().agg(F.sum("count")).collect()
+            took.append(time.perf_counter() - t)
+        out.append((n, *took))
+    return inline(spark, out, "rules int, seconds double, table_seconds double")
 
 
 @query("w14_signatures")
 def w14_signatures(spark, d):
     """Cost of scoring with more signatures on the 48-rack trace: seconds by number of signatures."""
-    v = S.to_vectors(racks(spark, d)).persist()
+    v = stored(S.to_vectors(racks(spark, d)), "vectors")
     samples = v.count()
     devices = list(range(48))
     out = []
@@ -357,8 +481,9 @@ def w15_catalog(spark, d):
 def w16_waypoints(spark, d):
     out = None
     for app in ("view", "click", "purchase"):
-        p = two_devices(P.planted(spark, d, "baseline", apps=[app]))
-        w = ST.waypoints(p).withColumn("app_id", F.lit(app))
+        t = P.planted(spark, d, "baseline", apps=[app])
+        p = ST.reduced(stored(S.to_vectors(t), "vectors"))[0].select("sample_id", F.col("pt")[0].alias("x"), F.col("pt")[1].alias("y"))
+        w = ST.waypoint_values(p, t).withColumn("app_id", F.lit(app))
         out = w if out is None else out.unionByName(w)
     return out
 
@@ -370,14 +495,9 @@ def w16_shape(spark, d):
 
 @query("w17_bic")
 def w17_bic(spark, d):
-    out = None
     traces = {"planted": S.to_vectors(P.planted(spark, d)), "racks": S.to_vectors(racks(spark, d)), "nations": S.to_vectors(nations(spark, d)), "embeddings": table(spark, d, "embeddings").select(F.col("vec_id").alias("sample_id"), F.col("embedding").cast("array<double>").alias("vec"))}
-    rows = []
-    for name, v in traces.items():
-        p = ST.project(v, ST.fit_pca(v, 2)).select("sample_id", "pt")
-        rows += [(name, k, m.bic) for k, m in ST.fit_mixtures(p).items()]
-    out = inline(spark, rows, "trace string, k int, bic double")
-    return out
+    points = [ST.reduced(stored(v.select("sample_id", "vec"), "vectors"))[0].withColumn("trace_id", F.lit(n)) for n, v in traces.items()]
+    return ST.bic_curve(ST.fit_many(stored(reduce(DataFrame.unionByName, points), "points")), spark)
 
 
 @query("w17_elbow")
@@ -425,14 +545,12 @@ for _name, (_trace, _support, _sql) in _GOLD.items():
 @query("w20_ablation_reduction")
 def w20_ablation_reduction(spark, d):
     """Purity of the planted states by projection, by a subset of devices, and without reduction."""
-    t = P.planted(spark, d)
-    v = S.to_vectors(t).persist()
+    v = stored(S.to_vectors(P.planted(spark, d)), "vectors")
     h = F.col("sample_id")
     truth = F.when(h % 24 >= 12, "off").when(h % 120 >= 96, "straggler").when(F.floor(h / 24) % 5 == 2, "imbalance").otherwise("busy")
-    keep = [r["device"] for r in ST.subset_features(t, 2).collect()]
-    forms = {"pca": ST.project(v, ST.fit_pca(v, 2)).select("sample_id", "pt"), "subset": v.select("sample_id", F.array(*[F.col("vec")[k] for k in keep]).alias("pt")), "none": v.select("sample_id", F.col("vec").alias("pt"))}
     rows = []
-    for name, p in forms.items():
+    for name in ("pca", "subset", "none"):
+        p = stored(ST.reduced(v, name)[0], "points")
         m = ST.fit_mixtures(p, [3])[3]
         rows.append((name, C.purity(ST.assign_states(p, m).withColumn("truth", truth), "state", "truth").first()[0]))
     return inline(spark, rows, "form string, purity double")

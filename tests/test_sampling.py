@@ -49,7 +49,8 @@ def test_unpack_gives_back_what_pack_took(spark):
 
 
 def test_tags_sum_to_totals(spark):
-    assert S.check_totals(P.events_rows(spark, SMALL)).count() == 0
+    rows = P.events_rows(spark, SMALL)
+    assert S.check_totals(rows, rows).count() == 0 and S.check_totals(rows.where("app_id <> 'error'"), rows).count() > 0
 
 
 def test_shares_of_apps_add_up(spark):
