@@ -286,10 +286,24 @@ def start_by_quantiles(x: np.ndarray, k: int, floor: float = VAR_FLOOR) -> Mixtu
     return Mixture(np.array([len(q) / len(x) for q in parts]), np.stack([q.mean(axis=0) if len(q) else x.mean(axis=0) for q in parts]), np.stack([np.maximum(q.var(axis=0) if len(q) else x.var(axis=0), floor) for q in parts]), n=len(x))
 
 
+def start_by_distance(x: np.ndarray, k: int, floor: float = VAR_FLOOR) -> Mixture:
+    """Groups around k points: the one nearest to the median, then again and again the one farthest from those chosen. So small groups far from all others begin as groups."""
+    near = ((x - np.median(x, axis=0)) ** 2).sum(axis=1)
+    least, group = None, np.zeros(len(x), int)
+    for c in range(k):
+        d = ((x - x[near.argmin() if c == 0 else least.argmax()]) ** 2).sum(axis=1)
+        if c:
+            group[d < least] = c
+        least = d if c == 0 else np.minimum(least, d)
+    parts = [x[group == c] if (group == c).any() else x for c in range(k)]
+    w = np.array([max(1, (group == c).sum()) for c in range(k)], float)
+    return Mixture(w / w.sum(), np.stack([q.mean(axis=0) for q in parts]), np.stack([np.maximum(q.var(axis=0), floor) for q in parts]), n=len(x))
+
+
 def fit_local(x: np.ndarray, k: int, max_iter: int = 200, tol: float = 1e-4, floor: float = VAR_FLOOR, restarts: int = 3, seed: int = 3) -> Mixture:
-    """The best of a start by quantiles and some by random points."""
+    """The best of a start by quantiles, one by distance and some by random points."""
     rng = np.random.default_rng(seed)
-    starts = [start_by_quantiles(x, k, floor)]
+    starts = [start_by_quantiles(x, k, floor), start_by_distance(x, k, floor)]
     for _ in range(restarts):
         starts.append(Mixture(np.full(k, 1 / k), x[rng.choice(len(x), k, replace=len(x) < k)], np.tile(np.maximum(x.var(axis=0) / k, floor), (k, 1)), n=len(x)))
     best = None

@@ -288,3 +288,116 @@ def st_scores(spark, d):
     q = score_stream(s, sigs(), 50, hold=720).writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").outputMode("append").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.read.schema("trace_id string, sig string, begin_id bigint, end_id bigint, score double").parquet(f"{base}/out").select("begin_id", "end_id")
+
+
+def _streamed(spark, d, make, schema: str):
+    """The rows of a stream over the events, in files by event_id, once all is read."""
+    from patternlens.sources.tables import scratch
+
+    e, base = table(spark, d, "events"), scratch(spark, "stream")
+    e.repartitionByRange(4, "event_id").sortWithinPartitions("event_id").write.parquet(f"{base}/in")
+    q = make(spark.readStream.schema(e.schema).parquet(f"{base}/in")).writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.read.schema(schema).parquet(f"{base}/out")
+
+
+_CLOSED = "(SELECT date_trunc('hour', max(ts) - INTERVAL 6 HOUR) FROM events)"
+
+
+@query("st_sliding_bytes", f"SELECT w AS sample_id, device, CAST(sum(bytes) AS DECIMAL(20,2)) AS bytes FROM (SELECT unnest([h - 1, h]) AS w, device, bytes FROM (SELECT CAST((epoch_us(ts) - 1704067200000000) // 3600000000 AS BIGINT) AS h, CAST(user_id % 4 AS INT) AS device, CAST(value AS DECIMAL(18,2)) AS bytes FROM events)) WHERE w < (epoch_us({_CLOSED}) - 1704067200000000) // 3600000000 GROUP BY 1, 2")
+def st_sliding_bytes(spark, d):
+    """Windows of two hours that begin every hour, as far as the watermark has closed them."""
+    from patternlens.functions.columns import ORIGIN_2024
+    from patternlens.streaming.scorer import windowed_bytes
+
+    out = _streamed(spark, d, lambda s: windowed_bytes(s, F.col("user_id") % 4, F.col("value"), "2 hours", origin=ORIGIN_2024, slide="1 hour"), "sample_id bigint, device int, bytes decimal(20,2)")
+    limit = table(spark, d, "events").agg(F.floor((micros(F.max("ts")) - ORIGIN_2024 - 6 * 3_600_000_000) / 3_600_000_000).alias("m"))
+    return out.crossJoin(F.broadcast(limit)).where("sample_id < m").drop("m")
+
+
+@query(
+    "st_sessions",
+    f"""WITH h AS (SELECT CAST(user_id % 4 AS INT) AS device, ts, value FROM events WHERE value > 100), l AS (SELECT *, lag(ts) OVER (PARTITION BY device ORDER BY ts) AS p FROM h),
+    n AS (SELECT *, sum(CASE WHEN p IS NULL OR ts >= p + INTERVAL 1 HOUR THEN 1 ELSE 0 END) OVER (PARTITION BY device ORDER BY ts ROWS UNBOUNDED PRECEDING) AS no FROM l),
+    s AS (SELECT device, min(ts) AS opened, max(ts) AS closed, max(value) AS peak, count(*) AS n FROM n GROUP BY device, no)
+    SELECT device, epoch_us(opened) AS opened, epoch_us(closed) AS closed, round(peak, 6) AS peak, n FROM s WHERE closed < (SELECT date_trunc('hour', max(ts) - INTERVAL 6 HOUR) FROM h)""",
+)
+def st_sessions(spark, d):
+    """Alerts as sessions: events above a level that are less than an hour apart, as far as the watermark, which follows these events, has closed them."""
+    from patternlens.streaming.scorer import alert_sessions
+
+    make = lambda s: alert_sessions(s.select((F.col("user_id") % 4).cast("int").alias("device"), F.col("ts").alias("at"), F.col("value").alias("score")), 100.0, keys=["device"])
+    out = _streamed(spark, d, make, "device int, opened timestamp, closed timestamp, peak double, n bigint")
+    limit = table(spark, d, "events").where("value > 100").agg(F.date_trunc("hour", (F.max("ts") - F.expr("INTERVAL 6 HOURS")).cast("timestamp")).alias("m"))
+    out = out.crossJoin(F.broadcast(limit)).where("closed < m").drop("m")
+    return out.select("device", F.unix_micros("opened").alias("opened"), F.unix_micros("closed").alias("closed"), r6("peak"), "n")
+
+
+@query("st_static_join", "SELECT name, count(*) AS n FROM events JOIN (VALUES (0, 'l1'), (1, 'l2'), (2, 's1'), (3, 's2')) t(device, name) ON user_id % 4 = device GROUP BY name")
+def st_static_join(spark, d):
+    """A stream joined to the topology."""
+    t = P.topology_4(spark).select("device", "name")
+    out = _streamed(spark, d, lambda s: s.join(F.broadcast(t), (F.col("user_id") % 4).cast("int") == F.col("device")).select("event_id", "name"), "event_id bigint, name string")
+    return out.groupBy("name").agg(F.count("*").alias("n"))
+
+
+@query("st_stream_join", "SELECT a.event_id, b.event_id AS other FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 30 MINUTE WHERE a.event_type = 'view' AND b.event_type = 'purchase'")
+def st_stream_join(spark, d):
+    """Two streams: each view with its user's purchases in the next half hour."""
+
+    def make(s):
+        s = s.withColumn("ts", F.col("ts").cast("timestamp"))
+        a = s.where("event_type = 'view'").select("event_id", F.col("user_id").alias("u"), F.col("ts").alias("t")).withWatermark("t", "1 hour")
+        b = s.where("event_type = 'purchase'").select(F.col("event_id").alias("other"), "user_id", "ts").withWatermark("ts", "1 hour")
+        return a.join(b, F.expr("u = user_id AND ts > t AND ts <= t + INTERVAL 30 MINUTES")).select("event_id", "other")
+
+    return _streamed(spark, d, make, "event_id bigint, other bigint")
+
+
+@query("st_late_rows", "SELECT count(*) AS late FROM events WHERE event_id < (SELECT (min(event_id) + max(event_id)) // 2 FROM events)")
+def st_late_rows(spark, d):
+    """How many rows came too late: the older half of the events after the newer one, which comes in two parts as a watermark holds for the batch after the next."""
+    from patternlens.functions.columns import ORIGIN_2024
+    from patternlens.sources.tables import scratch
+    from patternlens.streaming.scorer import dropped_rows, windowed_bytes
+
+    e, base = table(spark, d, "events"), scratch(spark, "stream")
+    half = e.agg(F.floor((F.min("event_id") + F.max("event_id")) / 2)).first()[0]
+    new = F.col("event_id") >= half
+    for part in (e.where(new & (F.col("event_id") % 2 == 0)), e.where(new & (F.col("event_id") % 2 == 1)), e.where(~new)):
+        part.coalesce(1).write.mode("append").parquet(f"{base}/in")
+    s = spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
+    w = windowed_bytes(s, F.col("user_id") % 4, F.col("value"), origin=ORIGIN_2024)
+    q = w.writeStream.format("noop").option("checkpointLocation", f"{base}/state").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return inline(spark, [(dropped_rows(q),)], "late bigint")
+
+
+@query("op_sink_partitioned", "SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events WHERE event_type IN ('view', 'click') GROUP BY 1")
+def op_sink_partitioned(spark, d):
+    """Written in a folder a type, and read back from two of them alone."""
+    from patternlens.sources.tables import scratch
+
+    path = scratch(spark, "parts")
+    e = table(spark, d, "events").select("event_id", "value", "event_type")
+    e.repartition("event_type").write.mode("append").partitionBy("event_type").parquet(path)
+    return spark.read.schema(e.schema).parquet(path).where(F.col("event_type").isin("view", "click")).groupBy("event_type").agg(F.count("*").alias("n"), F.round(F.sum("value"), 4).alias("total"))
+
+
+@query("op_sink_feed", "SELECT device, count(*) AS n FROM range(0, 3) t(device), range(0, 24) s(i) GROUP BY device")
+def op_sink_feed(spark, d):
+    """Written by the feed's own writer and read back."""
+    from patternlens.sources.feed import register
+    from patternlens.sources.tables import scratch
+
+    register(spark)
+    path = scratch(spark, "feed")
+    spark.read.format("counter_feed").options(devices=3, samples=24).load().write.format("counter_feed").option("path", f"{path}/dump").mode("append").save()
+    return spark.read.format("counter_feed").option("path", f"{path}/dump").load().groupBy(F.col("device").cast("bigint").alias("device")).agg(F.count("*").alias("n"))
+
+
+@query("op_math", "SELECT event_id, round(ln(1 + value), 6) AS log, round(sqrt(value), 6) AS root, round(pow(value, 1.5), 4) AS power, CAST(floor(value / 10) AS BIGINT) AS ten, round(value - 10 * floor(value / 10), 6) AS rest, CAST(sign(value - 50) AS INT) AS side, round(atan2(value, 50), 6) AS angle FROM events")
+def op_math(spark, d):
+    v = F.col("value")
+    e = table(spark, d, "events")
+    return e.select("event_id", F.round(F.log1p(v), 6).alias("log"), F.round(F.sqrt(v), 6).alias("root"), F.round(F.pow(v, F.lit(1.5)), 4).alias("power"), F.floor(v / 10).alias("ten"), F.round(v - 10 * F.floor(v / 10), 6).alias("rest"), F.signum(v - 50).cast("int").alias("side"), F.round(F.atan2(v, F.lit(50.0)), 6).alias("angle"))

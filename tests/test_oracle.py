@@ -3,9 +3,11 @@
 import pytest
 
 from patternlens import registry
-from tests.conftest import SMALL
+from tests.conftest import MEDIUM, SMALL
 
 SLOW = {"w9_corr"}
+#: Fitted states that are the planted ones if there is enough traffic.
+AT_MEDIUM = {"w5_states"}
 
 
 def cell(v):
@@ -18,7 +20,7 @@ def rows(data):
     return sorted((tuple(cell(x) for x in r) for r in data), key=str)
 
 
-@pytest.mark.parametrize("name", sorted(set(registry.oracle_sql()) - SLOW))
+@pytest.mark.parametrize("name", sorted(set(registry.oracle_sql()) - SLOW - AT_MEDIUM))
 def test_matches_sql(name, spark, duck):
     df = registry.queries()[name](spark, SMALL)
     cols = sorted(df.columns)
@@ -28,6 +30,21 @@ def test_matches_sql(name, spark, duck):
     assert got == rows(want.select(*[f'"{c}"' for c in cols]).fetchall())
 
 
+@pytest.mark.parametrize("name", sorted(AT_MEDIUM))
+def test_matches_sql_at_medium(name, spark):
+    import glob
+    import os
+
+    import duckdb
+
+    con = duckdb.connect()
+    for p in glob.glob(f"{MEDIUM}/*.parquet"):
+        con.sql(f"CREATE VIEW {os.path.basename(p)[:-8]} AS SELECT * FROM '{p}'")
+    df = registry.queries()[name](spark, MEDIUM)
+    cols = sorted(df.columns)
+    assert rows(df.select(*cols).collect()) == rows(con.sql(registry.oracle_sql()[name]).select(*[f'"{c}"' for c in cols]).fetchall())
+
+
 def test_entry(spark):
     import __spark_entry__ as entry
 

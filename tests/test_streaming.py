@@ -1,3 +1,6 @@
+import random
+import time
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -54,6 +57,37 @@ def test_missing_samples_become_wildcards(spark, tmp_path):
     assert [(r["begin_id"], r["end_id"]) for r in spark.read.parquet(f"{tmp_path}/out").collect()] == [(0, 2)]
 
 
+def test_timer_releases_what_waits(spark, tmp_path):
+    sig = G.Signature("s", {"a": {}, "b": {}}, "a b a")
+    df = spark.createDataFrame([("t", "s", i, x, 1.0) for i, x in ((0, "a"), (2, "a"))], "trace_id string, sig string, sample_id bigint, symbol string, similarity double")
+    df.coalesce(1).write.parquet(f"{tmp_path}/in")
+    s = spark.readStream.schema(df.schema).parquet(f"{tmp_path}/in")
+    q = score_stream(s, [sig], 10, hold=5, quiet_ms=500).writeStream.format("memory").queryName("released").option("checkpointLocation", f"{tmp_path}/state").outputMode("append").trigger(processingTime="300 milliseconds").start()
+    try:
+        for _ in range(60):
+            time.sleep(0.5)
+            if spark.table("released").count():
+                break
+    finally:
+        q.stop()
+    assert [(r["begin_id"], r["end_id"], r["score"]) for r in spark.table("released").collect()] == [(0, 2, 1.0)]
+
+
+def test_samples_out_of_order_and_repeated(spark, tmp_path):
+    sym = symbols(spark, SMALL).where("sig = 'short' AND sample_id < 200").select(F.lit("t").alias("trace_id"), "sig", "sample_id", "symbol", "similarity")
+    rows = [tuple(r) for r in sym.collect()]
+    rows += rows[::7]
+    random.Random(3).shuffle(rows)
+    mixed = spark.createDataFrame(rows, sym.schema).withColumn("o", F.monotonically_increasing_id())
+    for i in range(3):  # each file holds any samples, so a sample waits for those before it
+        mixed.where(F.col("o") % 3 == i).drop("o").coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    s = spark.readStream.schema(sym.schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+    run(score_stream(s, sigs(), 30, hold=200), tmp_path)
+    got = sorted((r["begin_id"], r["end_id"], round(r["score"], 6)) for r in spark.read.parquet(f"{tmp_path}/out").collect())
+    want = sorted((r["begin_id"], r["end_id"], round(r["score"], 6)) for r in C.find_matches(sym, sigs(), 30, ["trace_id"]).collect())
+    assert want and len(got) == len(set(got)) and set(got) <= set(want)
+
+
 def test_reactions(spark, tmp_path):
     sym = symbols(spark, SMALL).select(F.lit("t").alias("trace_id"), "sig", "sample_id", "symbol", "similarity")
     s = stream_of(spark, sym, tmp_path, 1, "sample_id")
