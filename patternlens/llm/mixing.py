@@ -7,7 +7,8 @@ hypergeometric draw, so the quotas of a node's children add up exactly to its ow
 permuted copies, disjoint from all other ranges, and its rows are put in a hashed order of their own.
 
 All of it is DataFrame code. Scale: documents are read once for their sizes; the report shuffles a few numbers a copy and no text; per-block rows number 65,536
-and a few a source at most (block_words grows with the input), so they are broadcast under a fixed bound. The hot source is
+and a few a source at most (beyond a billion words blocks grow with the input), so they are broadcast under a fixed bound. A block that a target falls into is itself cut into parts of about least_block_words
+words, by the same rule, and only the part that the rest falls into is looked through document by document. A shard's rows are shuffled in pieces of about PIECE_WORDS words, whatever the blocks' size. The hot source is
 spread over its blocks. The tree's draws cost one step a block copy and level.
 
 Defined cases: null text has size 0 and is never taken; sources go by code point with null last; a source of size 0 has target
@@ -29,8 +30,8 @@ WORDS = "[^\\x20\\x09-\\x0D]+"
 MOST_PASSES = 3
 #: Blocks that a mix is cut into, at most (and one more a source).
 MOST_BLOCKS = 1 << 16
-#: Pieces that a shard's rows are shuffled in, so that no task gathers a shard.
-PIECES = 4
+#: Block copies of a shard, about; and words of the pieces that a shard's rows are shuffled in, so that no task gathers a shard.
+SHARD_COPIES, PIECE_WORDS = 64, 1 << 18
 
 
 def word_count(text: Column) -> Column:
@@ -63,12 +64,14 @@ def _block_of(doc_id: Column, n_blocks: Column, seed: int) -> Column:
 class Mix:
     """The plan of a mix: small tables by source and by block, to be joined to the documents."""
 
-    def __init__(self, docs: DataFrame, seed: int = 7, least_block_words: int = 16_384, passes: int = MOST_PASSES):
+    def __init__(self, docs: DataFrame, seed: int = 7, least_block_words: int = 16_384, passes: int = MOST_PASSES, most_blocks: int = MOST_BLOCKS):
         self.seed, self.passes = seed, passes
         self.sizes = written(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), F.monotonically_increasing_id().alias("row_no")), "mix-sizes")
         self.sources = written(source_targets(self.sizes, passes), "mix-sources")
         total = self.sources.agg(F.sum("source_size")).first()[0] or 0
-        self.block_words = max(least_block_words, total / MOST_BLOCKS)
+        self.block_words = max(least_block_words, total / most_blocks)
+        self.n_parts = math.ceil(self.block_words / least_block_words)
+        self.n_pieces = math.ceil(SHARD_COPIES * self.block_words / PIECE_WORDS)
         s = self.sources.where("source_size > 0")
         s = s.withColumn("n_blocks", F.ceil(F.col("source_size") / F.lit(float(self.block_words))))
         s = s.withColumn("whole", F.least(F.lit(passes), F.floor(F.col("target") / F.col("source_size"))).cast("int"))
@@ -80,40 +83,53 @@ class Mix:
         blocks = blocks.withColumn("extra", F.when(F.col("upto") <= F.col("rest"), F.lit(1)).when(F.col("upto") - F.col("words") < F.col("rest"), F.lit(2)).otherwise(F.lit(0)))
         blocks = blocks.withColumn("need", F.when(F.col("extra") == 2, F.col("rest") - (F.col("upto") - F.col("words"))))
         self.blocks = written(blocks.select("source", "block", "words", "whole", "extra", "need"), "mix-blocks")
-        self.parts = written(self._parts(), "mix-parts")
+        self.parts, self.last = self._cut()
 
     def _placed(self, rows: DataFrame) -> DataFrame:
         s = self.s.select(F.col("source").alias("_s"), "n_blocks", "whole", "rest")
         return rows.join(F.broadcast(s), F.col("source").eqNullSafe(F.col("_s"))).withColumn("block", _block_of(F.col("doc_id"), F.col("n_blocks"), self.seed))
 
-    def _parts(self) -> DataFrame:
-        """Of the block that a target falls into, the documents that fit, longest first: what is missing then is less than the shortest one left out."""
+    def _part_of(self, doc_id: Column) -> Column:
+        return F.pmod(F.xxhash64(F.lit(self.seed), F.lit("part"), doc_id), F.lit(self.n_parts))
+
+    def _cut(self) -> tuple[DataFrame, DataFrame]:
+        """Of the block that a target falls into, the parts that are taken (`_whole_part`) or fall short, and the documents of the latter that fit, longest first: what is missing then is less than the
+        shortest one left out."""
         cut = self.blocks.where("extra = 2").select(F.col("source").alias("_cs"), F.col("block").alias("_cb"), "need")
         placed = self._placed(self.sizes.where("size > 0"))
         inside = placed.join(F.broadcast(cut), F.col("source").eqNullSafe(F.col("_cs")) & (F.col("block") == F.col("_cb")))
-        lists = inside.groupBy("_cs", "_cb").agg(F.first("need").alias("need"), F.sort_array(F.collect_list(F.struct("size", "doc_id")), asc=False).alias("ds"))
-        # the block has about block_words words, so the list is bounded by that parameter
+        inside = inside.select("_cs", "need", "size", "doc_id", self._part_of(F.col("doc_id")).alias("_cp"))
+        parts = inside.groupBy("_cs", "_cp").agg(F.sum("size").alias("words"), F.first("need").alias("need"))
+        order = W.partitionBy("_cs").orderBy(F.xxhash64(F.lit(self.seed), F.lit("draw part"), "_cs", "_cp"), "_cp")
+        parts = parts.withColumn("upto", F.sum("words").over(order.rowsBetween(W.unboundedPreceding, 0))).where(F.col("upto") - F.col("words") < F.col("need"))
+        parts = written(parts.select("_cs", "_cp", (F.col("upto") <= F.col("need")).alias("_whole_part"), (F.col("need") - F.col("upto") + F.col("words")).alias("_left")), "mix-parts")
+        short = parts.where("not _whole_part").select(F.col("_cs").alias("_ls"), F.col("_cp").alias("_lp"), "_left")
+        rows = inside.join(F.broadcast(short), F.col("_cs").eqNullSafe(F.col("_ls")) & (F.col("_cp") == F.col("_lp")))
+        # a part has about least_block_words words, so the list is bounded by that parameter
+        lists = rows.groupBy("_cs").agg(F.first("_left").alias("need"), F.sort_array(F.collect_list(F.struct("size", "doc_id")), asc=False).alias("ds"))
         state = F.struct(F.col("need").alias("left"), F.array().cast("array<bigint>").alias("got"))
         picked = F.aggregate("ds", state, lambda a, d: F.when(d["size"] <= a["left"], F.struct((a["left"] - d["size"]).alias("left"), F.array_append(a["got"], d["doc_id"]).alias("got"))).otherwise(a))
-        return lists.select("_cs", F.explode(F.array_distinct(picked["got"])).alias("_cd"))
+        return parts.drop("_left"), written(lists.select(F.col("_cs").alias("_ds"), F.explode(F.array_distinct(picked["got"])).alias("_dd")), "mix-last")
 
     def counted(self, rows: DataFrame) -> DataFrame:
         """rows (doc_id, source, ...) with block and times, the number of times the mix takes the row (0 for an empty text)."""
         b = self.blocks.select(F.col("source").alias("_bs"), F.col("block").alias("_bb"), F.col("whole").alias("_whole"), F.col("extra").alias("_extra"))
         n = self.s.select(F.col("source").alias("_s"), F.col("n_blocks").alias("_n"))
-        p = self.parts.withColumn("_part", F.lit(1))
+        last = self.last.withColumn("_taken", F.lit(True))
         out = rows.join(F.broadcast(n), F.col("source").eqNullSafe(F.col("_s")), "left").withColumn("block", _block_of(F.col("doc_id"), F.col("_n"), self.seed))
         out = out.join(F.broadcast(b), F.col("source").eqNullSafe(F.col("_bs")) & (F.col("block") == F.col("_bb")), "left")
-        out = out.join(F.broadcast(p), F.col("source").eqNullSafe(F.col("_cs")) & (F.col("doc_id") == F.col("_cd")) & (F.col("_extra") == 2), "left")
-        times = F.coalesce(F.col("_whole"), F.lit(0)) + F.when(F.col("_extra") == 1, 1).when(F.col("_extra") == 2, F.coalesce(F.col("_part"), F.lit(0))).otherwise(0)
-        return out.withColumn("times", times.cast("int")).drop("_s", "_n", "_bs", "_bb", "_whole", "_extra", "_cs", "_cd", "_part")
+        out = out.join(F.broadcast(self.parts), F.col("source").eqNullSafe(F.col("_cs")) & (self._part_of(F.col("doc_id")) == F.col("_cp")) & (F.col("_extra") == 2), "left")
+        out = out.join(F.broadcast(last), F.col("source").eqNullSafe(F.col("_ds")) & (F.col("doc_id") == F.col("_dd")) & ~F.col("_whole_part"), "left")
+        more = (F.col("_extra") == 1) | (F.col("_extra") == 2) & (F.coalesce("_whole_part", F.lit(False)) | F.coalesce("_taken", F.lit(False)))
+        times = F.coalesce(F.col("_whole"), F.lit(0)) + F.when(more, 1).otherwise(0)
+        return out.withColumn("times", times.cast("int")).drop("_s", "_n", "_bs", "_bb", "_whole", "_extra", "_cs", "_cp", "_whole_part", "_ds", "_dd", "_taken")
 
     def shares(self, shards_log2: int | None = None) -> DataFrame:
         """shard, source, first, last: which of the source's permuted block copies the shard owns (numbered from 0, last not included)."""
         copies = F.col("whole") + (F.col("extra") > 0).cast("int")
         per = self.blocks.groupBy("source").agg(F.sum(copies).alias("copies"))
         total = per.agg(F.sum("copies")).first()[0] or 0
-        depth = shards_log2 if shards_log2 is not None else max(0, math.ceil(math.log2(max(1, total / 64))))
+        depth = shards_log2 if shards_log2 is not None else max(0, math.ceil(math.log2(max(1, total / SHARD_COPIES))))
         self.shards = 1 << depth
         nodes = per.groupBy().agg(F.sort_array(F.collect_list(F.struct(F.col("source").isNull().alias("last"), F.coalesce("source", F.lit("")).alias("source"), "copies"))).alias("q"))
         nodes = nodes.select(F.lit(0).cast("long").alias("node"), F.transform("q", lambda x: x["copies"]).alias("k"), F.transform("q", lambda x: F.struct(x["last"], x["source"])).alias("who"))
@@ -161,13 +177,13 @@ class Mix:
         out = self.counted(rows).where("times > 0")
         out = out.join(F.broadcast(where), F.col("source").eqNullSafe(F.col("_ps")) & (F.col("block") == F.col("_pb")) & (F.col("_copy") <= F.col("times"))).drop("_ps", "_pb")
         out = out.withColumn("_at", F.xxhash64(F.lit(self.seed), F.lit("shuffle"), "doc_id", "_copy"))
-        return out.withColumn("_piece", F.pmod(F.col("_at"), F.lit(PIECES)).cast("int"))
+        return out.withColumn("_piece", F.pmod(F.col("_at"), F.lit(self.n_pieces)).cast("int"))
 
 
 def mixed(docs: DataFrame, seed: int = 7, shards_log2: int | None = None) -> DataFrame:
     """docs as the mix takes them: a row as often as it is taken (three times at most), in shards, each in a hashed order of its own.
 
-    The columns are those of docs, and `mix_shard` (which replaces one of that name). Rows of a shard are together; within it they are shuffled."""
+    The columns are those of docs, and `mix_shard` (which replaces one of that name). Rows of a shard are in a few pieces, each in one partition and in hashed order."""
     mix = Mix(docs, seed)
     own = [F.col(f"`{c}`") for c in docs.columns if c != "mix_shard"]
     rows = docs.select(F.struct(*own).alias("_row"), "doc_id", "source", word_count(F.col("text")).alias("_size"))
@@ -195,3 +211,24 @@ def mix_report(docs: DataFrame, seed: int = 7, shards_log2: int | None = None) -
 
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_report(documents(spark, sf_dir))
+
+
+def mix_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, size, source_size, target (to four places): what a mix aims at, before any block is drawn."""
+    docs = documents(spark, sf_dir)
+    sizes = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"))
+    s = source_targets(sizes).select(F.col("source").alias("_s"), "source_size", F.round("target", 4).alias("target"))
+    return sizes.join(F.broadcast(s), F.col("source").eqNullSafe(F.col("_s"))).select("doc_id", "size", "source_size", "target")
+
+
+#: Of the levels at which some sources may be full, the one at which all targets add up to all sizes.
+MIX_TARGETS_SQL = """
+WITH z AS (SELECT doc_id, source, CASE WHEN text IS NULL THEN 0 ELSE len(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')) END AS size FROM documents),
+s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM z GROUP BY source),
+w AS (SELECT *, (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1 AS weight, CAST(3 * source_size AS DOUBLE) AS cap FROM s),
+t AS (SELECT CAST(sum(source_size) AS DOUBLE) AS total FROM s),
+c AS (SELECT (total - coalesce((SELECT sum(cap) FROM w b WHERE b.cap / b.weight < a.cap / a.weight), 0)) / (SELECT sum(weight) FROM w b WHERE b.cap / b.weight >= a.cap / a.weight) AS level FROM w a, t),
+f AS (SELECT level, abs(sum(least(cap, weight * level)) - max(total)) AS off FROM c, w, t GROUP BY level),
+l AS (SELECT level FROM f ORDER BY off, level LIMIT 1)
+SELECT doc_id, CAST(size AS BIGINT) AS size, source_size, round(least(cap, weight * level), 4) AS target FROM z JOIN w ON z.source IS NOT DISTINCT FROM w.source, l
+"""

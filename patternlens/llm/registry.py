@@ -23,9 +23,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op9_exact_dedup": exact_dedup.op9_exact_dedup,
         "op10_token_files": token_files.op10_token_files,
         "pipeline": corpus_pipeline.run,
+        "mix_targets": mixing.mix_targets,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    sql = {"op9_exact_dedup": exact_dedup.OP9_SQL}
+    sql = {"op9_exact_dedup": exact_dedup.OP9_SQL, "mix_targets": mixing.MIX_TARGETS_SQL}
     return sql | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})

@@ -534,6 +534,25 @@ def test_mix_of_a_table(spark):
     assert a == b
 
 
+def test_targets_are_the_sqls(spark, duck):
+    got, want = mixing.mix_targets(spark, SMALL), duck.sql(mixing.MIX_TARGETS_SQL)
+    assert sorted(map(tuple, got.select(*sorted(got.columns)).collect())) == sorted(want.select(*sorted(want.columns)).fetchall())
+
+
+def test_blocks_cut_in_parts(spark):
+    """Few large blocks, as of a very large input: the block that a target falls into is taken by parts, and the taken words still come near the target."""
+    docs = documents(spark, MEDIUM)
+    mix = mixing.Mix(docs, least_block_words=1000, most_blocks=16)
+    assert mix.n_parts > 5 and mix.blocks.count() < 40
+    rows = mix.counted(mix.sizes).join(F.broadcast(mix.sources.select(F.col("source").alias("_s"), "target")), F.col("source").eqNullSafe(F.col("_s")))
+    per = rows.groupBy("source").agg(F.sum(F.col("size") * F.col("times")).alias("taken"), F.first("target").alias("target"), F.max("times").alias("times"), F.max("size").alias("longest")).collect()
+    assert all(0 <= r["target"] - r["taken"] + 1e-6 <= r["longest"] and r["times"] <= 3 for r in per)
+    cut = mix.blocks.where("extra = 2").count()
+    assert cut and mix.parts.where("not _whole_part").count() <= cut and mix.parts.where("_whole_part").count() > 0
+    copies = mix.dealt(mix.sizes.where("size > 0"))
+    assert copies.groupBy("row_no").count().join(mix.counted(mix.sizes).where("times > 0"), "row_no").where("count <> times").count() == 0
+
+
 def test_mix_of_odd_rows(spark, odd, odd_rows, nothing):
     check_mix(odd)
     assert mixing.mix_report(odd).count() == len(odd_rows)
