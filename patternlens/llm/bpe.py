@@ -30,7 +30,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 
 from patternlens.llm.common import default_tokenizer, documents, lean
-from patternlens.llm.word_table import WordTable
+from patternlens.llm.word_table import Splitter
 
 # Fixed value: the word pattern of byte-level BPE vocabularies.
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -149,18 +149,7 @@ class Codec:
         for text, i in self.special.items():
             self.automaton.labels.extend([b""] * (i + 1 - len(self.automaton.labels)))
             self.automaton.labels[i] = text.encode()
-        self._cut = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
-        self._known = WordTable(lambda words: [self.automaton.encode(w.encode()) for w in words])
-
-    def encode_all(self, texts: list[str]) -> list[np.ndarray]:
-        """The ids of each text; all words that are new are encoded together."""
-        cut = {i: [p for p in self._cut.split(t) if p] for i, t in enumerate(texts) if any(s in t for s in self.special)} if self.special else {}
-        ids, at = self._known.encode(["" if i in cut else t for i, t in enumerate(texts)] if cut else texts)
-        out = [ids[i:j] for i, j in zip(at[:-1], at[1:], strict=True)]
-        for i, parts in cut.items():
-            own, begin = self._known.encode(["" if p in self.special else p for p in parts])
-            out[i] = np.concatenate([np.array([self.special[p]], np.uint32) if p in self.special else own[begin[k] : begin[k + 1]] for k, p in enumerate(parts)])
-        return out
+        self.encode_all = Splitter(self.special, lambda words: [self.automaton.encode(w.encode()) for w in words])
 
     def encode(self, text: str) -> bytes:
         return self.encode_all([text])[0].astype("<u4").tobytes()

@@ -38,7 +38,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from patternlens.llm.common import default_tokenizer, documents, lean, written
-from patternlens.llm.word_table import WordTable
+from patternlens.llm.word_table import Splitter
 
 BLOCK, SEGMENT_IDS, FITS, MAGIC = 256, 1 << 16, 90, b"PFR1"
 END_ID = 2
@@ -140,36 +140,24 @@ def unpack(payload: bytes) -> np.ndarray:
     return flat[:n].astype("<u4")
 
 
-class LibraryEncoder:
-    """Texts to ids by the tokenizers library, each distinct word of the worker once."""
+def library_words(path: str) -> Splitter:
+    """Texts to ids by the tokenizers library, each distinct word that a worker remembers once."""
+    from tokenizers import Tokenizer, pre_tokenizers
 
-    def __init__(self, path: str):
-        from tokenizers import Tokenizer, pre_tokenizers
-
-        whole, words = Tokenizer.from_file(path), Tokenizer.from_file(path)
-        for library in (whole, words):
-            library.no_truncation()
-            library.no_padding()
-        words.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)  # they are split already
-        self._whole = lambda text: np.array(whole.encode(text, add_special_tokens=False).ids, np.uint32)
-        self._special = [t.content for t in whole.get_added_tokens_decoder().values()]
-        self._known = WordTable(lambda new: [e.ids for e in words.encode_batch_fast(new, add_special_tokens=False)])
-
-    def __call__(self, texts: list[str]) -> list[np.ndarray]:
-        odd = [i for i, t in enumerate(texts) if any(s in t for s in self._special)]
-        ids, at = self._known.encode(["" if i in odd else t for i, t in enumerate(texts)] if odd else texts)
-        out = [ids[i:j] for i, j in zip(at[:-1], at[1:], strict=True)]
-        for i in odd:
-            out[i] = self._whole(texts[i])
-        return out
+    words = Tokenizer.from_file(path)
+    words.no_truncation()
+    words.no_padding()
+    words.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)  # they are split already
+    special = {t.content: i for i, t in words.get_added_tokens_decoder().items()}
+    return Splitter(special, lambda new: [e.ids for i in range(0, len(new), 1000) for e in words.encode_batch_fast(new[i : i + 1000], add_special_tokens=False)])
 
 
 @lru_cache(maxsize=2)
-def library_encoder(path: str) -> LibraryEncoder:
+def library_encoder(path: str) -> Splitter:
     import os
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
-    return LibraryEncoder(path)
+    return library_words(path)
 
 
 SCHEMA = "file int, segment int, before bigint, n_ids bigint, doc_ids array<{0}>, lengths array<bigint>, payload binary"

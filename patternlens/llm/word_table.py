@@ -2,7 +2,7 @@
 
 The split is the same as `bpe.WORD_PATTERN`'s, worked out from the classes of neighbouring code points with numpy. Words are known by
 64-bit hashes of their code points at their places, and each word found is compared with the one that is kept: of two words with one
-hash the second is worked out anew each time.
+hash the second is worked out anew each time. Kept code points take two bytes, so words with larger ones are worked out anew too.
 """
 
 from __future__ import annotations
@@ -12,6 +12,7 @@ from collections.abc import Callable
 from functools import lru_cache
 
 import numpy as np
+import regex
 
 from patternlens.llm.common import mix64
 
@@ -87,6 +88,15 @@ def word_keys(cp: np.ndarray, starts: np.ndarray) -> np.ndarray:
     return keys
 
 
+def _longer(x: np.ndarray, least: int) -> np.ndarray:
+    """x, or a copy with room for `least` and some more."""
+    if least <= len(x):
+        return x
+    out = np.zeros(max(least, len(x) + len(x) // 3), x.dtype)
+    out[: len(x)] = x
+    return out
+
+
 class WordTable:
     """Word -> ids, as numpy tables: an open hash table of keys, and all ids in a row. Emptied when it holds `most` words."""
 
@@ -99,8 +109,8 @@ class WordTable:
         size = 1 << self._bits
         self._keys, self._slot = np.zeros(size, np.uint64), np.zeros(size, np.int32)
         self._n, self._used = 0, 0
-        self._from, self._size, self._ids = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int32), np.zeros(1 << 18, np.uint32)
-        self._at, self._length, self._points, self._filled = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int32), np.zeros(1 << 20, np.uint32), 0
+        self._from, self._size, self._at, self._length = (np.zeros(1 << 14, np.int32) for _ in range(4))
+        self._ids, self._points, self._filled = np.zeros(1 << 16, np.uint32), np.zeros(1 << 18, np.uint16), 0
 
     def _find(self, keys: np.ndarray) -> np.ndarray:
         """The words' numbers, -1 for those not there."""
@@ -120,18 +130,17 @@ class WordTable:
     def _add(self, keys: np.ndarray, words: list[str]) -> None:
         mask = len(self._keys) - 1
         points = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), "<u4")
-        while self._filled + len(points) > len(self._points):
-            self._points = np.append(self._points, np.zeros_like(self._points))
-        self._points[self._filled : self._filled + len(points)] = points
+        self._points = _longer(self._points, self._filled + len(points))
+        self._points[self._filled : self._filled + len(points)] = np.minimum(points, 0xFFFF)
         for key, word, ids in zip(keys.tolist(), words, self._of(words), strict=True):
             at = key >> 64 - self._bits
             while self._keys[at]:
                 at = at + 1 & mask
             self._keys[at], self._slot[at] = key, self._n
-            while self._n >= len(self._from):
-                self._from, self._size, self._at, self._length = (np.append(x, np.zeros_like(x)) for x in (self._from, self._size, self._at, self._length))
-            while self._used + len(ids) > len(self._ids):
-                self._ids = np.append(self._ids, np.zeros_like(self._ids))
+            if self._n >= len(self._from):
+                self._from, self._size, self._at, self._length = (_longer(x, self._n + 1) for x in (self._from, self._size, self._at, self._length))
+            if self._used + len(ids) > len(self._ids):
+                self._ids = _longer(self._ids, self._used + len(ids))
             self._from[self._n], self._size[self._n] = self._used, len(ids)
             self._ids[self._used : self._used + len(ids)] = ids
             self._at[self._n], self._length[self._n] = self._filled, len(word)
@@ -141,10 +150,9 @@ class WordTable:
         """Which of the words are not the kept words of their numbers, though their hashes are equal."""
         lengths = np.diff(np.append(starts, len(cp)))
         differ = self._length[found] != lengths
-        at = np.repeat(self._at[found] - starts, lengths) + np.arange(len(cp))
-        if differ.any():
-            at = np.minimum(at, self._filled - 1)
-        wrong = self._points[at] != cp
+        at = np.repeat(self._at[found] - starts, lengths)  # int64, as starts are
+        at += np.arange(len(cp))
+        wrong = np.take(self._points, at, mode="clip") != cp  # beyond the table's end only if the lengths differ
         if wrong.any():
             differ |= np.logical_or.reduceat(wrong, starts)
         return np.flatnonzero(differ)
@@ -174,7 +182,7 @@ class WordTable:
             place = new[where]
             self._add(fresh, [whole[i:j] for i, j in zip(starts[place].tolist(), ends[place].tolist(), strict=True)])
             found[new] = self._find(keys[new])
-        size, begin, known = self._size[found].astype(np.int64), self._from[found], self._ids
+        size, begin, known = self._size[found].astype(np.int64), self._from[found].astype(np.int64), self._ids
         others = self._others(cp, starts, found)
         if len(others):
             ends = np.append(starts[1:], len(cp))
@@ -186,3 +194,21 @@ class WordTable:
         ids = known[np.repeat(begin - ends + size, size) + np.arange(ends[-1])]
         first = np.searchsorted(starts, at)
         return ids, np.concatenate(([0], ends))[first]
+
+
+class Splitter:
+    """Texts to ids: special tokens of the vocabulary are found first, as the tokenizers library does, and what is between them is split into words."""
+
+    def __init__(self, special: dict[str, int], of: Callable[[list[str]], list[list[int]]]):
+        self.special, self._known = special, WordTable(of)
+        self._cut = regex.compile("(" + "|".join(map(regex.escape, sorted(special, key=len, reverse=True))) + ")") if special else None
+
+    def __call__(self, texts: list[str]) -> list[np.ndarray]:
+        """The ids of each text; all words that are new are encoded together."""
+        cut = {i: [p for p in self._cut.split(t) if p] for i, t in enumerate(texts) if any(s in t for s in self.special)} if self.special else {}
+        ids, at = self._known.encode(["" if i in cut else t for i, t in enumerate(texts)] if cut else texts)
+        out = [ids[i:j] for i, j in zip(at[:-1], at[1:], strict=True)]
+        for i, parts in cut.items():
+            own, begin = self._known.encode(["" if p in self.special else p for p in parts])
+            out[i] = np.concatenate([np.array([self.special[p]], np.uint32) if p in self.special else own[begin[k] : begin[k + 1]] for k, p in enumerate(parts)])
+        return out
