@@ -125,7 +125,7 @@ def without(docs: DataFrame, gone: DataFrame, on: dict[str, Column], small: bool
     d = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), *[e.alias(f"_on{i}") for i, e in enumerate(on.values())])
     g = gone.select(*[F.col(c).alias(f"_gone{i}") for i, c in enumerate(on)])
     same = reduce(lambda a, b: a & b, [F.col(f"_on{i}").eqNullSafe(F.col(f"_gone{i}")) for i in range(len(on))])
-    return d.join(F.broadcast(g) if small else g, same, "left_anti").select("_row.*")
+    return d.join(F.broadcast(g) if small else g.hint("merge"), same, "left_anti").select("_row.*")  # by shuffle at any size, so that its cost grows with the input
 
 
 def once(docs: DataFrame, gone: DataFrame, repeated: DataFrame, on: dict[str, Column]) -> DataFrame:
