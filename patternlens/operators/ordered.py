@@ -31,7 +31,7 @@ def reaching(df: DataFrame, ahead: int, chunk: int, order: str = "sample_id") ->
 
 
 def with_chunk(df: DataFrame, chunk: int = CHUNK) -> DataFrame:
-    return df.withColumn("__pl_chunk", F.floor(F.col("sample_id") / chunk))
+    return df.where("sample_id IS NOT NULL").withColumn("__pl_chunk", F.floor(F.col("sample_id") / chunk))
 
 
 def previous(df: DataFrame, keys: list[str], cols: dict[str, str], chunk: int = CHUNK, order: str = "sample_id") -> DataFrame:
