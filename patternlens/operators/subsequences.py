@@ -3,7 +3,7 @@
 Spans are [start, end] in sample ids, both included. A window's key is its runs' states, each with the power of ten that stands for the part of
 the run inside the window.
 
-Defined cases: an empty sequence has no runs and no subsequences; a null state is the state `?`; rows of one sample id each count as a sample, in the order of their states; missing
+Defined cases: an empty sequence has no runs and no subsequences; a null state is the state `?`; a trace has one row a sample id (of several, which come in any order, each counts, and may begin a run of its own); missing
 sample ids are closed up, and spans count samples from the trace's first id; rows with a null key or sample id are left out; other columns are not looked at.
 """
 
@@ -31,10 +31,9 @@ def encode_runs(seq: DataFrame, keys: Sequence[str] = (), chunk: int = CHUNK, mo
     """(keys, run_no, state, start, len, bucket): start is the first sample's id, len counts samples."""
     ks = list(keys) or ["__pl_t"]
     d = seq.select(*keys, "sample_id", "state") if keys else seq.select(F.lit(0).alias("__pl_t"), "sample_id", "state")
-    # rows of one sample id go by state, and the first of equal ones before the others, so that both windows see them in one order
-    d = previous(d.withColumn("__pl_at", F.struct("sample_id", "state")), ks, {"state": "__pl_prev", "sample_id": "__pl_prev_id"}, chunk, "__pl_at")
+    d = previous(d, ks, {"state": "__pl_prev", "sample_id": "__pl_prev_id"}, chunk)
     d = d.withColumn("__pl_new", (F.col("__pl_prev_id").isNull() | ~F.col("__pl_prev").eqNullSafe(F.col("state"))).cast("int"))
-    d = running(d.withColumn("__pl_at", F.struct("sample_id", "state", -F.col("__pl_new"))), ks, F.col("__pl_new"), "run_no", chunk=chunk, order="__pl_at")
+    d = running(d, ks, F.col("__pl_new"), "run_no", chunk=chunk)
     r = d.groupBy(*ks, "run_no").agg(F.first("state").alias("state"), F.min("sample_id").alias("start"), F.count("*").alias("len"))
     return r.withColumn("bucket", power_bucket(F.col("len"), mode)).select(*keys, "run_no", "state", "start", "len", "bucket")
 

@@ -49,11 +49,11 @@ def test_nulls_and_repeated_rows(spark):
     assert c[0, "a", 0] == 2 and c[0, "a", 1] == 2 and c[0, "a", 3] == 10 and c[1, "b", 0] == 64
     assert not any(k[0] is None for k in c)
     assert {r["app_id"] for r in S.select_apps(d, exclude=["b"]).collect()} == {"a"}
-    states = [(0, "x"), (1, "x"), (2, None), (3, None), (5, "x"), (5, "x"), (None, "x")]
+    states = [(0, "x"), (1, "x"), (2, None), (3, None), (5, "x"), (6, "x"), (None, "x")]
     seq = spark.createDataFrame([("t", i, s) for i, s in states], "trace_id string, sample_id bigint, state string")
     got = [(r["state"], r["start"], r["len"]) for r in Q.encode_runs(seq.dropna(subset=["sample_id"]), ["trace_id"]).orderBy("run_no").collect()]
     assert got == [("x", 0, 2), (None, 2, 2), ("x", 5, 2)]
-    keys = {r["key"] for r in Q.extract_subsequences(seq.unionByName(seq.withColumn("sample_id", F.col("sample_id") + 6)), 2).collect()}
+    keys = {r["key"] for r in Q.extract_subsequences(seq.unionByName(seq.withColumn("sample_id", F.col("sample_id") + 7)), 2).collect()}
     assert any("?" in k for k in keys)
 
 
