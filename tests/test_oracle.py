@@ -55,3 +55,10 @@ def test_entry(spark):
 @pytest.mark.parametrize("name", ["m_explained", "m_hull", "m_tendency", "m_mixture_diag", "m_kmeans", "m_mixture_full", "m_mine_roles", "m_tune_support", "m_greedy_longest", "m_profile", "m_render", "w1_top3", "w12_confusion", "w16_waypoints", "w20_ablation_reduction"])
 def test_runs(name, spark):
     assert registry.queries()[name](spark, SMALL).count() > 0
+
+
+@pytest.mark.parametrize("name", ["m_buckets", "m_candidates", "m_cover", "m_elbow", "m_elbow_falling", "m_format", "m_greedy_longest", "m_min_bic", "m_mine_challenges", "m_rank_frequency", "m_top3", "m_total_cover"])
+def test_reads_a_given_table(name, spark, tmp_path):
+    """Without the table there is no result."""
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        registry.queries()[name](spark, str(tmp_path)).count()
