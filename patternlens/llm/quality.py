@@ -7,9 +7,10 @@ shapes' vectors, the lengths of both means and the share of words whose vector i
 have large ones). A two-layer network gives a logit; a
 temperature, fitted on a fifth of the training rows kept from the network, turns it into a probability.
 
-Training reads at most TRAIN_DOCS labelled documents by hash, the same ones whatever the partitions. Vectors are summed on the executors
-in a table of fixed size; pooled vectors of the training rows (a fixed number of floats each) come to the driver. The broadcast
-model is 5 MB, whatever the input.
+Training reads all labelled documents that are not held out. Vectors are summed on the executors in a table of fixed size; the pooled
+vectors of the training rows (a fixed number of floats each) are written once. The network is fitted on all of them by a quasi-Newton
+method on the driver, of which each step is a pass that returns GROUPS sums of fixed size; one more pass tries all temperatures. Rows are
+dealt to the groups by their values and sorted there, so that sums don't depend on the partitions. The broadcast model is 5 MB, whatever the input.
 
 Scale: one pass in Arrow batches without a shuffle. Defined cases: null text counts as empty and gets the score of a zero vector, as
 texts without words do; with labels of one kind only, or none, the score is their share (0.5 without labels); rows with several labels
@@ -25,12 +26,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from patternlens.llm.common import _SPACE, bounded_sample, documents, gathered, lean, mix64, pieces, small_batches, sum_tables, table_slices, without, word_hashes, written
+from patternlens.llm.common import _SPACE, documents, gathered, lean, mix64, pieces, small_batches, sum_tables, table_slices, without, word_hashes, written
 from patternlens.llm.language_id import held_out
 
 WORDS, SHAPES, WIDTH, SPARSE, NEAR = 1 << 15, 1 << 12, 32, 4, 2
 ROWS, SLICES = WORDS + SHAPES, 64
-TRAIN_DOCS, HIDDEN, EPOCHS, LEAST_SCORE = 6000, 24, 60, 0.3
+HIDDEN, LEAST_SCORE = 24, 0.3
+#: Steps of the fit, at most; steps that the quasi-Newton method remembers; groups that training rows are summed in; rows that are summed at once.
+STEPS, MEMORY, GROUPS, CHUNK = 60, 10, 64, 256
 FEATURES = 2 * WIDTH + 3
 
 _KIND = np.arange(256, dtype=np.uint8)
@@ -79,7 +82,7 @@ def word_vectors(texts: DataFrame) -> np.ndarray:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, index = np.zeros(ROWS * WIDTH), index_vectors()
         for b in batches:
-            for _, _, raw, at in pieces(b.column("text")):
+            for _, _, raw, at in pieces(b.column("text"), 2_000_000):  # a piece costs a few passes over the table besides
                 add_contexts(table, raw, at, index)
         yield table_slices(table, SLICES)
 
@@ -120,53 +123,130 @@ def pooled(raw: np.ndarray, at: np.ndarray, vectors: np.ndarray) -> np.ndarray:
     return out
 
 
+_LAYERS = ((FEATURES, HIDDEN), (HIDDEN,), (HIDDEN,), (1,))
+_ENDS = np.cumsum([int(np.prod(n)) for n in _LAYERS])
+
+
+def _layers(flat: np.ndarray) -> list[np.ndarray]:
+    return [part.reshape(n) for part, n in zip(np.split(flat, _ENDS[:-1]), _LAYERS, strict=True)]
+
+
 class Network:
-    """Two layers; fit by Adam on shuffled batches from a fixed seed, then a temperature on rows it has not seen."""
+    """Two layers and a temperature. With one kind of label only, or fewer than 20 rows, their share."""
 
-    def __init__(self) -> None:
-        self.share: float | None = 0.5
+    def __init__(self, share: float | None = 0.5) -> None:
+        self.share = share
         self.temperature = 1.0
 
-    def fit(self, x: np.ndarray, y: np.ndarray) -> Network:
-        if len(y) < 20 or y.min() == y.max():
-            self.share = float(y.mean()) if len(y) else 0.5
-            return self
-        self.share = None
-        rng = np.random.default_rng(5)
-        order = rng.permutation(len(y))
-        x, y = x[order].astype(np.float64), y[order].astype(np.float64)
-        self.mean, self.scale = x.mean(axis=0), x.std(axis=0) + 1e-6
-        z = (x - self.mean) / self.scale
-        kept = len(y) // 5
-        train, hold = slice(kept, None), slice(0, kept)
-        params = [rng.normal(0, 1 / np.sqrt(FEATURES), (FEATURES, HIDDEN)), np.zeros(HIDDEN), rng.normal(0, 1 / np.sqrt(HIDDEN), HIDDEN), np.zeros(1)]
-        first, second, t = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params], 0
-        zt, yt = z[train], y[train]
-        for _ in range(EPOCHS):
-            order = rng.permutation(len(yt))
-            for i in range(0, len(yt), 128):
-                a, b = zt[order[i : i + 128]], yt[order[i : i + 128]]
-                hidden = np.tanh(a @ params[0] + params[1])
-                error = (1 / (1 + np.exp(-np.clip(hidden @ params[2] + params[3], -30, 30))) - b) / len(b)
-                back = np.outer(error, params[2]) * (1 - hidden**2)
-                t += 1
-                for k, g in enumerate((a.T @ back + 1e-4 * params[0], back.sum(axis=0), hidden.T @ error + 1e-4 * params[2], error.sum(keepdims=True))):
-                    first[k] = 0.9 * first[k] + 0.1 * g
-                    second[k] = 0.999 * second[k] + 0.001 * g * g
-                    params[k] = params[k] - 0.005 * (first[k] / (1 - 0.9**t)) / (np.sqrt(second[k] / (1 - 0.999**t)) + 1e-8)
-        self.params = params
-        logits, truth = self._logits(x[hold]), y[hold]
-        loss = lambda c: np.logaddexp(0, np.where(truth > 0, -1, 1) * logits / c).mean()
-        self.temperature = float(min(np.geomspace(0.25, 16, 49), key=loss))
-        return self
-
-    def _logits(self, x: np.ndarray) -> np.ndarray:
+    def logits(self, x: np.ndarray) -> np.ndarray:
         return np.tanh((x - self.mean) / self.scale @ self.params[0] + self.params[1]) @ self.params[2] + self.params[3]
 
+    def gradient(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        """Sums over the rows: the loss, its derivatives by the parameters."""
+        z = (x - self.mean) / self.scale
+        hidden = np.tanh(z @ self.params[0] + self.params[1])
+        logits = hidden @ self.params[2] + self.params[3]
+        error = 1 / (1 + np.exp(-np.clip(logits, -50, 50))) - y
+        back = np.outer(error, self.params[2]) * (1 - hidden**2)
+        loss = np.logaddexp(0, np.where(y > 0, -logits, logits)).sum()
+        return np.concatenate(([loss], (z.T @ back).ravel(), back.sum(axis=0), hidden.T @ error, [error.sum()]))
+
     def __call__(self, x: np.ndarray) -> np.ndarray:
         if self.share is not None:
             return np.full(len(x), self.share)
-        return 1 / (1 + np.exp(-np.clip(self._logits(x.astype(np.float64)) / self.temperature, -50, 50)))
+        return 1 / (1 + np.exp(-np.clip(self.logits(x.astype(np.float64)) / self.temperature, -50, 50)))
+
+
+def _summed(rows: DataFrame, f, size: int) -> np.ndarray:
+    """Sum of f(x, y) over all rows (part, quality, x), added chunk by chunk in each group and then in the order of the groups."""
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
+        left: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+
+        def take(g: int, x: np.ndarray, y: np.ndarray, least: int) -> None:
+            k = 0
+            while len(y) - k >= least:
+                sums[g] = sums.get(g, 0) + f(x[k : k + CHUNK], y[k : k + CHUNK])
+                k += CHUNK
+            left[g] = (x[k:], y[k:])
+
+        for b in batches:
+            part, y = b.column("part").to_numpy(), b.column("quality").to_numpy().astype(np.float64)
+            x = np.frombuffer(b"".join(b.column("x").to_pylist()), np.float32).reshape(-1, FEATURES).astype(np.float64)
+            for g in np.unique(part).tolist():
+                own = part == g
+                before = left.get(g, (np.zeros((0, FEATURES)), np.zeros(0)))
+                take(g, np.concatenate((before[0], x[own])), np.concatenate((before[1], y[own])), CHUNK)
+        for g, (x, y) in list(left.items()):
+            take(g, x, y, 1)
+        if sums:
+            yield pa.record_batch({"part": pa.array(list(sums), pa.int32()), "data": pa.array([v.tobytes() for v in sums.values()], pa.binary())})
+
+    out = np.zeros(size)
+    for r in sorted(rows.mapInArrow(lean(add), "part int, data binary").collect()):
+        out += np.frombuffer(r["data"], np.float64)
+    return out
+
+
+def _descent(at: np.ndarray, loss) -> np.ndarray:
+    """Limited-memory BFGS with halved steps; loss: a point to its value and gradient."""
+    value, slope = loss(at)
+    pairs: list[tuple[np.ndarray, np.ndarray]] = []
+    for _ in range(STEPS):
+        way, kept = -slope, []
+        for s, y in reversed(pairs):
+            kept.append(s @ way / (s @ y))
+            way = way - kept[-1] * y
+        way = way * (pairs[-1][0] @ pairs[-1][1] / (pairs[-1][1] @ pairs[-1][1]) if pairs else 1 / max(1.0, np.linalg.norm(slope)))
+        for (s, y), a in zip(pairs, reversed(kept), strict=True):
+            way = way + s * (a - y @ way / (s @ y))
+        step, fall = 1.0, slope @ way
+        while True:
+            there = at + step * way
+            new, its = loss(there)
+            if new <= value + 1e-4 * step * fall:
+                break
+            step /= 2
+            if step < 1e-4:
+                return at
+        if (there - at) @ (its - slope) > 1e-12:
+            pairs = [*pairs, (there - at, its - slope)][-MEMORY:]
+        done = value - new < 1e-4 * value
+        at, value, slope = there, new, its
+        if done:
+            break
+    return at
+
+
+def fitted(rows: DataFrame) -> Network:
+    """The network for rows (part, quality, x). A fifth of the groups is kept from the descent for the temperature."""
+    moments = _summed(rows, lambda x, y: np.concatenate(([len(y), y.sum()], x.sum(axis=0), (x * x).sum(axis=0))), 2 + 2 * FEATURES)
+    n, ones = moments[:2]
+    if n < 20 or ones in (0, n):
+        return Network(float(ones / n) if n else 0.5)
+    net = Network(None)
+    net.mean = moments[2 : 2 + FEATURES] / n
+    net.scale = np.sqrt(np.maximum(moments[2 + FEATURES :] / n - net.mean**2, 0)) + 1e-6
+    train, hold = rows.where("part % 5 <> 0"), rows.where("part % 5 = 0")
+    size = _summed(train, lambda x, y: np.array([len(y)], np.float64), 1)[0]
+    shared = rows.sparkSession.sparkContext.broadcast
+    weights = np.concatenate([np.full(int(np.prod(s)), float(i in (0, 2))) for i, s in enumerate(_LAYERS)]) * 1e-4
+
+    def loss(flat: np.ndarray) -> tuple[float, np.ndarray]:
+        net.params = _layers(flat)
+        held = shared(net)
+        sums = _summed(train, lambda x, y: held.value.gradient(x, y), 1 + int(_ENDS[-1])) / max(1.0, size)
+        held.unpersist()
+        return sums[0] + 0.5 * (weights * flat) @ flat, sums[1:] + weights * flat
+
+    rng = np.random.default_rng(5)
+    start = (rng.normal(0, 1 / np.sqrt(FEATURES), _LAYERS[0]), np.zeros(HIDDEN), rng.normal(0, 1 / np.sqrt(HIDDEN), HIDDEN), np.zeros(1))
+    net.params = _layers(_descent(np.concatenate([p.ravel() for p in start]), loss))
+    held, tried = shared(net), np.geomspace(0.25, 16, 49)
+    losses = _summed(hold, lambda x, y: np.logaddexp(0, np.where(y > 0, -1, 1)[:, None] * held.value.logits(x)[:, None] / tried).sum(axis=0), len(tried))
+    net.temperature = float(tried[np.argmin(losses)]) if losses.any() else 1.0
+    return net
 
 
 class Model:
@@ -175,8 +255,8 @@ class Model:
 
 
 def learn(labelled: DataFrame) -> Model:
-    """From rows (text, quality); the caller bounds their number."""
-    rows = written(labelled.select("text", F.col("quality").cast("int").alias("quality")).where("quality is not null").repartition(12), "quality-training")
+    """From all rows (text, quality)."""
+    rows = written(labelled.select("text", F.col("quality").cast("int").alias("quality")).where("quality is not null"), "quality-training")
     vectors = word_vectors(rows)
     shared = rows.sparkSession.sparkContext.broadcast(vectors)
 
@@ -184,12 +264,10 @@ def learn(labelled: DataFrame) -> Model:
         for b in batches:
             for i, j, raw, at in pieces(b.column("text")):
                 x = pooled(raw, at, shared.value)
-                yield pa.record_batch({"quality": b.column("quality").slice(i, j - i), "x": pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, FEATURES), pa.int32()), pa.array(x.ravel(), pa.float32()))})
+                yield pa.record_batch({"quality": b.column("quality").slice(i, j - i), "x": pa.array([v.tobytes() for v in x], pa.binary())})
 
-    got = rows.mapInArrow(lean(pool), "quality int, x array<float>").toPandas()
-    x = np.stack(got["x"].to_list()) if len(got) else np.zeros((0, FEATURES))
-    order = np.lexsort((*x.T, got["quality"])) if len(got) else []  # the same whatever the partitions
-    return Model(vectors, Network().fit(x[order], got["quality"].to_numpy()[order]))
+    got = rows.mapInArrow(lean(pool), "quality int, x binary").withColumn("part", F.pmod(F.xxhash64("quality", "x"), F.lit(GROUPS)).cast("int"))
+    return Model(vectors, fitted(written(got.repartition(GROUPS, "part").sortWithinPartitions("part", "quality", "x"), "quality-pooled")))
 
 
 def scored(docs: DataFrame, model: Model, keep: list[str], text: str = "text") -> DataFrame:
@@ -207,15 +285,15 @@ def scored(docs: DataFrame, model: Model, keep: list[str], text: str = "text") -
     return docs.select(*keep, F.col(text).alias("_text")).mapInArrow(lean(run), f"{fields}, score double, predicted int")
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, bound: int = TRAIN_DOCS) -> DataFrame:
-    """text and quality of labelled documents that are not held out, at most about `bound`."""
-    known = labels.where(F.col("quality").isNotNull() & ~held_out(F.col("doc_id"), 5, 0)).select("doc_id", "quality")
-    known = written(bounded_sample(known, "doc_id", bound), "quality-labels")  # bounded, so it is broadcast
-    return docs.select("doc_id", "text").join(F.broadcast(known), "doc_id").select("text", "quality")
+#: Labels that are broadcast, and rejected documents, at most (16 bytes each); beyond that they are joined by shuffle.
+MOST_BROADCAST = 2_000_000
 
 
-#: Rejected documents that are broadcast, at most (16 bytes each); beyond that they are joined by shuffle.
-MOST_BROADCAST = 2_000_000
+def training_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """text and quality of all labelled documents that are not held out."""
+    known = labels.where(F.col("quality").isNotNull() & ~held_out(F.col("doc_id"), 5, 0)).select("doc_id", "quality")
+    known = written(known, "quality-labels")
+    return docs.select("doc_id", "text").join(F.broadcast(known) if known.count() <= MOST_BROADCAST else known, "doc_id").select("text", "quality")
 
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -81,6 +81,13 @@ def test_reruns_agree(spark):
     assert np.allclose([x[1] for x in a], [x[1] for x in b], atol=1e-6)
 
 
+def test_quality_learns_from_all_labelled_rows(spark):
+    """However many there are; the held-out ones are left out."""
+    rows = spark.range(9000).select(F.col("id").alias("doc_id"), F.concat(F.lit("plain words of text number "), F.col("id").cast("string")).alias("text"))
+    labels = rows.select("doc_id", (F.col("doc_id") % 2).cast("int").alias("quality"))
+    assert quality.training_rows(rows, labels).count() == labels.where(~quality.held_out(F.col("doc_id"), 5, 0)).count() > 7000
+
+
 def test_quality_of_odd_rows(spark, odd, odd_rows, nothing):
     labels = spark.createDataFrame([(i, i % 2) for i in range(1, 15)] + [(None, 1), (3, None)], "doc_id bigint, quality int")
     m = quality.learn(quality.training_rows(odd, labels))
