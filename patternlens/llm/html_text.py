@@ -9,7 +9,7 @@ get bullets or numbers and are indented by depth, and the cells of a table are p
 
 Every step goes over the page once, with explicit stacks and lists of the open elements by name, so time and memory grow with the page's length whatever stands
 in it. Three rules of layout alone keep the output in proportion too: items are indented INDENTED levels at most, tables more than NESTED deep are set as blocks, and
-a table whose columns would need more than PADDED times its text is set with two spaces between cells.
+a cell whose column is more than GAP characters away stands GAP characters after the text before it. None of them looks at how large a page or table is.
 
 Scale: one pass over the pages in Arrow batches without a shuffle. Defined cases: null html counts as empty and gives empty text; unclosed
 tags, comments and entities are taken as a browser would (a tag that the page ends in is no text); repeated rows and null ids pass; other columns are not looked at.
@@ -61,7 +61,7 @@ ATTR_NAME = re.compile(r"[ \t\n\r\f/]*(?:([^ \t\n\r\f/>][^ \t\n\r\f/>=]*)[ \t\n\
 BARE = re.compile(r"[^ \t\n\r\f>]*")
 SPACES = re.compile(r"[ \t\n\r\f]+")
 #: Limits of layout, none of text: levels of items that are indented, levels of tables that are aligned, and how many times its text an aligned table may take.
-INDENTED, NESTED, PADDED = 32, 8, 16
+INDENTED, NESTED, GAP = 32, 8, 120
 #: HTML's own limits of spans.
 MOST_COLUMNS, MOST_ROWS = 1000, 65534
 
@@ -360,21 +360,52 @@ class _Lines:
 Cell = tuple[list[str], int, int]  # lines, columns and rows spanned (0: all rows that are left)
 
 
+class _Spanned:
+    """For each column the row after the last that a cell above spans there, as a tree of ranges: spans and searches take a logarithm of the width."""
+
+    def __init__(self, width: int):
+        self.size = 1 << width.bit_length()
+        self.own: dict[int, int] = {}  # of the whole range of a node
+        self.low: dict[int, int] = {}  # the least in a node's range, by itself and the nodes below
+
+    def add(self, first: int, end: int, row: int) -> None:
+        own, low, left, right = self.own, self.low, first + self.size, end + self.size
+        edges = (left, right - 1)
+        while left < right:
+            for n, there in ((left, left & 1), (right - 1, right & 1)):
+                if there:
+                    own[n], low[n] = max(own.get(n, 0), row), max(low.get(n, 0), row)
+            left, right = (left + 1) >> 1, right >> 1
+        for n in edges:
+            while n := n >> 1:
+                low[n] = max(own.get(n, 0), min(low.get(2 * n, 0), low.get(2 * n + 1, 0)))
+
+    def free(self, column: int, row: int) -> int:
+        """The first column from this one on that no cell above spans in this row."""
+        stack = [(1, 0, self.size)]
+        while stack:
+            n, begin, end = stack.pop()
+            if end > column and self.low.get(n, 0) <= row:
+                if end - begin == 1:
+                    return begin
+                middle = (begin + end) // 2
+                stack += [(2 * n + 1, middle, end), (2 * n, begin, middle)]
+        return max(column, self.size)
+
+
 def _placed(rows: list[list[Cell]]) -> list[list[tuple[int, int, list[str]]]]:
     """For each row the first column, the one after the last, and the lines of its cells; places that a cell above spans are passed over."""
-    out, reach = [], []  # reach: for columns spanned from above (first, end, row after the last)
-    heavy = sum(r != 1 for row in rows for _, _, r in row) * len(rows) > 2_000_000  # then rows are not spanned
+    out, above = [], _Spanned(sum(span for row in rows for _, span, _ in row)) if any(tall != 1 for row in rows for _, _, tall in row) else None
     for y, row in enumerate(rows):
-        reach = sorted(x for x in reach if x[2] > y)
-        c, k, placed, down = 0, 0, [], []
+        c, placed, down = 0, [], []
         for lines, span, tall in row:
-            while k < len(reach) and reach[k][0] <= c:
-                c, k = max(c, reach[k][1]), k + 1
+            c = above.free(c, y) if above else c
             placed.append((c, c + span, lines))
-            if tall != 1 and not heavy:
+            if tall != 1:
                 down.append((c, c + span, len(rows) if tall == 0 else y + tall))
             c += span
-        reach += down
+        for d in down:
+            above.add(*d)
         out.append(placed)
     return out
 
@@ -395,8 +426,6 @@ def _table(rows: list[list[Cell]]) -> list[str]:
     at = [0]
     for w in widths:
         at.append(at[-1] + w + 2)
-    text = sum(len(s) + 2 for row in grid for _, _, lines in row for s in lines)
-    aligned = sum(at[max((i for i, _, lines in row if len(lines) > y), default=0)] for row in grid for y in range(max((len(lines) for _, _, lines in row), default=0))) <= max(2000, PADDED * text)
     out: list[str] = []
     for row in grid:
         tall = [(i, lines) for i, _, lines in row if lines]
@@ -404,8 +433,8 @@ def _table(rows: list[list[Cell]]) -> list[str]:
         while tall:
             line = ""
             for i, lines in tall:
-                line = line.ljust(at[i]) if aligned else line
-                line += ("  " if line and (not aligned or len(line) > at[i]) else "") + lines[y]
+                gap = at[i] - len(line)
+                line += " " * (min(gap, GAP) if gap >= 0 else 2) + lines[y]
             out.append(line.rstrip())
             y += 1
             tall = [(i, lines) for i, lines in tall if len(lines) > y]

@@ -374,6 +374,31 @@ def test_lists_are_brute_force():
         assert H.to_text(page(kind, its)) == "\n".join(lines(kind, its))
 
 
+def test_large_tables_are_set_as_small_ones():
+    """Rows of a table don't look different because there are many of them."""
+    group = "<tr><td rowspan=2>A<td>b<tr><td>c"
+    assert H.to_text("<table>" + group * 1500 + "</table>") == "\n".join(["A  b\n   c"] * 1500)
+    wide = "<tr><td>" + "w" * 5000 + "<td>x" + "<tr><td>a<td>b"
+    few, many = (H.to_text(f"<table>{wide}{'<tr><td>a<td>b' * n}</table>").split("\n") for n in (1, 3000))
+    assert few[:3] == many[:3] and set(few[1:]) == set(many[1:]) == {"a" + " " * H.GAP + "b"}
+
+
+def test_spans_are_those_of_every_cell():
+    rng = random.Random(8)
+    for _ in range(300):
+        rows = [[([f"{y}.{k}"], rng.choice((1, 1, 2, 5)), rng.choice((1, 1, 2, 3, 0))) for k in range(rng.randint(0, 5))] for y in range(rng.randint(1, 7))]
+        taken: set = set()
+        for y, (row, placed) in enumerate(zip(rows, H._placed(rows), strict=True)):
+            c, down = 0, set()
+            for (lines, span, tall), got in zip(row, placed, strict=True):
+                while (y, c) in taken:
+                    c += 1
+                assert got == (c, c + span, lines)
+                down |= {(r, x) for r in range(y + 1, len(rows) if tall == 0 else y + tall) for x in range(c, c + span)}
+                c += span
+            taken |= down
+
+
 @pytest.mark.parametrize("one", ["<a ", '<a "', "<div>", "<ul><li>x", "<table><tr><td>x", "<td rowspan=9 colspan=9>x", "<b></i>", "<!--", "<!-- x -->", "<a x='", "<li>x", "<tr><td colspan=999>x<td>y", "<b x=\"'>", "<p>x"])
 def test_hostile_pages_take_their_length(one):
     begun = time.process_time()
