@@ -10,9 +10,10 @@ collisions stay under the limit below which df does not matter; so do those of t
 
 Steps, each over all rows: (1) table of crowds, df table; (2) samples and band keys of each text, written; equal word sequences are one node;
 (3) in each bucket every node is paired with its head, the node whose shingles are the most common ones, and the distinct pairs are verified;
-(4) components; (5) the nodes of a bucket that are in another component than its head are compared with all nodes of the bucket outside their
-own component, unless a bound rules a link out, so no link between different texts in a common bucket is lost although most pairs are
-never made (a large bucket's comparisons are dealt over a square of tasks); (6) components again. The bound: with W the weight of a text's shingles and U that of those no other text in question has,
+(4) components; (5) the nodes of a bucket that are in another component than its head, its strays, are compared with about TRIES other nodes of the bucket
+outside their own component each, ROUNDS times with components in between, so that a dense family grows together by few pairs; (6) those that are strays
+still are compared with all nodes of the bucket outside their own component, unless a bound rules a link out, so no two classes have a link
+in a common bucket although most pairs are never made (each pair in its first common bucket alone; a large bucket's comparisons are dealt over a square of tasks); (7) components again. The bound: with W the weight of a text's shingles and U that of those no other text in question has,
 similarity is at most (Wx - Ux) / (Wx + Uy), since Ux and Uy are matched by nothing; and with the other shingles dealt into BINS bins by
 hash, what two texts share is at most the sum of the smaller weights of their bins, which is hardly more than what they do share. So of
 a family of copies with many edits each little more than the true links is compared.
@@ -49,6 +50,8 @@ SHARE = 1 << 16
 MOST_TESTS = 500_000
 #: Nodes to verify that are broadcast, at most (8 bytes each); beyond that they are joined by shuffle.
 MOST_BROADCAST = 2_000_000
+#: Rounds before the exact pass, and nodes that each stray of a bucket is compared with in one, about.
+ROUNDS, TRIES = 2, 8
 #: Bins of the bound on what two texts share.
 BINS = 128
 _BITS = np.uint64(44)
@@ -333,11 +336,20 @@ def _classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS,
     star = shared.where("nid <> head").select(F.least("head", "nid").alias("a"), F.greatest("head", "nid").alias("b")).distinct()
     links = verified(star, nodes, docs, idf, threshold)
     labels = written(components(links), "near-labels")
-    apart = _apart(shared, labels, written(star, "near-star"), nodes, docs, idf, threshold)
-    more = written(apart, "near-apart")
-    if more.limit(1).count():
-        links = links.union(verified(more, nodes, docs, idf, threshold))
-        labels = written(components(links), "near-labels")
+    tested = written(star, "near-star")
+    weights = _weights(_members(shared, labels).select("nid").distinct().join(nodes.select("nid", "key"), "nid"), docs, idf)
+    bounds = _bounds(weights).join(nodes.select("nid", "key", F.col("bands").alias("places")), "nid").withColumn("salt", F.xxhash64("key")).drop("key")
+    for k in range(ROUNDS + 1):
+        strays = _bounded(_members(shared, labels), bounds, threshold)
+        pairs = _tried(strays, threshold, k) if k < ROUNDS else _apart(strays, threshold)
+        pairs = written(pairs.join(tested, ["a", "b"], "left_anti"), "near-apart")
+        if not pairs.limit(1).count():
+            continue
+        more = _verified_by_weights(pairs, weights, threshold)
+        tested = tested.union(pairs)
+        if more.limit(1).count():
+            links = links.union(more)
+            labels = written(components(links), "near-labels")
     ends = links.select(F.explode(F.array("a", "b")).alias("node"), "similarity").groupBy("node").agg(F.count("*").alias("n_links"), F.max("similarity").alias("likeness"))
     labels = labels.join(ends, "node")
     named = nodes.select("key", "nid", "copies").join(labels, F.col("nid") == F.col("node"), "left").select("key", F.coalesce("label", "nid").alias("label"), F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"), "likeness", F.col("copies").alias("_n"))
@@ -351,8 +363,8 @@ def _classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS,
     return out.select("doc_id", "label", *tag, "class_id", "class_size", (F.col("_row") == F.col("_keep")).alias("kept"), "n_links", "likeness")
 
 
-def _bounds(involved: DataFrame, docs: DataFrame, idf) -> DataFrame:
-    """nid, w (weight of its shingles), u (of those that no other of the nodes has), bins (of the others, by bin)."""
+def _weights(involved: DataFrame, docs: DataFrame, idf) -> DataFrame:
+    """nid, w (weight of its shingles), all (by bin), s and sw (its shingles in order, and the weight of each)."""
     involved = written(involved, "near-involved")
     few = involved.count() <= MOST_BROADCAST
 
@@ -366,7 +378,11 @@ def _bounds(involved: DataFrame, docs: DataFrame, idf) -> DataFrame:
                 yield pa.record_batch({"nid": b.column("nid").slice(i, j - i), "w": pa.array(np.bincount(row, weight, j - i)), "all": pa.ListArray.from_arrays(pa.array(np.arange(0, (j - i) * BINS + 1, BINS), pa.int32()), pa.array(np.bincount(row * BINS + (found & np.uint64(BINS - 1)).astype(np.int64), weight, (j - i) * BINS))), "s": pa.ListArray.from_arrays(ends, pa.array((found & _MASK).view(np.int64))), "sw": pa.ListArray.from_arrays(ends, pa.array(weight))})
 
     texts = keyed_texts(docs).join(F.broadcast(involved) if few else involved, "key").groupBy("nid").agg(F.first("text").alias("text"))
-    rows = written(texts.mapInArrow(lean(weigh), "nid bigint, w double, all array<double>, s array<bigint>, sw array<double>"), "near-weights")
+    return written(texts.mapInArrow(lean(weigh), "nid bigint, w double, all array<double>, s array<bigint>, sw array<double>"), "near-weights")
+
+
+def _bounds(rows: DataFrame) -> DataFrame:
+    """nid, w (weight of its shingles), u (of those that no other of the nodes has), bins (of the others, by bin)."""
     each = rows.select("nid", F.explode(F.arrays_zip("s", "sw")).alias("x"))
     alone = each.groupBy("x.s").agg(F.count("*").alias("n"), F.first("nid").alias("nid"), F.first("x.sw").alias("sw")).where("n = 1")
     alone = alone.groupBy("nid", F.pmod("s", F.lit(BINS)).cast("int").alias("bin")).agg(F.sum("sw").alias("sw"))
@@ -375,30 +391,89 @@ def _bounds(involved: DataFrame, docs: DataFrame, idf) -> DataFrame:
     return written(rows.select("nid", "w", "all").join(alone, "nid", "left").select("nid", "w", F.coalesce("u", F.lit(0.0)).alias("u"), F.when(F.col("own").isNull(), F.col("all")).otherwise(less).alias("bins")), "near-bounds")
 
 
-def _apart(shared: DataFrame, labels: DataFrame, star: DataFrame, nodes: DataFrame, docs: DataFrame, idf, threshold: float) -> DataFrame:
-    """Pairs that share a bucket, are in different components and may be as similar as the threshold, but for those already compared. In most buckets all nodes are in the head's component and make none."""
+def _verified_by_weights(pairs: DataFrame, weights: DataFrame, threshold: float) -> DataFrame:
+    """As `verified`, by the shingles and weights of the nodes instead of their texts."""
+    x, y = (weights.select(F.col("nid").alias(n), F.col("s").alias(f"s{n}"), F.col("sw").alias(f"w{n}")) for n in ("a", "b"))
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i in range(0, b.num_rows, 256):
+                part = b.slice(i, 256)
+                keys, each = [], []
+                for n in ("a", "b"):
+                    lists = part.column(f"s{n}")
+                    row = np.repeat(np.arange(part.num_rows), lists.value_lengths().to_numpy())
+                    keys.append(row.astype(np.uint64) << _BITS | lists.flatten().to_numpy().view(np.uint64))
+                    each.append(part.column(f"w{n}").flatten().to_numpy())
+                key, weight = np.concatenate(keys), np.concatenate(each)
+                order = np.argsort(key, kind="stable")
+                key, weight = key[order], weight[order]
+                at = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
+                low = np.where(np.diff(np.append(at, len(key))) == 2, np.minimum.reduceat(weight, at), 0) if len(key) else np.zeros(0)
+                high = np.maximum.reduceat(weight, at) if len(key) else np.zeros(0)
+                row = (key[at] >> _BITS).astype(np.int64)
+                small, large = np.bincount(row, low, part.num_rows), np.bincount(row, high, part.num_rows)
+                s = np.where(large > 0, small / np.where(large > 0, large, 1), 1.0)
+                ok = s >= threshold - 1e-9
+                yield pa.record_batch({"a": part.column("a").filter(pa.array(ok)), "b": part.column("b").filter(pa.array(ok)), "similarity": pa.array(s[ok])})
+
+    both = pairs.join(x, "a").join(y, "b").select("a", "b", "sa", "wa", "sb", "wb")
+    return written(both.mapInArrow(lean(compare), "a bigint, b bigint, similarity double"), "near-links")
+
+
+def _members(shared: DataFrame, labels: DataFrame) -> DataFrame:
+    """band, h, nid, label, stray (in another component than the bucket's head), _n (members of the bucket), _s (strays) of the buckets that have strays."""
     own = labels.select(F.col("node").alias("nid"), "label")
     heads = labels.select(F.col("node").alias("head"), F.col("label").alias("head_label"))
     m = shared.join(own, "nid", "left").join(heads, "head", "left")
     m = m.select("band", "h", "nid", F.coalesce("label", "nid").alias("label"), F.coalesce("head_label", "head").alias("head_label"))
-    m = written(m.withColumn("stray", F.col("label") != F.col("head_label")), "near-members")
-    split = m.groupBy("band", "h").agg(F.sum(F.col("stray").cast("long")).alias("_s"), F.count("*").alias("_n")).where("_s > 0")
-    split = split.select("band", "h", "_n", F.ceil(F.sqrt(F.col("_s").cast("double") * F.col("_n") / MOST_TESTS)).cast("int").alias("side"))
-    m = written(join_split(m, split, ["band", "h"], "_n", max(1, m.count())), "near-split")
-    bounds = _bounds(m.select("nid").distinct().join(nodes.select("nid", "key"), "nid"), docs, idf)
-    # a text without enough that others have is linked to none of them
-    m = m.join(bounds.where(F.col("w") - F.col("u") >= threshold * F.col("w") - 1e-6), "nid")
+    m = written(m.withColumn("stray", F.col("label") != F.col("head_label")).drop("head_label"), "near-members")
+    split = m.groupBy("band", "h").agg(F.sum(F.col("stray").cast("long")).alias("_s"), F.count("*").alias("members")).where("_s > 0")
+    split = split.select("band", "h", "_s", "members", F.col("members").alias("_n"))
+    return written(join_split(m, split, ["band", "h"], "_n", max(1, m.count())), "near-split")
+
+
+def _bounded(m: DataFrame, bounds: DataFrame, threshold: float) -> DataFrame:
+    """Members with their bounds; a text without enough that others have is linked to none of them and left out."""
+    return m.join(bounds.where(F.col("w") - F.col("u") >= threshold * F.col("w") - 1e-6), "nid")
+
+
+_OF_NODE = ("nid", "label", "stray", "w", "u", "bins", "places")
+
+
+def _may_link(x: DataFrame, y: DataFrame, on: list[str], threshold: float) -> DataFrame:
+    """(a, b) of the strays x and the members y with equal values of on that are in different components and may be as similar as the threshold, each pair in its first common bucket alone."""
+    x, y = (d.select(*on, *[F.col(c).alias(f"{n}_{c}") for c in _OF_NODE]) for d, n in ((x, "x"), (y, "y")))
+    same = F.lit(True)
+    for c in on:
+        same &= x[c] == y[c]
+    wx, ux, wy, uy = (F.col(c) for c in ("x_w", "x_u", "y_w", "y_u"))
+    may = (wx - ux >= threshold * (wx + uy) - 1e-6) & (wy - uy >= threshold * (wy + ux) - 1e-6)
+    common = F.aggregate(F.zip_with("x_bins", "y_bins", lambda p, q: F.least(p, q)), F.lit(0.0), lambda t, v: t + v)
+    may &= common >= threshold * (wx + wy - common) - 1e-6
+    before = F.exists(F.zip_with(F.slice("x_places", F.lit(1), x["band"]), F.slice("y_places", F.lit(1), x["band"]), lambda p, q: p == q), lambda e: e)
+    once_ = (~F.col("y_stray") | (F.col("x_nid") < F.col("y_nid"))) & ~before  # of two strays either is x and y
+    pairs = x.join(y, same & (F.col("x_label") != F.col("y_label")) & once_ & may)
+    return pairs.select(F.least("x_nid", "y_nid").alias("a"), F.greatest("x_nid", "y_nid").alias("b"))
+
+
+def _tried(m: DataFrame, threshold: float, k: int) -> DataFrame:
+    """About TRIES pairs of each stray in each of its buckets: members are dealt to places of TRIES by hash, a stray meets those of one place."""
+    side = F.greatest(F.lit(1), F.col("members") / TRIES).cast("long")
+    y = m.withColumn("i", F.pmod(F.xxhash64("salt", F.lit(k)), side))
+    x = m.where("stray").withColumn("i", F.pmod(F.xxhash64("salt", F.lit(-1 - k), "band"), side))
+    # a pair may meet in a later common bucket than its first, so the first is not asked for
+    return _may_link(x.withColumn("places", F.array().cast("array<bigint>")), y.withColumn("places", F.array().cast("array<bigint>")).withColumn("stray", F.lit(False)), ["band", "h", "i"], threshold).distinct()
+
+
+def _apart(m: DataFrame, threshold: float) -> DataFrame:
+    """All pairs that share a bucket, are in different components and may be as similar as the threshold. In most buckets all nodes are in the head's component and make none."""
     # a bucket's tests are a square of side * side parts: a stray goes to a row of them, a member to a column
+    m = m.withColumn("side", F.ceil(F.sqrt(F.col("_s").cast("double") * F.col("members") / MOST_TESTS)).cast("int"))
     part, every = F.pmod(F.xxhash64("nid"), F.col("side")).cast("int"), F.explode(F.sequence(F.lit(0), F.col("side") - 1))
-    x = m.where("stray").withColumn("i", part).withColumn("j", every).select("band", "h", "i", "j", F.col("nid").alias("x"), F.col("label").alias("xl"), F.col("w").alias("xw"), F.col("u").alias("xu"), F.col("bins").alias("xb"))
-    y = m.withColumn("j", part).withColumn("i", every).select("band", "h", "i", "j", F.col("nid").alias("y"), F.col("label").alias("yl"), F.col("w").alias("yw"), F.col("u").alias("yu"), F.col("bins").alias("yb"))
-    may = (F.col("xw") - F.col("xu") >= threshold * (F.col("xw") + F.col("yu")) - 1e-6) & (F.col("yw") - F.col("yu") >= threshold * (F.col("yw") + F.col("xu")) - 1e-6)
-    common = F.aggregate(F.zip_with("xb", "yb", lambda p, q: F.least(p, q)), F.lit(0.0), lambda t, v: t + v)
-    may &= common >= threshold * (F.col("xw") + F.col("yw") - common) - 1e-6
-    same = (x["band"] == y["band"]) & (x["h"] == y["h"]) & (x["i"] == y["i"]) & (x["j"] == y["j"])
-    pairs = x.join(y, same & (F.col("xl") != F.col("yl")) & may)
-    pairs = pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-    return pairs.join(star, ["a", "b"], "left_anti")
+    x = m.where("stray").withColumn("i", part).withColumn("j", every)
+    y = m.withColumn("j", part).withColumn("i", every)
+    return _may_link(x, y, ["band", "h", "i", "j"], threshold)
 
 
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:

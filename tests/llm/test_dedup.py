@@ -245,3 +245,13 @@ def test_a_crowd_counts_about_once(spark):
     crowds = spark.sparkContext.broadcast(M.crowd_table(docs))
     _, n = M.document_frequencies(docs, crowds)
     assert 190 <= n / M.SHARE <= 240
+
+
+def test_a_pair_is_made_once_however_many_buckets_it_shares(spark):
+    """Three strays and two members in the same ten buckets: ten pairs but for those of one component, one row each. Their tries are pairs of the same kind."""
+    rows = [(b, 7 * b, n, min(n, 10), n < 10, 5, 3, 1.0, 0.0, [1.0], [7 * k for k in range(10)], 100 + n) for b in range(10) for n in (1, 2, 3, 10, 11)]
+    m = spark.createDataFrame(rows, "band int, h bigint, nid bigint, label bigint, stray boolean, members bigint, _s bigint, w double, u double, bins array<double>, places array<bigint>, salt bigint")
+    want = {(1, 2), (1, 3), (2, 3), (1, 10), (1, 11), (2, 10), (2, 11), (3, 10), (3, 11)}
+    got = [tuple(r) for r in M._apart(m, 0.8).collect()]
+    assert sorted(got) == sorted(want)
+    assert {tuple(r) for r in M._tried(m, 0.8, 0).collect()} <= want
