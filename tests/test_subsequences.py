@@ -151,3 +151,31 @@ def test_rounds_widen_until_no_key_is_lost(spark):
     seq = spark.createDataFrame([("t", i, c) for i, c in enumerate("ABCDEFABCDEF")], "trace_id string, sample_id bigint, state string")
     got = {(r["key"], r["begin"], r["finish"]) for r in Q.extract_rounds(Q.encode_runs(seq, ["trace_id"]), 2, 3, ["trace_id"]).collect()}
     assert got == {(key, i, j) for key, _, _, spans in Q.mine("ABCDEFABCDEF", 2) for i, j in spans}
+
+
+def test_windows_without_making_most_are_those_accepted():
+    rng = random.Random(8)
+    for _ in range(400):
+        text = "".join(rng.choice("AB" if rng.random() < 0.5 else "ABC") * rng.choice((1, 1, 2, 9, 10, 101)) for _ in range(rng.randint(0, 14)))
+        for support in (1, 2, 3, 5):
+            assert Q.recurring(text, support) == Q.extract(Q.windows_by_bucket(text), support), text
+    text = [rng.choice("uuas") for _ in range(250)]
+    assert Q.recurring(text, 5) == Q.extract(Q.windows_by_bucket(text), 5)
+
+
+def test_a_trace_of_many_runs_takes_no_round_a_length(spark, monkeypatch):
+    """Conversations joined: runs of one or two samples that repeat for dozens of runs."""
+    rng = random.Random(2)
+    states = [s for _ in range(5000) for s in ["system"] * (rng.random() < 0.3) + ["user", "assistant"] * rng.randint(1, 4)]
+    assert len(states) > 20_000
+    seq = spark.createDataFrame(list(enumerate(states)), "sample_id bigint, state string").withColumn("trace_id", F.lit("all"))
+    monkeypatch.setattr(Q, "extract_rounds", None)
+    got = {(r["key"], r["freq"]) for r in Q.extract_subsequences(seq, 5).collect()}
+    assert got == {(k, n) for k, n, _, _ in Q.mine(states, 5)} and max(len(k.split()) for k, _ in got) > 16
+
+
+def test_long_conversations_stay_apart(spark, tmp_path):
+    turns = [(c, t, role) for c in range(6) for t, role in enumerate(["system"] + ["user", "assistant"] * (10 + c % 2) + ["tool"])]
+    spark.createDataFrame(turns, "conv_id bigint, turn bigint, role string").write.parquet(str(tmp_path / "conversations.parquet"))
+    got = {(r["key"], r["freq"]) for r in m_mine_roles(spark, str(tmp_path)).collect()}
+    assert got == {(k, n) for k, n, _, _ in Q.mine([role for _, _, role in turns], 5)}
