@@ -50,6 +50,8 @@ SHARE = 1 << 16
 MOST_TESTS = 500_000
 #: Nodes to verify that are broadcast, at most (8 bytes each); beyond that they are joined by shuffle.
 MOST_BROADCAST = 2_000_000
+#: Links that one task connects, at most (about 100 bytes each).
+LOCAL_LINKS = 1_000_000
 #: Rounds before the exact pass, and nodes that each stray of a bucket is compared with in one, about.
 ROUNDS, TRIES = 2, 8
 #: Bins of the bound on what two texts share.
@@ -292,11 +294,30 @@ def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, idf, threshold
     return written(both.select("a", "b", "ta", "tb").mapInArrow(lean(compare), "a bigint, b bigint, similarity double"), "near-links")
 
 
+def _connected(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Every component hooks to its smallest neighbour until no link leaves one, so a round halves them at least."""
+    ends = [np.stack([b.column(c).to_numpy() for c in (0, 1)]) for b in batches if b.num_rows]
+    if not ends:
+        return
+    nodes, at = np.unique(np.concatenate(ends, axis=1), return_inverse=True)
+    a, b = at.reshape(2, -1)
+    label = np.arange(len(nodes))
+    while (label[a] != label[b]).any():
+        x, y = label[a], label[b]
+        np.minimum.at(label, np.maximum(x, y), np.minimum(x, y))
+        while ((up := label[label]) != label).any():
+            label = up
+    for i in range(0, len(nodes), 100_000):
+        yield pa.record_batch({"node": pa.array(nodes[i : i + 100_000]), "label": pa.array(nodes[label[i : i + 100_000]])})
+
+
 def components(links: DataFrame) -> DataFrame:
-    """node, label: the smallest node that links (a, b) connect a node with. Nodes without links are not there.
+    """node, label: the smallest node that links (a, b) connect a node with. Nodes without links are not there. links are read more than once and must not change.
 
-    Alternates two contractions until nothing changes: each node's larger neighbours move to its smallest one, then its smaller
+    Up to LOCAL_LINKS are connected in one task. More of them alternate two contractions until nothing changes: each node's larger neighbours move to its smallest one, then its smaller
     ones do. Every round is a few shuffles of what is left of the links; rounds grow with the logarithm of a component's size."""
+    if links.count() <= LOCAL_LINKS:
+        return links.select("a", "b").where("a <> b").coalesce(1).mapInArrow(lean(_connected), "node bigint, label bigint")
     cur = links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct()
     cur, before = written(cur, "cc"), None
     while True:

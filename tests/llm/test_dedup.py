@@ -255,3 +255,37 @@ def test_a_pair_is_made_once_however_many_buckets_it_shares(spark):
     got = [tuple(r) for r in M._apart(m, 0.8).collect()]
     assert sorted(got) == sorted(want)
     assert {tuple(r) for r in M._tried(m, 0.8, 0).collect()} <= want
+
+
+def test_few_links_are_connected_without_a_shuffle(spark, monkeypatch):
+    rng = random.Random(6)
+    edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(160)] + [(400 + i, 401 + i) for i in range(70)] + [(600 - i, 600) for i in range(20)]
+    links = spark.createDataFrame(edges, "a bigint, b bigint").repartition(3)
+    one = M.components(links)
+    got = sorted(map(tuple, one.collect()))
+    assert M.components(links.where("a <> a")).count() == 0
+    links = spark.createDataFrame(edges, "a bigint, b bigint")
+    assert "Exchange" not in M.components(links)._jdf.queryExecution().toString()
+    monkeypatch.setattr(M, "LOCAL_LINKS", 0)
+    assert got == sorted(map(tuple, M.components(links).collect()))
+
+
+def test_what_is_written_leaves_no_shuffle_files(spark):
+    import glob
+    import time
+
+    from patternlens.llm.common import written
+
+    roots = [f.getPath() for f in spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirs()]
+    files = lambda: {f for r in roots for f in glob.glob(f"{r}/*/shuffle_*.data")}
+    setting = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before, was = files(), spark.conf.get(setting, None)
+    df = spark.range(1000).selectExpr("id % 7 AS k").groupBy("k").count()
+    assert sorted(r["count"] for r in written(df, "some").collect()) == [142] + [143] * 6
+    assert spark.conf.get(setting, None) == was
+    for _ in range(50):
+        if not files() - before:
+            break
+        time.sleep(0.2)
+    assert not files() - before
+    assert df.count() == 7
